@@ -1,3 +1,60 @@
-STAGES = []
+"""The corpus pipeline: quality, near duplicates, decontamination, secrets, mixing.
+
+Every stage works on all rows that its predecessor kept and is written before the next one
+reads it. The first four return the columns of documents; the last returns the mix.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from nway.llm import decontaminate, jaccard_join, mixing, quality_rules, secret_scan
+from nway.llm.shared import join_measured, written
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the base rule and the cascade keep."""
+    return quality_rules.quality_filter(docs).filter("kept").select(*docs.columns)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The least document of each component of similar documents; documents without words stay."""
+    joined = jaccard_join.join_components(docs, shingle=5, percent=80)
+    gone = written(joined.filter("doc_id <> component_id").select("doc_id").distinct(), "near-duplicates")
+    return join_measured(docs, gone, "doc_id", "left_anti", 16).select(*docs.columns)
+
+
+def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that hold no benchmark item."""
+    return decontaminate.clean(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet")).select(*docs.columns)
+
+
+def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents, with secrets masked and n_chars brought up to date."""
+    return secret_scan.redacted(docs).withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
+
+
+def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The mix of what is left: one row a piece, with its shard and its order in it."""
+    return mixing.mix(docs)
+
+
+STAGES = [
+    ("quality rules", quality),
+    ("near duplicates", near_duplicates),
+    ("benchmark decontamination", decontamination),
+    ("secret scans", secrets),
+    ("mixing", mixture),
+]
+#: The alignment of the third stage is beyond SQL; tests compare the stages with brute force.
 ORACLE_SQL = None
-def run(spark, sf_dir): pass
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for i, (name, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if i < len(STAGES) - 1:
+            docs = written(docs, "pipeline-" + name.replace(" ", "-"))
+    return docs
