@@ -183,6 +183,18 @@ def quality_filter(docs: DataFrame, text: str = "text", rules: list[Rule] | None
     return cascade(docs, [e.rule for e in estimates], text)
 
 
+def kept_documents(docs: DataFrame, text: str = "text", rules: list[Rule] | None = None, sample_rows: int = 400) -> DataFrame:
+    """The documents the cascade keeps, with their own columns.
+
+    Verdicts are written before they are used: a filter right above the cascade would be
+    pushed below it, and the optimiser would then repeat the metrics inside its condition.
+    """
+    judged = quality_filter(docs.withColumnRenamed("kept", "__kept") if "kept" in docs.columns else docs, text, rules, sample_rows)
+    names = ["__kept" if c == "kept" else c for c in docs.columns]
+    own = judged.select(*names, F.col("kept").alias("__verdict"))
+    return written(own, "judged").filter("__verdict").select(*[F.col(n).alias(c) for n, c in zip(names, docs.columns, strict=True)])
+
+
 def op3_quality_rules(spark, sf_dir: str) -> DataFrame:
     return quality_filter(documents(spark, sf_dir).select("doc_id", "text")).select("doc_id", *METRICS, "base_failed", "kept")
 
