@@ -181,7 +181,8 @@ def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", width:
     for i in range(batches):
         part = found.filter(F.pmod(F.crc32(F.col("key").cast("string").cast("binary")), F.lit(batches)) == i)
         hits.append(log.add(part.select("fp", F.lit(1).cast("long").alias("n"))))
-    repeated = reduce(DataFrame.unionByName, hits).distinct()
+    # written on its own, so that the join below can split a hot fingerprint's partition
+    repeated = written(reduce(DataFrame.unionByName, hits).distinct(), "log-hits")
     lists = found.join(repeated, "fp").groupBy("key").agg(F.collect_set("fp").alias("fps"))
     flagged = written(lists, "log-flagged")
     rows = slim.join(flagged, "key").mapInArrow(_flagged_windows(width, gram), "w1 long, w2 int, key long, place int")

@@ -272,10 +272,12 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     light = _light_links(parts)
     lists = written(slim.mapInArrow(_prefixes(shingle, percent, frequent, -(-percent * (boundary + 1) // 100)), "token long, fp long, n long"), "join-lists")
     pivots = lists.groupBy("token").agg(F.min("fp").alias("pivot"), F.max("fp").alias("far")).filter("pivot < far").select("token", "pivot")
+    pivots = written(pivots, "join-pivots")  # on its own, so that the next join can split a hot token
     band = F.floor(F.log(F.col("n").cast("double")) / math.log(100 / percent) + 1e-9).cast("int")
     met = lists.join(pivots, "token").select("pivot", "fp", "n").distinct()
     groups = written(met.withColumn("band", F.explode(F.array(band, band + 1))), "join-groups")
     sized = groups.groupBy("pivot", "band").agg(F.count("*").alias("size"), F.min("n").alias("n0"), F.max("n").alias("n1")).filter("size > 1")
+    sized = written(sized, "join-sized")
     live = written(groups.join(sized, ["pivot", "band"]).select("pivot", "band", "fp", "n", "size"), "join-live")
     asked = live.select("fp", "n").distinct().join(classes, ["fp", "n"])
     members = written(slim.join(asked.dropDuplicates(["key"]), "key").dropDuplicates(["key"]).select("fp", "n", "text").mapInArrow(_members(shingle), "fp long, n long, tokens binary"), "join-members")

@@ -288,7 +288,8 @@ def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", width:
     """docs with n_bytes, n_removed, n_spans and kept_bytes (binary: a cut may split a character)."""
     slim = docs.select(row_key(key).alias("key"), F.col(text).alias("text"))
     found = written(slim.mapInArrow(_anchors(width, gram), "fp long, key long"), "suffix-anchors")
-    again = found.groupBy("fp").agg(F.count("*").alias("n")).filter("n > 1").select("fp")
+    # written on its own, so that the join below can split a hot anchor's partition
+    again = written(found.groupBy("fp").agg(F.count("*").alias("n")).filter("n > 1").select("fp"), "suffix-again")
     flagged = written(found.join(again, "fp").groupBy("key").agg(F.collect_set("fp").alias("fps")), "suffix-flagged")
     blocks = written(slim.join(flagged, "key").mapInArrow(_flagged_blocks(width, gram), "fp long, b1 long, b2 int, key long, start long, windows long"), "suffix-blocks")
     same = ["fp", "b1", "b2"]
