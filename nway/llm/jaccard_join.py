@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from nway.llm.arrowtext import LOWER, ODD, as_signed, buffers, mix, pieces, rolling, word_hashes, words
 from nway.llm.components import components
 from nway.llm.fingerprint_log import row_key
-from nway.llm.shared import documents, written
+from nway.llm.shared import documents, join_measured, written
 
 SHINGLE, PERCENT = 4, 85
 #: Share of the shingle space (its lowest hashes, which prefixes come from) whose frequencies are counted.
@@ -161,29 +161,36 @@ def _subsets(k: int, percent: int, most: int):
     return run
 
 
-def _members(k: int):
+def _members(k: int, top: int | None):
+    """(fp, n, tokens): the set, or its part below `top` only."""
+
     def run(batches):
         for b in batches:
-            out = []
-            for _, _, data, offsets in pieces(*buffers(b.column("text"))):
-                out += [s.tobytes() for s in _sets(data, offsets, k)]
-            yield pa.RecordBatch.from_arrays([b.column("fp"), b.column("n"), pa.array(out, pa.binary())], ["fp", "n", "tokens"])
+            want, size = b.column("fp").to_pylist(), b.column("n").to_pylist()
+            rows = []
+            for first, _, data, offsets in pieces(*buffers(b.column("text"))):
+                for i, s in enumerate(_sets(data, offsets, k), first):
+                    if _identity(s) == want[i]:  # another text under the same id is not this set
+                        rows.append((want[i], size[i], (s if top is None else s[: np.searchsorted(s, np.uint64(top))]).tobytes()))
+            yield _columns(["fp", "n", "tokens"], [pa.int64(), pa.int64(), pa.binary()], zip(*rows, strict=True) if rows else [[]] * 3)
 
     return run
 
 
-def _linked(a: list[np.ndarray], b: list[np.ndarray] | None, percent: int):
-    """Index pairs of linked sets of two lists (or within one), by counting over inverted lists."""
+def _linked(a: list[np.ndarray], b: list[np.ndarray] | None, size: np.ndarray, percent: int, part: bool):
+    """Index pairs of linked sets of two lists (or within one), by counting over inverted lists.
+
+    With `part` the lists hold the same region of each set only: a pair stays possible
+    unless it differs in the region by more than linked sets may differ as a whole.
+    """
     sets = a if b is None else a + b
-    size = np.array([len(s) for s in sets])
+    held = np.array([len(s) for s in sets])
     token = np.concatenate(sets)
-    owner = np.repeat(np.arange(len(sets)), size)
+    owner = np.repeat(np.arange(len(sets)), held)
     _, number, times = np.unique(token, return_inverse=True, return_counts=True)
     met = np.cumsum(times > 1) - 1  # shingles of one set only never count
     owner, number = owner[times[number] > 1], met[number[times[number] > 1]]
-    if not len(number):
-        return
-    bits = np.zeros((len(sets), (int(number.max()) + 8) // 8), np.uint8)
+    bits = np.zeros((len(sets), (int(number.max(initial=0)) + 8) // 8), np.uint8)
     np.bitwise_or.at(bits, (owner, number >> 3), (1 << (number & 7)).astype(np.uint8))
     wide = np.zeros((len(sets), -(-bits.shape[1] // 8) * 8), np.uint8)
     wide[:, : bits.shape[1]] = bits
@@ -193,14 +200,22 @@ def _linked(a: list[np.ndarray], b: list[np.ndarray] | None, percent: int):
         other = other[(100 * np.minimum(size[i], size[other]) >= percent * np.maximum(size[i], size[other]))]
         if len(other):
             common = np.bitwise_count(wide[i] & wide[other]).sum(1)
-            for j in other[100 * common >= percent * (size[i] + size[other] - common)]:
+            whole = size[i] + size[other]
+            if part:
+                good = held[i] + held[other] - 2 * common <= whole - 2 * -(-percent * whole // (100 + percent))
+            else:
+                good = 100 * common >= percent * (whole - common)
+            for j in other[good]:
                 yield i, int(j)
 
 
-def _compare(percent: int):
-    """Spanning forest of the links within each (pivot, band, tile pair) of a sorted partition."""
+def _compare(percent: int, part: bool):
+    """Spanning forest of the links within each (pivot, band, tile pair) of a sorted partition.
+
+    With `part`, edges are pairs that stay possible, and each is given with its place.
+    """
 
-    def forest(rows):
+    def forest(rows, place):
         left = [r for r in rows if r[0] in (0, 2)]
         right = [r for r in rows if r[0] == 1]
         within = any(r[0] == 2 for r in rows)
@@ -217,27 +232,28 @@ def _compare(percent: int):
 
         out = []
         sets = [np.frombuffer(r[2], np.uint64) for r in every]
-        for i, j in _linked(sets[: len(left)], None if within else sets[len(left) :], percent):
+        size = np.array([r[3] for r in every], np.int64)
+        for i, j in _linked(sets[: len(left)], None if within else sets[len(left) :], size, percent, part):
             x, y = root(i), root(j)
             if x != y:
                 parent[max(x, y)] = min(x, y)
-                out.append((every[i][1], every[j][1]))
+                out.append((place, every[i][1], every[j][1]))
         return out
 
     def run(batches):
         group, rows, links = None, [], []
         for b in batches:
-            for key, role, fp, tokens in zip(b.column("place").to_pylist(), b.column("role").to_pylist(), b.column("fp").to_pylist(), b.column("tokens").to_pylist(), strict=True):
+            for key, role, fp, tokens, n in zip(*(b.column(c).to_pylist() for c in ("place", "role", "fp", "tokens", "n")), strict=True):
                 if key != group:
-                    links += forest(rows)
+                    links += forest(rows, group)
                     group, rows = key, []
-                rows.append((role, fp, tokens))
+                rows.append((role, fp, tokens, n))
             if len(links) > 5000:
-                yield _columns(["a", "b"], [pa.int64()] * 2, zip(*links, strict=True))
+                yield _columns(["place", "a", "b"], [pa.int64()] * 3, zip(*links, strict=True))
                 links = []
-        links += forest(rows)
+        links += forest(rows, group)
         if links:
-            yield _columns(["a", "b"], [pa.int64()] * 2, zip(*links, strict=True))
+            yield _columns(["place", "a", "b"], [pa.int64()] * 3, zip(*links, strict=True))
 
     return run
 
@@ -279,8 +295,6 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     sized = groups.groupBy("pivot", "band").agg(F.count("*").alias("size"), F.min("n").alias("n0"), F.max("n").alias("n1")).filter("size > 1")
     sized = written(sized, "join-sized")
     live = written(groups.join(sized, ["pivot", "band"]).select("pivot", "band", "fp", "n", "size"), "join-live")
-    asked = live.select("fp", "n").distinct().join(classes, ["fp", "n"])
-    members = written(slim.join(asked.dropDuplicates(["key"]), "key").dropDuplicates(["key"]).select("fp", "n", "text").mapInArrow(_members(shingle), "fp long, n long, tokens binary"), "join-members")
     tiles = F.ceil(F.col("size") / TILE).cast("int")
     own = F.pmod(F.xxhash64("fp"), F.col("tiles")).cast("int")
     dealt = (
@@ -292,8 +306,19 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
         )
     )
     width = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    meeting = dealt.join(members, "fp").select("place", "role", "fp", "tokens").repartition(width, "place").sortWithinPartitions("place")
-    heavy = meeting.mapInArrow(_compare(percent), "a long, b long")
+    dealt = written(dealt, "join-dealt")
+
+    def compared(rows: DataFrame, region: int | None) -> DataFrame:
+        asked = written(rows.select("fp").distinct().join(classes, "fp").dropDuplicates(["key"]), "join-asked")
+        one = join_measured(slim, asked, "key", row_bytes=24)
+        sets = written(one.select("fp", "n", "text").mapInArrow(_members(shingle, region), "fp long, n long, tokens binary"), "join-members")
+        meeting = rows.join(sets, "fp").select("place", "role", "fp", "tokens", "n").repartition(width, "place").sortWithinPartitions("place")
+        return meeting.mapInArrow(_compare(percent, region is not None), "place long, a long, b long")
+
+    # a region of each set first: only members that stay possible there are compared as a whole
+    possible = compared(dealt, top).select("place", F.explode(F.array("a", "b")).alias("fp")).distinct()
+    left = written(dealt.join(written(possible, "join-possible"), ["place", "fp"]), "join-left")
+    heavy = compared(left, None).select("a", "b")
     links = written(light.unionByName(heavy).distinct(), "join-links")
     found = components(links)
     rooted = classes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
