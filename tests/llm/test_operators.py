@@ -90,7 +90,7 @@ def test_decontamination(spark, docs):
 
 def test_secrets(spark):
     text = 'é Token: "abcdefgh12" AKIAABCDEFGHIJKL ' + "0123456789abcdef" * 2 + " password=short secret=token:abcdefghij"
-    rows = [(1, text), (2, None), (3, ""), (3, "nothing"), (4, "ghp_" + "a" * 36)]
+    rows = [(1, text), (2, None), (3, ""), (3, "nothing"), (4, "ghp_" + "z" * 36)]
     got = secret_scan.scan(spark.createDataFrame(rows, "doc_id long, text string")).collect()
     spans = sorted(tuple(s) for r in got if r["doc_id"] == 1 for s in r["secret_spans"])
     assert [(text[a:z]) for a, _, z in spans] == ['Token: "abcdefgh12', "AKIAABCDEFGHIJKL", "0123456789abcdef" * 2]
