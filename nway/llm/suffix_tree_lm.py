@@ -19,6 +19,7 @@ and the uniform root; extra columns are not returned; an empty table gives no ro
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -114,34 +115,29 @@ def _within(values: np.ndarray, ordered: np.ndarray) -> np.ndarray:
     return np.where(ordered[at] == values, at, -1)
 
 
-def _pair_counts(level: int, ordered: np.ndarray):
-    """(ctx, parent, sym, c) for the training positions whose context of that length is listed."""
+def _pair_counts(level: int, ordered: np.ndarray, base: int):
+    """(ctx, sym, c) for the training positions whose context of that length is listed; ctx is its number."""
 
     def run(batches):
         for b in batches:
             for row in b.to_pylist():
                 _, number, known, train, place = _open(row)
-                parent = np.zeros(len(number), np.uint64)
-                for at, identifier, exists in _contexts(known[number], place, level):
-                    if at < level:
-                        parent = identifier
+                for _, identifier, exists in _contexts(known[number], place, level):
+                    pass
                 found = _within(identifier, ordered)
                 take = np.flatnonzero((found >= 0) & exists & train)
-                if not len(take):
-                    continue
-                pair, first, count = np.unique(found[take].astype(np.int64) * len(known) + number[take], return_index=True, return_counts=True)
-                where = take[first]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(as_signed(identifier[where])), pa.array(as_signed(parent[where])), pa.array(as_signed(known[number[where]])),
-                     pa.array(as_signed(mix(identifier[where] * ODD + known[number[where]]))), pa.array(count.astype(np.int64))],
-                    ["ctx", "parent", "sym", "pair", "c"],
-                )
+                if len(take):
+                    pair, count = np.unique(found[take].astype(np.int64) * len(known) + number[take], return_counts=True)
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array((base + pair // len(known)).astype(np.int32)), pa.array(as_signed(known[pair % len(known)])), pa.array(count.astype(np.int64))],
+                        ["ctx", "sym", "c"],
+                    )
 
     return run
 
 
 def _longer(level: int, pairs: np.ndarray):
-    """Identifiers of the listed (context, symbol) pairs as contexts one word longer: each read off a text."""
+    """The listed (context, symbol) pairs as contexts one word longer, with their suffixes: each read off a text."""
 
     def run(batches):
         for b in batches:
@@ -153,84 +149,91 @@ def _longer(level: int, pairs: np.ndarray):
                 key = np.zeros(len(symbols), np.uint64)
                 key[1:] = mix(ids[level][0] * ODD + symbols)[:-1]
                 at = np.flatnonzero((_within(key, pairs) >= 0) & ids[level + 1][1])
-                yield pa.RecordBatch.from_arrays([pa.array(as_signed(np.unique(ids[level + 1][0][at])))], ["ctx"])
+                longer, first = np.unique(ids[level + 1][0][at], return_index=True)
+                yield pa.RecordBatch.from_arrays([pa.array(as_signed(longer)), pa.array(as_signed(ids[level][0][at][first]))], ["longer", "suffix"])
 
     return run
 
 
 @dataclass
 class SuffixTree:
-    """The retained contexts with their totals by level; counts stay in `counts` (key, c)."""
+    """By level the retained contexts (identifiers, numbers, totals); counts stay in `counts` (ctx, sym, c), the root's under ctx -1."""
 
     parameters: TreeParameters
     tokens: int
     symbols: int
-    contexts: list[tuple[np.ndarray, np.ndarray]]
+    contexts: list[tuple[np.ndarray, np.ndarray, np.ndarray]]
     counts: DataFrame
 
 
-def _ordered(rows) -> np.ndarray:
-    return np.sort(np.array([r[0] for r in rows], np.int64).view(np.uint64)) if rows else np.zeros(0, np.uint64)
+def _unsigned(values) -> np.ndarray:
+    return np.array(list(values), np.int64).view(np.uint64)
 
 
 def learn(chunks: DataFrame, parameters: TreeParameters = TreeParameters()) -> SuffixTree:
+    """Counts level by level; what reaches the driver are contexts, at most 1 / least_probability a level."""
     spark = chunks.sparkSession
     single = written(chunks.mapInArrow(_symbol_counts, "sym long, c long").groupBy("sym").agg(F.sum("c").alias("c")), "tree-symbols")
     total, kinds = single.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     least = max(2, parameters.least_probability * total)
-    m, bottom = parameters.prior, total + kinds + 1
-    counts, kept = [single.select(F.col("sym").alias("key"), "c")], []
+    m, c, p = parameters.prior, F.col("c"), F.col("p")
+    often = (c >= least) & (F.col("sym") != int(END))
+    counts, kept, base = [single.select(F.lit(-1).alias("ctx"), "sym", "c")], [], 0
     # context identifiers of one word, by hashing the frequent symbols as _contexts does
-    frequent = _ordered(single.filter((F.col("c") >= least) & (F.col("sym") != int(END))).select("sym").collect())
-    listed = np.sort(mix(frequent + np.uint64(1)))
-    below = single.select("sym", ((F.col("c") + 1) / F.lit(float(bottom))).alias("p"))
-    root = True
+    listed = np.sort(mix(_unsigned(r[0] for r in single.filter(often).select("sym").collect()) + np.uint64(1)))
+    below, on, parents = single.select("sym", ((c + 1) / F.lit(float(total + kinds + 1))).alias("p")), ["sym"], None
     for level in range(1, parameters.depth + 1):
-        rows = chunks.mapInArrow(_pair_counts(level, listed), "ctx long, parent long, sym long, pair long, c long")
-        pairs = written(rows.groupBy("ctx", "parent", "sym", "pair").agg(F.sum("c").alias("c")), f"tree-pairs-{level}")
-        totals = pairs.groupBy("ctx").agg(F.sum("c").alias("all"))
-        known = below if root else below.select(F.col("ctx").alias("parent"), "sym", "p")
-        # a suffix that was not retained passes its own suffix's distribution through unchanged in `below`
-        joined = pairs.join(totals, "ctx").join(known, ["sym"] if root else ["parent", "sym"])
-        gain = F.col("c") * F.log((F.col("c") - 1 + m * F.col("p")) / (F.col("all") - 1 + m) / F.col("p"))
-        tested = joined.groupBy("ctx").agg(F.sum(gain).alias("gain"), F.first("all").alias("all")).filter(F.col("gain") >= parameters.least_gain)
-        passed = tested.select("ctx", "all").collect()  # at most 1 / least_probability rows
-        ids = np.array([r[0] for r in passed], np.int64).view(np.uint64) if passed else np.zeros(0, np.uint64)
-        order = np.argsort(ids)
-        kept.append((ids[order], np.array([r[1] for r in passed], np.int64)[order] if passed else np.zeros(0, np.int64)))
-        if passed:
-            few = spark.createDataFrame([(r[0],) for r in passed], "ctx long")
-            counts.append(pairs.join(F.broadcast(few), "ctx").select(F.col("pair").alias("key"), "c"))
+        rows = chunks.mapInArrow(_pair_counts(level, listed, base), "ctx int, sym long, c long").groupBy("ctx", "sym").agg(F.sum("c").alias("c"))
+        if parents is not None:
+            rows = rows.join(F.broadcast(parents), "ctx")
+        # p: the symbol's probability after the context's suffix
+        pairs = written(rows.join(below, on).select("ctx", "sym", "c", "p"), f"tree-pairs-{level}")
+        # sum of c * log((c - 1 + m p) / (all - 1 + m) / p), its middle term taken out of the sum
+        sums = pairs.groupBy("ctx").agg(F.sum("c").alias("all"), F.sum(c * F.log((c - 1 + m * p) / p)).alias("s"))
+        gain = F.col("s") - F.col("all") * F.log(F.col("all") - 1 + m)
+        passed = sorted((r[0], r[1]) for r in sums.filter(gain >= parameters.least_gain).select("ctx", "all").collect())
+        numbers = np.array([r[0] for r in passed], np.int64)
+        kept.append((listed[numbers - base], numbers, np.array([r[1] for r in passed], np.int64)))
+        flags = F.broadcast(spark.createDataFrame(passed, "ctx int, all long"))
+        counts.append(pairs.join(flags, "ctx").select("ctx", "sym", "c"))
         if level < parameters.depth:
-            wide = _ordered(pairs.filter((F.col("c") >= least) & (F.col("sym") != int(END))).select("pair").collect())
-            longer = chunks.mapInArrow(_longer(level, wide), "ctx long").distinct().collect() if len(wide) else []
-            listed = _ordered(longer)
-            flags = spark.createDataFrame([(r[0], True) for r in passed] or [], "ctx long, kept boolean")
-            base = pairs.join(totals, "ctx").join(F.broadcast(flags), "ctx", "left").join(known, ["sym"] if root else ["parent", "sym"])
-            own = F.when(F.col("kept"), (F.col("c") + m * F.col("p")) / (F.col("all") + m)).otherwise(F.col("p"))
-            below, root = base.select("ctx", "sym", own.alias("p")), False
-    every = counts[0]
-    for more in counts[1:]:
-        every = every.unionByName(more)
-    return SuffixTree(parameters, int(total), int(kinds), kept, written(every, "tree-counts"))
-
-
-def _state_keys(known, number, place, contexts):
-    """For each level (place in the level's contexts or -1, key of the (context, symbol) pair)."""
-    symbols = known[number]
+            wide = pairs.filter(often).select("ctx", "sym").collect()
+            pair = np.sort(mix(listed[np.array([r[0] for r in wide], np.int64) - base] * ODD + _unsigned(r[1] for r in wide)))
+            rows = chunks.mapInArrow(_longer(level, pair), "longer long, suffix long").distinct().collect() if wide else []
+            longer, suffix = _unsigned(r[0] for r in rows), _unsigned(r[1] for r in rows)
+            order = np.argsort(longer)
+            parent = np.searchsorted(listed, suffix[order]) + base
+            base += len(listed)
+            listed = longer[order]
+            parents = spark.createDataFrame([(base + i, int(v)) for i, v in enumerate(parent)], "ctx int, parent int")
+            # a suffix that was not retained passes its own suffix's distribution through unchanged
+            own = F.when(F.col("all").isNotNull(), (c + m * p) / (F.col("all") + m)).otherwise(p)
+            below, on = pairs.join(flags, "ctx", "left").select(F.col("ctx").alias("parent"), "sym", own.alias("p")), ["parent", "sym"]
+    return SuffixTree(parameters, int(total), int(kinds), kept, reduce(DataFrame.unionByName, counts))
+
+
+def _states(symbols: np.ndarray, place: np.ndarray, contexts):
+    """For each level the place of every position's context in the level's contexts, or -1."""
     for level, identifier, exists in _contexts(symbols, place, len(contexts)):
-        found = np.where(exists, _within(identifier, contexts[level - 1][0]), -1)
-        yield found, mix(identifier * ODD + symbols)
+        yield np.where(exists, _within(identifier, contexts[level - 1][0]), -1)
 
 
 def _requests(contexts):
+    """The (ctx, sym) whose counts a piece needs."""
+
     def run(batches):
         for b in batches:
             for row in b.to_pylist():
                 _, number, known, _, place = _open(row)
-                keys = [known, *(key[found >= 0] for found, key in _state_keys(known, number, place, contexts))]
-                keys = np.unique(np.concatenate(keys))
-                yield pa.RecordBatch.from_arrays([pa.array(as_signed(keys)), pa.array(np.full(len(keys), row["chunk"], np.int64))], ["key", "chunk"])
+                pairs = [np.arange(len(known))]
+                for found, (_, numbers, _) in zip(_states(known[number], place, contexts), contexts, strict=True):
+                    at = np.flatnonzero(found >= 0)
+                    pairs.append(np.unique((numbers[found[at]] + 1) * len(known) + number[at]))
+                pair = np.concatenate(pairs)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array((pair // len(known) - 1).astype(np.int32)), pa.array(as_signed(known[pair % len(known)])), pa.array(np.full(len(pair), row["chunk"], np.int64))],
+                    ["ctx", "sym", "chunk"],
+                )
 
     return run
 
@@ -238,24 +241,27 @@ def _requests(contexts):
 def _scores(contexts, total: int, kinds: int, prior: float):
     def run(batches):
         for b in batches:
-            for row in b.to_pylist():
+            lists = b.column("got")
+            for i, row in enumerate(b.drop_columns(["got"]).to_pylist()):
                 length, number, known, _, place = _open(row)
-                got = row["got"] or []
-                keys = np.array([x["key"] for x in got], np.int64).view(np.uint64)
-                count = np.array([x["c"] for x in got], np.int64)
-                order = np.argsort(keys)
-                keys, count = keys[order], count[order]
+                got = lists[i].values
+                keys = count = np.zeros(0, np.int64)
+                if got is not None and len(got):
+                    ctx, sym, count = (got.field(name).to_numpy(zero_copy_only=False) for name in ("ctx", "sym", "c"))
+                    keys = (ctx.astype(np.int64) + 1) * len(known) + np.searchsorted(known, sym.view(np.uint64))
+                    order = np.argsort(keys)
+                    keys, count = keys[order], count[order]
 
                 def of(wanted, keys=keys, count=count):
                     at = _within(wanted, keys)
                     return np.where(at >= 0, count[at] if len(count) else 0, 0)
 
-                single = of(known)[number]
+                single = of(np.arange(len(known)))[number]
                 p = (single + 1) / (total + kinds + 1)
                 base = np.log10(p)
-                for (found, key), (_, sums) in zip(_state_keys(known, number, place, contexts), contexts, strict=True):
+                for found, (_, numbers, sums) in zip(_states(known[number], place, contexts), contexts, strict=True):
                     at = np.flatnonzero(found >= 0)
-                    p[at] = (of(key[at]) + prior * p[at]) / (sums[found[at]] + prior)
+                    p[at] = (of((numbers[found[at]] + 1) * len(known) + number[at]) + prior * p[at]) / (sums[found[at]] + prior)
                 first = np.cumsum(length) - length
                 yield pa.RecordBatch.from_arrays(
                     [
@@ -274,8 +280,8 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
     slim = docs.select(F.col(key).cast("long").alias("key"), held_out(key).alias("held"), F.col(text).alias("text"))
     chunks = written(slim.mapInArrow(_chunks, _CHUNK_SCHEMA), "tree-chunks")
     tree = learn(chunks, parameters)
-    asked = chunks.mapInArrow(_requests(tree.contexts), "key long, chunk long")
-    got = asked.join(tree.counts, "key").groupBy("chunk").agg(F.collect_list(F.struct("key", "c")).alias("got"))
+    asked = chunks.mapInArrow(_requests(tree.contexts), "ctx int, sym long, chunk long")
+    got = asked.join(tree.counts, ["ctx", "sym"]).groupBy("chunk").agg(F.collect_list(F.struct("ctx", "sym", "c")).alias("got"))
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     return chunks.join(got, "chunk", "left").mapInArrow(_scores(tree.contexts, tree.tokens, tree.symbols, parameters.prior), schema)
 
