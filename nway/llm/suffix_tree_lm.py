@@ -212,27 +212,33 @@ def learn(chunks: DataFrame, parameters: TreeParameters = TreeParameters()) -> S
     return SuffixTree(parameters, int(total), int(kinds), kept, reduce(DataFrame.unionByName, counts))
 
 
-def _states(symbols: np.ndarray, place: np.ndarray, contexts):
-    """For each level the place of every position's context in the level's contexts, or -1."""
-    for level, identifier, exists in _contexts(symbols, place, len(contexts)):
-        yield np.where(exists, _within(identifier, contexts[level - 1][0]), -1)
+def _asked(number: np.ndarray, known: np.ndarray, place: np.ndarray, contexts):
+    """The counts a piece needs, as (context number + 1) * len(known) + symbol number, the symbols' own first;
+    by level the positions with a retained context, its place in the level, and the count each of them needs."""
+    pairs, levels, n = [np.arange(len(known))], [], len(known)
+    for level, identifier, exists in _contexts(known[number], place, len(contexts)):
+        ids, numbers, _ = contexts[level - 1]
+        found = np.where(exists, _within(identifier, ids), -1)
+        at = np.flatnonzero(found >= 0)
+        pair, slot = np.unique((numbers[found[at]] + 1) * len(known) + number[at], return_inverse=True)
+        pairs.append(pair)
+        levels.append((at, found[at], n + slot))
+        n += len(pair)
+    return np.concatenate(pairs), levels
 
 
 def _requests(contexts):
-    """The (ctx, sym) whose counts a piece needs."""
+    """(ctx, sym) of the counts a piece needs, with the place of each among them."""
 
     def run(batches):
         for b in batches:
             for row in b.to_pylist():
                 _, number, known, _, place = _open(row)
-                pairs = [np.arange(len(known))]
-                for found, (_, numbers, _) in zip(_states(known[number], place, contexts), contexts, strict=True):
-                    at = np.flatnonzero(found >= 0)
-                    pairs.append(np.unique((numbers[found[at]] + 1) * len(known) + number[at]))
-                pair = np.concatenate(pairs)
+                pair, _ = _asked(number, known, place, contexts)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array((pair // len(known) - 1).astype(np.int32)), pa.array(as_signed(known[pair % len(known)])), pa.array(np.full(len(pair), row["chunk"], np.int64))],
-                    ["ctx", "sym", "chunk"],
+                    [pa.array((pair // len(known) - 1).astype(np.int32)), pa.array(as_signed(known[pair % len(known)])),
+                     pa.array(np.full(len(pair), row["chunk"], np.int64)), pa.array(np.arange(len(pair), dtype=np.int32))],
+                    ["ctx", "sym", "chunk", "at"],
                 )
 
     return run
@@ -245,23 +251,15 @@ def _scores(contexts, total: int, kinds: int, prior: float):
             for i, row in enumerate(b.drop_columns(["got"]).to_pylist()):
                 length, number, known, _, place = _open(row)
                 got = lists[i].values
-                keys = count = np.zeros(0, np.int64)
+                pair, levels = _asked(number, known, place, contexts)
+                count = np.zeros(len(pair), np.int64)
                 if got is not None and len(got):
-                    ctx, sym, count = (got.field(name).to_numpy(zero_copy_only=False) for name in ("ctx", "sym", "c"))
-                    keys = (ctx.astype(np.int64) + 1) * len(known) + np.searchsorted(known, sym.view(np.uint64))
-                    order = np.argsort(keys)
-                    keys, count = keys[order], count[order]
-
-                def of(wanted, keys=keys, count=count):
-                    at = _within(wanted, keys)
-                    return np.where(at >= 0, count[at] if len(count) else 0, 0)
-
-                single = of(np.arange(len(known)))[number]
+                    count[got.field("at").to_numpy()] = got.field("c").to_numpy()
+                single = count[number]
                 p = (single + 1) / (total + kinds + 1)
                 base = np.log10(p)
-                for found, (_, numbers, sums) in zip(_states(known[number], place, contexts), contexts, strict=True):
-                    at = np.flatnonzero(found >= 0)
-                    p[at] = (of((numbers[found[at]] + 1) * len(known) + number[at]) + prior * p[at]) / (sums[found[at]] + prior)
+                for (at, context, slot), (_, _, sums) in zip(levels, contexts, strict=True):
+                    p[at] = (count[slot] + prior * p[at]) / (sums[context] + prior)
                 first = np.cumsum(length) - length
                 yield pa.RecordBatch.from_arrays(
                     [
@@ -280,8 +278,8 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
     slim = docs.select(F.col(key).cast("long").alias("key"), held_out(key).alias("held"), F.col(text).alias("text"))
     chunks = written(slim.mapInArrow(_chunks, _CHUNK_SCHEMA), "tree-chunks")
     tree = learn(chunks, parameters)
-    asked = chunks.mapInArrow(_requests(tree.contexts), "ctx int, sym long, chunk long")
-    got = asked.join(tree.counts, ["ctx", "sym"]).groupBy("chunk").agg(F.collect_list(F.struct("ctx", "sym", "c")).alias("got"))
+    asked = chunks.mapInArrow(_requests(tree.contexts), "ctx int, sym long, chunk long, at int")
+    got = asked.join(tree.counts, ["ctx", "sym"]).groupBy("chunk").agg(F.collect_list(F.struct("at", "c")).alias("got"))
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     return chunks.join(got, "chunk", "left").mapInArrow(_scores(tree.contexts, tree.tokens, tree.symbols, parameters.prior), schema)
 
