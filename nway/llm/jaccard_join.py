@@ -39,6 +39,8 @@ from nway.llm.shared import documents, join_measured, written
 SHINGLE, PERCENT = 4, 85
 #: Share of the shingle space (its lowest hashes, which prefixes come from) whose frequencies are counted.
 REGION = 0.2
+#: Share of the shingle space that is kept of each set; sets of at most WHOLE shingles are kept whole.
+KEPT, WHOLE = 0.3, 256
 #: A shingle in more than this share of all classes is frequent; bounds the list by mean set size / share.
 FREQUENT = 1e-3
 TILE = 256
@@ -74,95 +76,122 @@ def _columns(names, kinds, held):
     return pa.RecordBatch.from_arrays([pa.array(v, t) for v, t in zip(held, kinds, strict=True)], names)
 
 
-def _sizes(k: int):
+def _below(s: np.ndarray, share: float) -> np.ndarray:
+    return s[: np.searchsorted(s, np.uint64(int(share * 2**64)))]
+
+
+def _rows(k: int):
+    """(key, n, fp, part) of each text; part is the set, or its lowest region if it is large."""
+
     def run(batches):
         for b in batches:
-            n, fp = [], []
+            n, fp, part = [], [], []
             for _, _, data, offsets in pieces(*buffers(b.column("text"))):
                 for s in _sets(data, offsets, k):
                     n.append(len(s))
                     fp.append(_identity(s))
-            yield pa.RecordBatch.from_arrays([b.column("key"), pa.array(n, pa.int64()), pa.array(fp, pa.int64())], ["key", "n", "fp"])
+                    part.append((s if len(s) <= WHOLE else _below(s, KEPT)).tobytes())
+            yield pa.RecordBatch.from_arrays([b.column("key"), pa.array(n, pa.int64()), pa.array(fp, pa.int64()), pa.array(part, pa.binary())], ["key", "n", "fp", "part"])
 
     return run
 
 
-def _region_counts(k: int, top: int):
+def _parts(b):
+    """(fp, n, part) of each set of a batch of rows, equal sets once."""
+    seen: set[int] = set()
+    for fp, n, part in zip(*(b.column(c).to_pylist() for c in ("fp", "n", "part")), strict=True):
+        if n and fp not in seen:
+            seen.add(fp)
+            yield fp, n, np.frombuffer(part, np.uint64)
+
+
+def _region_counts(batches):
+    for b in batches:
+        parts = [_below(np.frombuffer(x, np.uint64), REGION) for x in b.column("part").to_pylist()]
+        token, count = np.unique(np.concatenate(parts), return_counts=True) if parts else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
+        yield pa.RecordBatch.from_arrays([pa.array(as_signed(token)), pa.array(count.astype(np.int64))], ["token", "c"])
+
+
+def _last(s: np.ndarray, frequent: np.ndarray) -> np.ndarray:
+    """Which shingles of s are frequent."""
+    if not len(frequent):
+        return np.zeros(len(s), bool)
+    return frequent[np.minimum(np.searchsorted(frequent, s), len(frequent) - 1)] == s
+
+
+def _prefixes(percent: int, frequent: np.ndarray, least: int):
+    """(token, fp, n) of the lists that a set of at least `least` shingles enters; token null if the kept part is too short to tell."""
+
     def run(batches):
         for b in batches:
-            for _, _, data, offsets in pieces(*buffers(b.column("text"))):
-                parts = [s[: np.searchsorted(s, np.uint64(top))] for s in _sets(data, offsets, k)]
-                token, count = np.unique(np.concatenate(parts), return_counts=True) if parts else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-                yield pa.RecordBatch.from_arrays([pa.array(as_signed(token)), pa.array(count.astype(np.int64))], ["token", "c"])
+            tokens, fps, sizes, short = [np.zeros(0, np.uint64)], [], [], []
+            for fp, n, s in _parts(b):
+                if n < max(least, 1):
+                    continue
+                take = n - -(-percent * n // 100) + 1
+                late = _last(s, frequent)
+                order = s[~late]
+                if len(order) < take:
+                    if len(s) < n:
+                        short.append((fp, n))
+                        continue
+                    order = np.concatenate([order, s[late]])
+                tokens.append(order[:take])
+                fps.append(fp)
+                sizes.append(n)
+            width = [len(t) for t in tokens[1:]]
+            lists = [np.concatenate(tokens), np.repeat(np.array(fps, np.int64), width), np.repeat(np.array(sizes, np.int64), width)]
+            yield pa.RecordBatch.from_arrays([pa.array(as_signed(lists[0])), pa.array(lists[1]), pa.array(lists[2])], ["token", "fp", "n"])
+            if short:
+                yield _columns(["token", "fp", "n"], [pa.int64()] * 3, zip(*((None, *x) for x in short), strict=True))
 
     return run
 
 
-def _prefixes(k: int, percent: int, frequent: np.ndarray, least: int):
-    """(token, fp, n) of the lists that a set of at least `least` shingles enters; equal sets of a piece once."""
+def _long_prefixes(percent: int, frequent: np.ndarray):
+    """The lists of whole sets (fp, n, tokens)."""
 
     def run(batches):
         for b in batches:
-            for _, _, data, offsets in pieces(*buffers(b.column("text"))):
-                seen: set[int] = set()
-                tokens, fps, sizes = [], [], []
-                for s in _sets(data, offsets, k):
-                    n = len(s)
-                    if n < max(least, 1) or (fp := _identity(s)) in seen:
-                        continue
-                    seen.add(fp)
-                    take = n - -(-percent * n // 100) + 1
-                    if len(frequent):
-                        at = np.minimum(np.searchsorted(frequent, s), len(frequent) - 1)
-                        late = frequent[at] == s
-                        s = np.concatenate([s[~late], s[late]])
-                    tokens.append(s[:take])
-                    fps.append(fp)
-                    sizes.append(n)
-                if tokens:
-                    width = [len(t) for t in tokens]
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(as_signed(np.concatenate(tokens))), pa.array(np.repeat(np.array(fps, np.int64), width)), pa.array(np.repeat(np.array(sizes, np.int64), width))],
-                        ["token", "fp", "n"],
-                    )
+            for fp, n, held in zip(*(b.column(c).to_pylist() for c in ("fp", "n", "tokens")), strict=True):
+                s = np.frombuffer(held, np.uint64)
+                late = _last(s, frequent)
+                t = as_signed(np.concatenate([s[~late], s[late]])[: n - -(-percent * n // 100) + 1])
+                yield pa.RecordBatch.from_arrays([pa.array(t), pa.array(np.full(len(t), fp, np.int64)), pa.array(np.full(len(t), n, np.int64))], ["token", "fp", "n"])
 
     return run
 
 
-def _subsets(k: int, percent: int, most: int):
+def _subsets(percent: int, most: int):
     """(part, fp, side) of the fixed-size subsets of light sets; side 0 and 1 for the smaller and the larger size, 2 for equal ones."""
 
     def run(batches):
         for b in batches:
-            for _, _, data, offsets in pieces(*buffers(b.column("text"))):
-                seen: set[int] = set()
-                parts, fps, sides = [], [], []
-                for s in _sets(data, offsets, k):
-                    n = len(s)
-                    if not 0 < n <= most or (fp := _identity(s)) in seen:
+            parts, fps, sides = [], [], []
+            for fp, n, s in _parts(b):
+                if n > most:
+                    continue
+                for m in range(percent * n // 100, most + 1):
+                    c = need(n, m, percent)
+                    if m < 1 or c > min(n, m) or (n == m == c):
                         continue
-                    seen.add(fp)
-                    for m in range(percent * n // 100, most + 1):
-                        c = need(n, m, percent)
-                        if m < 1 or c > min(n, m) or (n == m == c):
-                            continue
-                        tag = np.uint64(min(n, m) * 4096 + max(n, m))
-                        gone = np.array(list(itertools.combinations(range(n), n - c)), np.int64).reshape(-1, n - c)
-                        mask = np.ones((len(gone), n), bool)
-                        np.put_along_axis(mask, gone, False, 1)
-                        # order-free hash of a subset: sum of mixed members
-                        key = mix((mask * mix(s + tag * ODD)).sum(1, dtype=np.uint64) + tag)
-                        parts.append(key)
-                        fps += [fp] * len(key)
-                        sides += [2 if n == m else int(n > m)] * len(key)
-                if parts:
-                    yield pa.RecordBatch.from_arrays([pa.array(as_signed(np.concatenate(parts))), pa.array(fps, pa.int64()), pa.array(sides, pa.int32())], ["part", "fp", "side"])
+                    tag = np.uint64(min(n, m) * 4096 + max(n, m))
+                    gone = np.array(list(itertools.combinations(range(n), n - c)), np.int64).reshape(-1, n - c)
+                    mask = np.ones((len(gone), n), bool)
+                    np.put_along_axis(mask, gone, False, 1)
+                    # order-free hash of a subset: sum of mixed members
+                    key = mix((mask * mix(s + tag * ODD)).sum(1, dtype=np.uint64) + tag)
+                    parts.append(key)
+                    fps += [fp] * len(key)
+                    sides += [2 if n == m else int(n > m)] * len(key)
+            if parts:
+                yield pa.RecordBatch.from_arrays([pa.array(as_signed(np.concatenate(parts))), pa.array(fps, pa.int64()), pa.array(sides, pa.int32())], ["part", "fp", "side"])
 
     return run
 
 
-def _members(k: int, top: int | None):
-    """(fp, n, tokens): the set, or its part below `top` only."""
+def _members(k: int):
+    """(fp, n, tokens): the whole set."""
 
     def run(batches):
         for b in batches:
@@ -171,7 +200,7 @@ def _members(k: int, top: int | None):
             for first, _, data, offsets in pieces(*buffers(b.column("text"))):
                 for i, s in enumerate(_sets(data, offsets, k), first):
                     if _identity(s) == want[i]:  # another text under the same id is not this set
-                        rows.append((want[i], size[i], (s if top is None else s[: np.searchsorted(s, np.uint64(top))]).tobytes()))
+                        rows.append((want[i], size[i], s.tobytes()))
             yield _columns(["fp", "n", "tokens"], [pa.int64(), pa.int64(), pa.binary()], zip(*rows, strict=True) if rows else [[]] * 3)
 
     return run
@@ -232,6 +261,8 @@ def _compare(percent: int, part: bool):
 
         out = []
         sets = [np.frombuffer(r[2], np.uint64) for r in every]
+        if part:
+            sets = [_below(x, REGION) for x in sets]
         size = np.array([r[3] for r in every], np.int64)
         for i, j in _linked(sets[: len(left)], None if within else sets[len(left) :], size, percent, part):
             x, y = root(i), root(j)
@@ -275,18 +306,28 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     """(doc_id, n_shingles, component_id) of every row of docs."""
     spark = docs.sparkSession
     slim = docs.select(row_key(key).alias("key"), F.col(text).alias("text"))
-    rows = written(slim.mapInArrow(_sizes(shingle), "key long, n long, fp long"), "join-rows")
+    rows = written(slim.mapInArrow(_rows(shingle), "key long, n long, fp long, part binary"), "join-rows")
     classes = written(rows.filter("n > 0").groupBy("fp", "n").agg(F.min("key").alias("key")), "join-classes")
     histogram = {r[0]: r[1] for r in classes.groupBy("n").count().collect()}
     n_classes = sum(histogram.values())
     boundary = choose_boundary(histogram, percent)
-    top = int(REGION * 2**64)
-    counts = slim.mapInArrow(_region_counts(shingle, top), "token long, c long").groupBy("token").agg(F.sum("c").alias("c"))
+    counts = rows.select("part").mapInArrow(_region_counts, "token long, c long").groupBy("token").agg(F.sum("c").alias("c"))
     often = counts.filter(F.col("c") > max(20.0, FREQUENT * n_classes)).select("token").collect()
     frequent = np.sort(np.array([r[0] for r in often], np.int64).view(np.uint64))
-    parts = written(slim.mapInArrow(_subsets(shingle, percent, boundary), "part long, fp long, side int"), "join-subsets")
+    sets = rows.select("fp", "n", "part")
+    parts = written(sets.filter(F.col("n") <= boundary).mapInArrow(_subsets(percent, boundary), "part long, fp long, side int"), "join-subsets")
     light = _light_links(parts)
-    lists = written(slim.mapInArrow(_prefixes(shingle, percent, frequent, -(-percent * (boundary + 1) // 100)), "token long, fp long, n long"), "join-lists")
+
+    def whole(asked: DataFrame) -> DataFrame:
+        """(fp, n, tokens) of the asked classes, from their texts."""
+        asked = written(asked.select("fp").distinct().join(classes, "fp"), "join-asked")
+        return join_measured(slim, asked, "key", row_bytes=24).select("fp", "n", "text").mapInArrow(_members(shingle), "fp long, n long, tokens binary")
+
+    kind = "token long, fp long, n long"
+    lists = written(sets.mapInArrow(_prefixes(percent, frequent, -(-percent * (boundary + 1) // 100)), kind), "join-lists")
+    if not (short := lists.filter("token is null")).isEmpty():
+        more = written(whole(short).mapInArrow(_long_prefixes(percent, frequent), kind), "join-lists")
+        lists = lists.filter("token is not null").unionByName(more)
     pivots = lists.groupBy("token").agg(F.min("fp").alias("pivot"), F.max("fp").alias("far")).filter("pivot < far").select("token", "pivot")
     pivots = written(pivots, "join-pivots")  # on its own, so that the next join can split a hot token
     band = F.floor(F.log(F.col("n").cast("double")) / math.log(100 / percent) + 1e-9).cast("int")
@@ -294,7 +335,7 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     groups = written(met.withColumn("band", F.explode(F.array(band, band + 1))), "join-groups")
     sized = groups.groupBy("pivot", "band").agg(F.count("*").alias("size"), F.min("n").alias("n0"), F.max("n").alias("n1")).filter("size > 1")
     sized = written(sized, "join-sized")
-    live = written(groups.join(sized, ["pivot", "band"]).select("pivot", "band", "fp", "n", "size"), "join-live")
+    live = groups.join(sized, ["pivot", "band"]).select("pivot", "band", "fp", "n", "size")
     tiles = F.ceil(F.col("size") / TILE).cast("int")
     own = F.pmod(F.xxhash64("fp"), F.col("tiles")).cast("int")
     dealt = (
@@ -308,23 +349,22 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     width = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
     dealt = written(dealt, "join-dealt")
 
-    def compared(rows: DataFrame, region: int | None) -> DataFrame:
-        asked = written(rows.select("fp").distinct().join(classes, "fp").dropDuplicates(["key"]), "join-asked")
-        one = join_measured(slim, asked, "key", row_bytes=24)
-        sets = written(one.select("fp", "n", "text").mapInArrow(_members(shingle, region), "fp long, n long, tokens binary"), "join-members")
-        meeting = rows.join(sets, "fp").select("place", "role", "fp", "tokens", "n").repartition(width, "place").sortWithinPartitions("place")
-        return meeting.mapInArrow(_compare(percent, region is not None), "place long, a long, b long")
+    def compared(dealt: DataFrame, members: DataFrame, part: bool) -> DataFrame:
+        meeting = dealt.join(members, "fp").select("place", "role", "fp", "tokens", "n").repartition(width, "place").sortWithinPartitions("place")
+        return meeting.mapInArrow(_compare(percent, part), "place long, a long, b long")
 
     # a region of each set first: only members that stay possible there are compared as a whole
-    possible = compared(dealt, top).select("place", F.explode(F.array("a", "b")).alias("fp")).distinct()
+    asked = written(dealt.select("fp").distinct().join(classes, "fp"), "join-asked")
+    regions = join_measured(rows, asked, ["key", "fp", "n"], row_bytes=24).select("fp", "n", F.col("part").alias("tokens"))
+    possible = compared(dealt, regions, True).select("place", F.explode(F.array("a", "b")).alias("fp")).distinct()
     left = written(dealt.join(written(possible, "join-possible"), ["place", "fp"]), "join-left")
-    heavy = compared(left, None).select("a", "b")
+    heavy = compared(left, written(whole(left), "join-members"), False).select("a", "b")
     links = written(light.unionByName(heavy).distinct(), "join-links")
     found = components(links)
     rooted = classes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     least = rooted.groupBy("root").agg(F.min("key").alias("least"))
     named = written(rooted.join(least, "root").select("fp", "n", "least"), "join-named")
-    return rows.join(named, ["fp", "n"], "left").select(
+    return rows.drop("part").join(named, ["fp", "n"], "left").select(
         F.when(F.col("key") == -(2**63), None).otherwise(F.col("key")).alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("least", "key").alias("component_id")
     )
 
