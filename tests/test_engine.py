@@ -6,8 +6,9 @@ from itertools import product
 import pytest
 from pyspark.sql import functions as F
 
+from nway import live_catalogue
 from nway import workloads as w
-from nway.functions import costs
+from nway.functions import costs, sqlsurface
 from nway.operators import exact, phases, probing, residency
 from nway.plans import optimize, tree
 from nway.plans.spec import JoinSpec
@@ -163,3 +164,18 @@ def test_live_star_equals_batch(spark, tmp_path):
     got = drained(live_star_join(streams), "live_star", str(tmp_path / "ck"))
     expect = exact.symmetric_join(spec).select("u_seq", "v_seq", "w_seq", "emit_us")
     assert sorted(map(tuple, got.drop("key").collect())) == sorted(map(tuple, expect.collect()))
+
+
+def test_table_function_and_sql_join(spark):
+    sqlsurface.register(spark)
+    rows = spark.sql("SELECT * FROM arrival_process(50, 10, 3)").orderBy("seq").collect()
+    gaps = [b - a for a, b in zip([0, *[r.arr_us for r in rows]], [r.arr_us for r in rows], strict=False)]
+    assert gaps == [1 + (i * 48271 + 3) % 19 for i in range(50)]
+    spec = '{"inputs": {"a": "SELECT id AS seq, id AS arr_us, id % 3 AS k FROM range(9)", "b": "SELECT id AS seq, id AS arr_us, id AS k FROM range(5)"}, "equi": [["a.k", "b.k"]]}'
+    assert sqlsurface.sql_join(spark, spec).count() == 9
+
+
+def test_late_rows_are_dropped_and_sessions_close(spark):
+    late = {r.start: r.n for r in live_catalogue.QUERIES["s_late"](spark, "/root/testdata/sf0.001").collect()}
+    events = spark.read.parquet("/root/testdata/sf0.001/events.parquet")
+    assert sum(late.values()) == events.filter("event_id >= 500").count()
