@@ -82,20 +82,20 @@ def _(spark, d):
 
 
 # ---- windows over streams, late rows, repeated rows ----
-_START = F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("start")
+_START = "date_format(w.start, 'yyyy-MM-dd HH:mm:ss') AS start"
 _HOUR = "strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start"
 
 
 @query("s_tumbling", f"SELECT event_type, {_HOUR}, count(*) AS n FROM events GROUP BY ALL")
 def _(spark, d):
     counts = _events(spark, f"{d}/events.parque[t]").withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour").alias("w"), "event_type").agg(F.count("*").alias("n"))
-    return _run(counts.select("event_type", _START, "n"), "tumbling", "update", ("event_type", "start"))
+    return _run(counts.selectExpr("event_type", _START, "n"), "tumbling", "update", ("event_type", "start"))
 
 
 @query("s_sliding", "SELECT strftime(time_bucket(INTERVAL 15 MINUTE, ts) - to_minutes(15 * i), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM events, unnest(range(4)) AS u(i) GROUP BY ALL")
 def _(spark, d):
     counts = _events(spark, f"{d}/events.parque[t]").withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour", "15 minutes").alias("w")).agg(F.count("*").alias("n"))
-    return _run(counts.select(_START, "n"), "sliding", "update", ("start",))
+    return _run(counts.selectExpr(_START, "n"), "sliding", "update", ("start",))
 
 
 @query("s_session", """WITH g AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events),
@@ -104,7 +104,7 @@ SELECT user_id, strftime(first, '%Y-%m-%d %H:%M:%S') AS start, n FROM c WHERE la
 def _(spark, d):
     # append mode: a session is final, and given out, once the watermark has passed its end
     counts = _events(spark, f"{d}/events.parque[t]").withWatermark("ts", "1 hour").groupBy(F.session_window("ts", "6 hours").alias("w"), "user_id").agg(F.count("*").alias("n"))
-    return _run(counts.select("user_id", _START, "n"), "session", "append")
+    return _run(counts.selectExpr("user_id", _START, "n"), "session", "append")
 
 
 @query("s_late", f"WITH m AS (SELECT count(*) // 2 AS half FROM events) SELECT {_HOUR}, count(*) AS n FROM events, m WHERE event_id >= half OR date_trunc('hour', ts) + INTERVAL 1 HOUR > (SELECT max(ts) - INTERVAL 1 HOUR FROM events) GROUP BY ALL")
@@ -116,7 +116,7 @@ def _(spark, d):
         rows = events.filter((F.col("event_id") >= low) & (F.col("event_id") < high))
         rows.coalesce(1).write.mode("append").parquet(at)
     counts = _events(spark, at, maxFilesPerTrigger=1).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count("*").alias("n"))
-    return _run(counts.select(_START, "n"), "late", "update", ("start",))
+    return _run(counts.selectExpr(_START, "n"), "late", "update", ("start",))
 
 
 @query("s_dedup", "SELECT DISTINCT user_id, event_type FROM events")
