@@ -78,6 +78,17 @@ def test_jaccard(docs, empty):
     assert jaccard_join.join_components(empty).count() == 0
 
 
+def test_jaccard_of_long_texts_that_share_most_shingles(spark):
+    """The kept part of these sets holds too few rare shingles, so their lists come from the whole text."""
+    r = random.Random(5)
+    body = [f"w{i}" for i in range(500)]
+    texts = [" ".join([*body, *(f"x{i // 2}y{j}" for j in range(150))]) for i in range(30)]  # pairs of equal tails
+    texts = [t + f" z{i}" for i, t in enumerate(texts)]
+    rows = [(i // 2 if i < 2 else i, t, r.random()) for i, t in enumerate(texts)]  # two texts share one id
+    got = jaccard_join.join_components(spark.createDataFrame(rows, "doc_id long, text string, other double")).collect()
+    assert sorted((x.doc_id, x.n_shingles, x.component_id) for x in got) == sorted((i, 648, 0 if i < 2 else i // 2 * 2) for i, _, _ in rows)
+
+
 def test_decontamination(spark, docs):
     r = random.Random(2)
     item = "".join(r.choice("pqrst uvw") for _ in range(200)).strip()
