@@ -63,7 +63,12 @@ def source_targets(sizes: DataFrame, cap: int = CAP) -> DataFrame:
 
 
 def placed(docs: DataFrame, key: str = "doc_id", source: str = "source", text: str = "text", cap: int = CAP) -> DataFrame:
-    """(key, size, source_key, source_size, target, quota, place, taken) of every document."""
+    """(key, size, source_key, source_size, target, quota, place, taken) of every document; taken is what the quota makes due."""
+    return _placed(docs, key, source, text, cap)[0]
+
+
+def _placed(docs: DataFrame, key: str, source: str, text: str, cap: int) -> tuple[DataFrame, DataFrame]:
+    """placed() and the written source_targets()."""
     sized = written(docs.select(F.col(key).alias("key"), _source_key(F.col(source)).alias("source_key"), word_count(F.col(text)).alias("size")), "mix-sizes")
     targets = written(source_targets(sized, cap).coalesce(1), "mix-targets")
     digits = max(1, math.ceil(math.log(max(sized.count() / CELL_ROWS, 1), 16)))
@@ -78,7 +83,7 @@ def placed(docs: DataFrame, key: str = "doc_id", source: str = "source", text: s
     full = F.when(F.col("source_size") > 0, F.floor(F.col("quota") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
     rest = F.col("quota") - full * F.col("source_size")
     part = F.least(F.greatest(rest - place, F.lit(0)), F.col("size"))
-    return rows.select("key", "size", "source_key", "source_size", "target", "quota", place.alias("place"), (full * F.col("size") + part).alias("taken"))
+    return rows.select("key", "size", "source_key", "source_size", "target", "quota", place.alias("place"), (full * F.col("size") + part).alias("taken")), targets
 
 
 def _draw(rng: np.random.Generator, good: int, bad: int, n: int) -> int:
@@ -114,29 +119,41 @@ def splitting_tree(blocks: dict[str, int], shards: int, seed: int = 7) -> dict[s
     return {k: [0, *np.cumsum([leaf[k] for leaf in leaves]).tolist()] for k in names}
 
 
+def dealt(docs: DataFrame, key: str = "doc_id", source: str = "source", text: str = "text", shards: int = 16, block_words: int = 256, seed: int = 7, cap: int = CAP) -> DataFrame:
+    """placed() with the pieces (pass, shard, from_word, to_word) that the tree's leaves take of every document.
+
+    Pieces follow from the block ranges alone, not from `taken`. The number of sources must
+    fit on the driver (one small row a source); documents never go there.
+    """
+    at, targets = _placed(docs, key, source, text, cap)
+    known = {r["source_key"]: r["quota"] for r in targets.collect()}
+    bounds = splitting_tree({k: -(-q // block_words) for k, q in known.items()}, shards, seed)
+    ranges = docs.sparkSession.createDataFrame([(k, [x * block_words for x in v]) for k, v in bounds.items()] or [("", [0])], "source_key string, bounds array<long>")
+
+    def of_pass(turn: Column) -> Column:
+        begin = turn * F.col("source_size") + F.col("place")
+        end = F.least(begin + F.col("size"), F.col("quota"))
+
+        def of_shard(i: Column) -> Column:
+            since, until = F.greatest(F.col("bounds")[i], begin) - begin, F.least(F.col("bounds")[i + 1], end) - begin
+            return F.struct(turn.alias("pass"), i.alias("shard"), since.alias("from_word"), until.alias("to_word"))
+
+        return F.filter(F.transform(F.sequence(F.lit(0), F.lit(shards - 1)), of_shard), lambda x: x["from_word"] < x["to_word"])
+
+    passes = F.filter(F.sequence(F.lit(0), F.lit(cap - 1)), lambda turn: turn * F.col("source_size") + F.col("place") < F.col("quota"))
+    pieces = F.flatten(F.transform(passes, of_pass))
+    return at.join(F.broadcast(ranges), "source_key").withColumn("pieces", pieces).drop("bounds")
+
+
 def mix(docs: DataFrame, key: str = "doc_id", source: str = "source", text: str = "text", shards: int = 16, block_words: int = 256, seed: int = 7, cap: int = CAP) -> DataFrame:
     """The mix itself: one row for each piece (document, pass, shard) with its columns and text.
 
     Adds shard, shuffle_key (order within the shard), pass, from_word and to_word; a piece
-    that is not the whole document holds those words joined by a space. The number of
-    sources must fit on the driver (one small row a source); documents never go there.
+    that is not the whole document holds those words joined by a space.
     """
-    at = placed(docs, key, source, text, cap)
-    known = {r["source_key"]: r["quota"] for r in at.groupBy("source_key").agg(F.first("quota").alias("quota")).collect()}
-    bounds = splitting_tree({k: -(-q // block_words) for k, q in known.items()}, shards, seed)
-    spark = docs.sparkSession
-    ranges = spark.createDataFrame([(k, [x * block_words for x in v]) for k, v in bounds.items()] or [("", [0])], "source_key string, bounds array<long>")
-    begin = F.col("pass") * F.col("source_size") + F.col("place")
     pieces = (
-        at.filter("taken > 0").join(F.broadcast(ranges), "source_key")
-        .withColumn("pass", F.explode(F.sequence(F.lit(0), F.ceil(F.col("taken") / F.col("size")).cast("int") - 1)))
-        .withColumn("begin", begin).withColumn("end", F.least(begin + F.col("size"), F.col("quota")))
-        .withColumn("shard", F.explode(F.filter(F.sequence(F.lit(0), F.lit(shards - 1)), lambda i: (F.col("bounds")[i] < F.col("end")) & (F.col("bounds")[i + 1] > F.col("begin")))))
-        .select(
-            F.col("key").alias("__key"), "size", "pass", "shard",
-            (F.greatest(F.col("bounds")[F.col("shard")], F.col("begin")) - F.col("begin")).alias("from_word"),
-            (F.least(F.col("bounds")[F.col("shard") + 1], F.col("end")) - F.col("begin")).alias("to_word"),
-        ).distinct()
+        dealt(docs, key, source, text, shards, block_words, seed, cap).filter(F.size("pieces") > 0)
+        .select(F.col("key").alias("__key"), "size", F.inline("pieces")).distinct()
     )
     drop = [c for c in ("pass", "shard", "shuffle_key", "from_word", "to_word") if c in docs.columns]
     rows = docs.drop(*drop).withColumn("__size", word_count(F.col(text))).withColumn("__key", F.col(key))
@@ -150,7 +167,9 @@ def mix(docs: DataFrame, key: str = "doc_id", source: str = "source", text: str
 
 
 def op7_mixing(spark, sf_dir: str) -> DataFrame:
-    return placed(documents(spark, sf_dir)).select(F.col("key").alias("doc_id"), "size", "source_size", F.round("target", 6).alias("target"), "taken")
+    """Each document's share of the mix: the words of its pieces in all shards."""
+    words = F.aggregate("pieces", F.lit(0).cast("long"), lambda n, x: n + x["to_word"] - x["from_word"])
+    return dealt(documents(spark, sf_dir)).select(F.col("key").alias("doc_id"), "size", "source_size", F.round("target", 6).alias("target"), words.alias("taken"))
 
 
 SQL = r"""

@@ -126,6 +126,19 @@ def test_mixing(spark, docs, empty):
     assert mixing.mix(empty).count() == 0
 
 
+def test_mixing_query_takes_what_the_tree_deals(spark, tmp_path, monkeypatch):
+    rows = [(i, " ".join(["w"] * (17 * i % 60)), f"s{i * i % 3}") for i in range(90)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    docs.write.parquet(str(tmp_path / "documents.parquet"))
+    read = lambda: {r["doc_id"]: r["taken"] for r in mixing.op7_mixing(spark, str(tmp_path)).collect()}
+    due = {r["key"]: r["taken"] for r in mixing.placed(docs).collect()}
+    emitted = dict(mixing.mix(docs).groupBy("doc_id").agg(F.sum(F.col("to_word") - F.col("from_word"))).collect())
+    assert read() == due == {i: emitted.get(i, 0) for i in due}
+    tree = mixing.splitting_tree  # a tree that loses its last shard must show in the query
+    monkeypatch.setattr(mixing, "splitting_tree", lambda *a: {k: [*v[:-1], v[-2]] for k, v in tree(*a).items()})
+    assert sum(read().values()) < sum(due.values())
+
+
 def test_extraction(spark):
     page = "<html><body><nav><a href=x>menu</a></nav><div class='cookie-banner'>ok?</div>{}<footer>f</footer>"
     rows = [
