@@ -5,14 +5,14 @@ blocks. Tokens of a host that have the same occurrence vector over its pages for
 equivalence class; the vector is never built, its fingerprint (a sum over pages of page
 hash times count) is aggregated instead, so a hot host costs a partial sum a task. Large
 classes that occur on enough pages are valid; ordered by their tree places they nest into
-the host's template. Text tokens in a valid class are the template's own words, and the
-slots left are filled from page to page; the slot that gathers most varying text is the
-host's main slot.
-
-A page's main text is the slot inside its article (or main) element, without the template
-blocks of other roles: menus, headers, footers, side bars, notices, adverts, forms and
-reader comments. Pages without such an element use the host's main slot, less its template
-text. A block is the text between two block-level tag boundaries; inline tags add nothing,
+the host's template. Text tokens in a valid class are the template's own words; the slots
+left are filled from page to page.
+
+A page's main text is what its slots hold, of every page, checked by roles: inside the
+article (or main) element if there is one, and without menus, headers, footers, side bars,
+notices, adverts, forms and reader comments. Where a host gives no template (too few pages,
+or no text that varies) roles alone decide. Pages without such an element then use the host's main slot, that
+with most characters. A block is the text between two block-level tag boundaries; inline tags add nothing,
 a line break is white space.
 
 Defined results: null html is empty and gives empty text; a null or odd url belongs to the
@@ -175,7 +175,7 @@ _WRAP = (1 << 64) - 1
 
 
 def _tokens(batches):
-    """Partial sums a (host, token): kind 0 tag, 1 text, 2 slot; vector fingerprint, pages, occurrences, varying characters."""
+    """Partial sums a (host, token): kind 0 tag, 1 text, 2 slot; vector fingerprint, pages, occurrences, unmarked characters."""
     for b in batches:
         sums: dict[tuple, list] = {}
         for i, (host, html, key) in enumerate(zip(b.column("host").to_pylist(), b.column("html").to_pylist(), b.column("page").to_pylist(), strict=True)):
@@ -184,7 +184,10 @@ def _tokens(batches):
             for path in tags:
                 seen.setdefault((host, 0, path, 0), [0, 0])[0] += 1
             for text, path, side, _, links in blocks:
-                seen.setdefault((host, 1, path, _hash(text) >> 1), [0, 0])[0] += 1
+                got = seen.setdefault((host, 1, path, _hash(text) >> 1), [0, 0])
+                got[0] += 1
+                if not side:
+                    got[1] += len(text)
                 if not side and 2 * links < len(text):
                     slot = path.rsplit("/", 1)[0]
                     got = seen.setdefault((host, 2, slot, 0), [0, 0])
@@ -207,8 +210,7 @@ def _tokens(batches):
 def occurrence_classes(pages: DataFrame, url: str = "url", html: str = "html") -> DataFrame:
     """(host, kind, path, word, low, high, pages, times, chars): tokens with their vectors' fingerprints.
 
-    Page identity is a hash of the url and the row's place in its batch; texts that occur
-    on one page only are left out, as no class of theirs can be valid.
+    Page identity is a hash of the url and the row's place in its batch.
     """
     rows = pages.select(host_of(F.col(url)).alias("host"), F.col(html).alias("html"), F.coalesce(F.col(url), F.lit("")).alias("page"))
     found = rows.mapInArrow(_tokens, "host string, kind int, path string, word long, low long, high long, pages long, times long, chars long")
@@ -219,16 +221,19 @@ def occurrence_classes(pages: DataFrame, url: str = "url", html: str = "html") -
 
 
 def templates(tokens: DataFrame, support: int = SUPPORT, share: float = SHARE) -> DataFrame:
-    """(host, words, slot): text tokens (path and word hash) of the valid classes, and the main slot.
+    """(host, words, slot): text tokens (path and word hash) of the nested template, and the main slot.
 
-    A class is valid if it has a tag and its vector is that of enough of the host's pages;
-    valid classes nest by their tags' paths, and each text token belongs to the class
-    whose vector it shares.
+    Each text token belongs to the class whose vector it shares. words is null where no
+    class is valid, or where the template would take all unmarked text of the host.
     """
     size = tokens.filter((F.col("kind") == 0)).groupBy("host").agg(F.max("pages").alias("all_pages"))
-    many = tokens.filter(F.col("kind") < 2).filter(F.col("pages") >= support).join(size, "host").filter(F.col("pages") >= share * F.col("all_pages"))
-    valid = many.filter("kind = 0").select("host", "low", "high").distinct()
-    words = many.filter("kind = 1").join(valid, ["host", "low", "high"]).groupBy("host").agg(F.collect_set(F.concat_ws(" ", "path", F.col("word").cast("string"))).alias("words"))
+    valid = template_classes(tokens, support, share).select("host", "class_id", F.lit(True).alias("own")).distinct()
+    texts = tokens.filter("kind = 1").withColumn("class_id", F.xxhash64("low", "high")).join(valid, ["host", "class_id"], "left")
+    known = texts.groupBy("host").agg(
+        F.collect_set(F.when(F.col("own"), F.concat_ws(" ", "path", F.col("word").cast("string")))).alias("words"),
+        F.bool_or(F.col("own").isNull() & (F.col("chars") > 0)).alias("varies"),
+    ).join(valid.select("host").distinct(), "host", "left_semi")
+    words = known.filter("varies").select("host", "words")
     slots = tokens.filter("kind = 2").groupBy("host").agg(F.max(F.struct("chars", "path"))["path"].alias("slot"))
     return size.select("host").join(words, "host", "left").join(slots, "host", "left")
 
@@ -243,12 +248,14 @@ def template_classes(tokens: DataFrame, support: int = SUPPORT, share: float = S
     return top.join(named.select("host", F.col("path").alias("above"), F.col("class_id").alias("parent")), ["host", "above"], "left").drop("above")
 
 
-def main_text(html: str, words: frozenset, slot: str | None) -> str:
+def main_text(html: str, words: frozenset | None, slot: str | None) -> str:
+    """Text of the blocks in slots (all blocks if words is None: no template), checked by their roles."""
     blocks, _ = blocks_of(html)
     level = max((b[3] for b in blocks if not b[2]), default=0)
+    filled = [b for b in blocks if not b[2] and (words is None or f"{b[1]} {_hash(b[0]) >> 1}" not in words)]
     if level:
-        return "\n".join(b[0] for b in blocks if b[3] == level and not b[2])
-    kept = [b for b in blocks if not b[2] and 2 * b[4] <= len(b[0]) and f"{b[1]} {_hash(b[0]) >> 1}" not in words]
+        return "\n".join(b[0] for b in filled if b[3] == level)
+    kept = [b for b in filled if 2 * b[4] <= len(b[0])]
     inside = [b for b in kept if slot and b[1].startswith(slot + "/")]
     return "\n".join(b[0] for b in inside or kept)
 
@@ -260,7 +267,7 @@ def _extract(html_name: str, drop: tuple[str, ...]):
             out = []
             for html, host, words, slot in zip(b.column(html_name).to_pylist(), b.column("__host").to_pylist(), b.column("__words"), b.column("__slot").to_pylist(), strict=True):
                 if host not in sets:
-                    sets[host] = frozenset(words.as_py() or ())
+                    sets[host] = frozenset(words.as_py()) if words.is_valid else None
                 out.append(main_text(html or "", sets[host], slot))
             names = [c for c in b.schema.names if c not in drop]
             yield pa.RecordBatch.from_arrays([*(b.column(c) for c in names), pa.array(out, pa.string()), pa.array(np.array([len(t) for t in out], np.int64))], [*names, "text", "n_chars"])

@@ -156,6 +156,19 @@ def test_template_text_is_dropped(spark):
     assert all("Same" not in r["text"] and "own" in r["text"] for r in got)
 
 
+def test_template_text_inside_articles_is_dropped(spark):
+    """Also beside a page that lacks it; pages that are all alike give no template."""
+    note = "<div class=b><p>Read more of us</p></div>"
+    rows = [(i, f"http://h/{i}", f"<body><article><h1>T{i}</h1>{note if i else ''}<p>own {i}</p></article></body>") for i in range(5)]
+    rows += [(10 + i, f"http://k/{i}", "<body><article><p>all alike</p></article></body>") for i in range(4)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r["page_id"]: r["text"] for r in html_template.extract(pages).collect()}
+    assert got == {i: f"T{i}\nown {i}" for i in range(5)} | {10 + i: "all alike" for i in range(4)}
+    classes = {tuple(r["paths"]): r for r in html_template.template_classes(html_template.occurrence_classes(pages)).filter("host = 'h'").collect()}
+    whole, part = classes["/body", "/body/article", "/body/article/h1", "/body/article/p"], classes["/body/article/div.b", "/body/article/div.b/p"]
+    assert (whole["pages"], part["pages"], part["parent"]) == (5, 4, whole["class_id"])
+
+
 def test_count_tree(docs):
     counter = token_counts.counter_of(open(token_counts.VOCABULARY, "rb").read())
     full = lambda t: len(counter.encoding.encode_ordinary(t))
