@@ -11,8 +11,8 @@ left are filled from page to page.
 A page's main text is what its slots hold, of every page, checked by roles: inside the
 article (or main) element if there is one, and without menus, headers, footers, side bars,
 notices, adverts, forms and reader comments. Where a host gives no template (too few pages,
-or no text that varies) roles alone decide. Pages without such an element then use the host's main slot, that
-with most characters. A block is the text between two block-level tag boundaries; inline tags add nothing,
+or no text that varies) roles alone decide. A page that is the only one of its
+host and has no such element gives the place with most characters. A block is the text between two block-level tag boundaries; inline tags add nothing,
 a line break is white space.
 
 Defined results: null html is empty and gives empty text; a null or odd url belongs to the
@@ -221,7 +221,7 @@ def occurrence_classes(pages: DataFrame, url: str = "url", html: str = "html") -
 
 
 def templates(tokens: DataFrame, support: int = SUPPORT, share: float = SHARE) -> DataFrame:
-    """(host, words, slot): text tokens (path and word hash) of the nested template, and the main slot.
+    """(host, words, slot): text tokens (path and word hash) of the nested template, and a lone page's main slot.
 
     Each text token belongs to the class whose vector it shares. words is null where no
     class is valid, or where the template would take all unmarked text of the host.
@@ -234,7 +234,8 @@ def templates(tokens: DataFrame, support: int = SUPPORT, share: float = SHARE) -
         F.bool_or(F.col("own").isNull() & (F.col("chars") > 0)).alias("varies"),
     ).join(valid.select("host").distinct(), "host", "left_semi")
     words = known.filter("varies").select("host", "words")
-    slots = tokens.filter("kind = 2").groupBy("host").agg(F.max(F.struct("chars", "path"))["path"].alias("slot"))
+    alone = size.filter("all_pages = 1").select("host")
+    slots = tokens.filter("kind = 2").join(alone, "host", "left_semi").groupBy("host").agg(F.max(F.struct("chars", "path"))["path"].alias("slot"))
     return size.select("host").join(words, "host", "left").join(slots, "host", "left")
 
 

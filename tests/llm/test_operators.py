@@ -169,6 +169,17 @@ def test_template_text_inside_articles_is_dropped(spark):
     assert (whole["pages"], part["pages"], part["parent"]) == (5, 4, whole["class_id"])
 
 
+def test_every_slot_of_pages_without_article_is_kept(spark):
+    post = "<body><div class=post><h2>T{0}</h2><div class=body><p>b {0} {1}</p></div></div><div class=more><p>m {0}</p></div><p>same</p></body>"
+    other = "<body><section><p>o {0} {1}</p></section></body>"
+    rows = [(i, f"http://h/{i}", (other if i > 3 else post).format(i, "long " * 20)) for i in range(6)]
+    rows += [(10 + i, f"http://two/{i}", post.format(i, "long " * 20)) for i in range(2)]
+    got = {r["page_id"]: r["text"].split("\n") for r in html_template.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    body = lambda x, i: f"{x} {i} " + ("long " * 20).strip()
+    want = {i: [f"T{i}", body("b", i), f"m {i}"] if i < 4 else [body("o", i)] for i in range(6)}
+    assert got == want | {10 + i: [f"T{i}", body("b", i), f"m {i}", "same"] for i in range(2)}
+
+
 def test_count_tree(docs):
     counter = token_counts.counter_of(open(token_counts.VOCABULARY, "rb").read())
     full = lambda t: len(counter.encoding.encode_ordinary(t))
