@@ -1,15 +1,15 @@
 """Language-model scoring with a probabilistic suffix tree over words.
 
 Symbols are the lower-cased (A-Z) words of a text and one end. Contexts are runs of up to
-`depth` words whose empirical probability is at least `least_probability`, so there are at
-most 1 / least_probability of them a level whatever the corpus, and their identifiers may
-be broadcast. A context stays in the tree only if its next-symbol counts diverge from its
+`depth` words seen `least_count` times or more in the training part, so they grow with the
+corpus. A context stays in the tree only if its next-symbol counts diverge from its
 suffix's distribution: the sum of log ratios, each count scored without itself, must reach
 `least_gain`. Distributions are smoothed towards the suffix's (prior mass `prior`), down to
 the add-one root. A text is scored with the longest retained suffix at every position.
 
-Counts of symbols and of (context, symbol) pairs cover the whole training part and stay
-distributed; a piece of documents asks for the counts it needs by key and gets them back.
+Contexts, their totals and the counts of (context, symbol) pairs cover the whole training
+part and stay distributed, by 64-bit identifiers; none reaches the driver or is broadcast.
+A piece of documents asks for the numbers it needs by key and gets them back.
 
 Defined results: null text is empty and consists of its end; null ids hash as the text
 'null'; repeated rows are trained on and scored each; an empty training part gives N = 0
@@ -31,13 +31,13 @@ from nway.llm.arrowtext import LOWER, ODD, as_signed, buffers, mix, pieces, word
 from nway.llm.shared import documents, written
 
 END = np.uint64(0x5EEDED0FD0C5)
-_CHUNK_BYTES = 8 << 20
+_CHUNK_BYTES = 4 << 20
 
 
 @dataclass(frozen=True)
 class TreeParameters:
     depth: int = 2
-    least_probability: float = 1e-4
+    least_count: int = 2
     prior: float = 500.0
     least_gain: float = 3.0
 
@@ -107,159 +107,118 @@ def _symbol_counts(batches):
             yield pa.RecordBatch.from_arrays([pa.array(as_signed(known[some])), pa.array(count[some].astype(np.int64))], ["sym", "c"])
 
 
-def _within(values: np.ndarray, ordered: np.ndarray) -> np.ndarray:
-    """Place of each value in an ordered array, -1 where it is not there."""
-    if not len(ordered):
-        return np.full(len(values), -1)
-    at = np.minimum(np.searchsorted(ordered, values), len(ordered) - 1)
-    return np.where(ordered[at] == values, at, -1)
+def _pairs(known: np.ndarray, number: np.ndarray, place: np.ndarray, depth: int):
+    """By level: identifiers of every position's context and (context, symbol) pair, the suffix's pair, and where they exist."""
+    symbols = known[number]
+    below = symbols
+    for _, identifier, exists in _contexts(symbols, place, depth):
+        key = mix(identifier * ODD + symbols)
+        yield identifier, key, below, exists
+        below = key
 
 
-def _pair_counts(level: int, ordered: np.ndarray, base: int):
-    """(ctx, sym, c) for the training positions whose context of that length is listed; ctx is its number."""
+def _pair_counts(level: int):
+    """(key, ctx, below, c) for the training positions that have a context of that length."""
 
     def run(batches):
         for b in batches:
             for row in b.to_pylist():
                 _, number, known, train, place = _open(row)
-                for _, identifier, exists in _contexts(known[number], place, level):
+                for identifier, key, below, exists in _pairs(known, number, place, level):
                     pass
-                found = _within(identifier, ordered)
-                take = np.flatnonzero((found >= 0) & exists & train)
+                take = np.flatnonzero(exists & train)
                 if len(take):
-                    pair, count = np.unique(found[take].astype(np.int64) * len(known) + number[take], return_counts=True)
+                    keys, first, count = np.unique(key[take], return_index=True, return_counts=True)
+                    at = take[first]
                     yield pa.RecordBatch.from_arrays(
-                        [pa.array((base + pair // len(known)).astype(np.int32)), pa.array(as_signed(known[pair % len(known)])), pa.array(count.astype(np.int64))],
-                        ["ctx", "sym", "c"],
+                        [pa.array(as_signed(keys)), pa.array(as_signed(identifier[at])), pa.array(as_signed(below[at])), pa.array(count.astype(np.int64))],
+                        ["key", "ctx", "below", "c"],
                     )
 
     return run
 
 
-def _longer(level: int, pairs: np.ndarray):
-    """The listed (context, symbol) pairs as contexts one word longer, with their suffixes: each read off a text."""
-
-    def run(batches):
-        for b in batches:
-            for row in b.to_pylist():
-                _, number, known, _, place = _open(row)
-                symbols = known[number]
-                ids = {at: (i, e) for at, i, e in _contexts(symbols, place, level + 1)}
-                # the pair (context of `level` words, symbol) that ended one position earlier
-                key = np.zeros(len(symbols), np.uint64)
-                key[1:] = mix(ids[level][0] * ODD + symbols)[:-1]
-                at = np.flatnonzero((_within(key, pairs) >= 0) & ids[level + 1][1])
-                longer, first = np.unique(ids[level + 1][0][at], return_index=True)
-                yield pa.RecordBatch.from_arrays([pa.array(as_signed(longer)), pa.array(as_signed(ids[level][0][at][first]))], ["longer", "suffix"])
-
-    return run
-
-
 @dataclass
 class SuffixTree:
-    """By level the retained contexts (identifiers, numbers, totals); counts stay in `counts` (ctx, sym, c), the root's under ctx -1."""
+    """counts (key, c): of symbols, of retained contexts' (context, symbol) pairs, and of retained contexts, by identifier."""
 
     parameters: TreeParameters
     tokens: int
     symbols: int
-    contexts: list[tuple[np.ndarray, np.ndarray, np.ndarray]]
     counts: DataFrame
 
 
-def _unsigned(values) -> np.ndarray:
-    return np.array(list(values), np.int64).view(np.uint64)
-
-
 def learn(chunks: DataFrame, parameters: TreeParameters = TreeParameters()) -> SuffixTree:
-    """Counts level by level; what reaches the driver are contexts, at most 1 / least_probability a level."""
-    spark = chunks.sparkSession
+    """Counts level by level; the driver gets two totals only."""
     single = written(chunks.mapInArrow(_symbol_counts, "sym long, c long").groupBy("sym").agg(F.sum("c").alias("c")), "tree-symbols")
     total, kinds = single.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    least = max(2, parameters.least_probability * total)
     m, c, p = parameters.prior, F.col("c"), F.col("p")
-    often = (c >= least) & (F.col("sym") != int(END))
-    counts, kept, base = [single.select(F.lit(-1).alias("ctx"), "sym", "c")], [], 0
-    # context identifiers of one word, by hashing the frequent symbols as _contexts does
-    listed = np.sort(mix(_unsigned(r[0] for r in single.filter(often).select("sym").collect()) + np.uint64(1)))
-    below, on, parents = single.select("sym", ((c + 1) / F.lit(float(total + kinds + 1))).alias("p")), ["sym"], None
+    counts = [single.select(F.col("sym").alias("key"), "c")]
+    suffixes = single.select(F.col("sym").alias("below"), ((c + 1) / F.lit(float(total + kinds + 1))).alias("p"))
     for level in range(1, parameters.depth + 1):
-        rows = chunks.mapInArrow(_pair_counts(level, listed, base), "ctx int, sym long, c long").groupBy("ctx", "sym").agg(F.sum("c").alias("c"))
-        if parents is not None:
-            rows = rows.join(F.broadcast(parents), "ctx")
+        rows = chunks.mapInArrow(_pair_counts(level), "key long, ctx long, below long, c long").groupBy("key", "ctx", "below").agg(F.sum("c").alias("c"))
         # p: the symbol's probability after the context's suffix
-        pairs = written(rows.join(below, on).select("ctx", "sym", "c", "p"), f"tree-pairs-{level}")
+        pairs = written(rows.join(suffixes, "below").select("key", "ctx", "c", "p"), f"tree-pairs-{level}")
         # sum of c * log((c - 1 + m p) / (all - 1 + m) / p), its middle term taken out of the sum
         sums = pairs.groupBy("ctx").agg(F.sum("c").alias("all"), F.sum(c * F.log((c - 1 + m * p) / p)).alias("s"))
         gain = F.col("s") - F.col("all") * F.log(F.col("all") - 1 + m)
-        passed = sorted((r[0], r[1]) for r in sums.filter(gain >= parameters.least_gain).select("ctx", "all").collect())
-        numbers = np.array([r[0] for r in passed], np.int64)
-        kept.append((listed[numbers - base], numbers, np.array([r[1] for r in passed], np.int64)))
-        flags = F.broadcast(spark.createDataFrame(passed, "ctx int, all long"))
-        counts.append(pairs.join(flags, "ctx").select("ctx", "sym", "c"))
-        if level < parameters.depth:
-            wide = pairs.filter(often).select("ctx", "sym").collect()
-            pair = np.sort(mix(listed[np.array([r[0] for r in wide], np.int64) - base] * ODD + _unsigned(r[1] for r in wide)))
-            rows = chunks.mapInArrow(_longer(level, pair), "longer long, suffix long").distinct().collect() if wide else []
-            longer, suffix = _unsigned(r[0] for r in rows), _unsigned(r[1] for r in rows)
-            order = np.argsort(longer)
-            parent = np.searchsorted(listed, suffix[order]) + base
-            base += len(listed)
-            listed = longer[order]
-            parents = spark.createDataFrame([(base + i, int(v)) for i, v in enumerate(parent)], "ctx int, parent int")
-            # a suffix that was not retained passes its own suffix's distribution through unchanged
-            own = F.when(F.col("all").isNotNull(), (c + m * p) / (F.col("all") + m)).otherwise(p)
-            below, on = pairs.join(flags, "ctx", "left").select(F.col("ctx").alias("parent"), "sym", own.alias("p")), ["parent", "sym"]
-    return SuffixTree(parameters, int(total), int(kinds), kept, reduce(DataFrame.unionByName, counts))
-
-
-def _asked(number: np.ndarray, known: np.ndarray, place: np.ndarray, contexts):
-    """The counts a piece needs, as (context number + 1) * len(known) + symbol number, the symbols' own first;
-    by level the positions with a retained context, its place in the level, and the count each of them needs."""
-    pairs, levels, n = [np.arange(len(known))], [], len(known)
-    for level, identifier, exists in _contexts(known[number], place, len(contexts)):
-        ids, numbers, _ = contexts[level - 1]
-        found = np.where(exists, _within(identifier, ids), -1)
-        at = np.flatnonzero(found >= 0)
-        pair, slot = np.unique((numbers[found[at]] + 1) * len(known) + number[at], return_inverse=True)
-        pairs.append(pair)
-        levels.append((at, found[at], n + slot))
-        n += len(pair)
-    return np.concatenate(pairs), levels
-
-
-def _requests(contexts):
-    """(ctx, sym) of the counts a piece needs, with the place of each among them."""
+        kept = written(sums.filter((F.col("all") >= parameters.least_count) & (gain >= parameters.least_gain)).select("ctx", "all"), f"tree-contexts-{level}")
+        counts += [pairs.join(kept, "ctx", "left_semi").select("key", "c"), kept.select(F.col("ctx").alias("key"), F.col("all").alias("c"))]
+        # a suffix that was not retained passes its own suffix's distribution through unchanged
+        own = F.when(F.col("all").isNotNull(), (c + m * p) / (F.col("all") + m)).otherwise(p)
+        suffixes = pairs.join(kept, "ctx", "left").select(F.col("key").alias("below"), own.alias("p"))
+    return SuffixTree(parameters, int(total), int(kinds), reduce(DataFrame.unionByName, counts))
+
+
+def _asked(number: np.ndarray, known: np.ndarray, place: np.ndarray, depth: int):
+    """The identifiers a piece needs, the symbols' own first; by level the positions with a context,
+    and the places of their pairs and contexts among the identifiers."""
+    keys, levels, n = [known], [], len(known)
+    for identifier, key, _, exists in _pairs(known, number, place, depth):
+        at, slots = np.flatnonzero(exists), []
+        for values in (key, identifier):
+            distinct, slot = np.unique(values[at], return_inverse=True)
+            keys.append(distinct)
+            slots.append(n + slot)
+            n += len(distinct)
+        levels.append((at, *slots))
+    return np.concatenate(keys), levels
+
+
+def _requests(depth: int):
+    """The identifiers a piece needs, with the place of each among them."""
 
     def run(batches):
         for b in batches:
             for row in b.to_pylist():
                 _, number, known, _, place = _open(row)
-                pair, _ = _asked(number, known, place, contexts)
+                keys, _ = _asked(number, known, place, depth)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array((pair // len(known) - 1).astype(np.int32)), pa.array(as_signed(known[pair % len(known)])),
-                     pa.array(np.full(len(pair), row["chunk"], np.int64)), pa.array(np.arange(len(pair), dtype=np.int32))],
-                    ["ctx", "sym", "chunk", "at"],
+                    [pa.array(as_signed(keys)), pa.array(np.full(len(keys), row["chunk"], np.int64)), pa.array(np.arange(len(keys), dtype=np.int32))],
+                    ["key", "chunk", "at"],
                 )
 
     return run
 
 
-def _scores(contexts, total: int, kinds: int, prior: float):
+def _scores(depth: int, total: int, kinds: int, prior: float):
     def run(batches):
         for b in batches:
             lists = b.column("got")
             for i, row in enumerate(b.drop_columns(["got"]).to_pylist()):
                 length, number, known, _, place = _open(row)
                 got = lists[i].values
-                pair, levels = _asked(number, known, place, contexts)
-                count = np.zeros(len(pair), np.int64)
+                keys, levels = _asked(number, known, place, depth)
+                count = np.zeros(len(keys), np.int64)
                 if got is not None and len(got):
                     count[got.field("at").to_numpy()] = got.field("c").to_numpy()
                 single = count[number]
                 p = (single + 1) / (total + kinds + 1)
                 base = np.log10(p)
-                for (at, context, slot), (_, _, sums) in zip(levels, contexts, strict=True):
-                    p[at] = (count[slot] + prior * p[at]) / (sums[context] + prior)
+                for at, pair, context in levels:
+                    held = np.flatnonzero(count[context])
+                    here = at[held]
+                    p[here] = (count[pair[held]] + prior * p[here]) / (count[context[held]] + prior)
                 first = np.cumsum(length) - length
                 yield pa.RecordBatch.from_arrays(
                     [
@@ -278,10 +237,10 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
     slim = docs.select(F.col(key).cast("long").alias("key"), held_out(key).alias("held"), F.col(text).alias("text"))
     chunks = written(slim.mapInArrow(_chunks, _CHUNK_SCHEMA), "tree-chunks")
     tree = learn(chunks, parameters)
-    asked = chunks.mapInArrow(_requests(tree.contexts), "ctx int, sym long, chunk long, at int")
-    got = asked.join(tree.counts, ["ctx", "sym"]).groupBy("chunk").agg(F.collect_list(F.struct("at", "c")).alias("got"))
+    asked = chunks.mapInArrow(_requests(parameters.depth), "key long, chunk long, at int")
+    got = asked.join(tree.counts, "key").groupBy("chunk").agg(F.collect_list(F.struct("at", "c")).alias("got"))
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return chunks.join(got, "chunk", "left").mapInArrow(_scores(tree.contexts, tree.tokens, tree.symbols, parameters.prior), schema)
+    return chunks.join(got, "chunk", "left").mapInArrow(_scores(parameters.depth, tree.tokens, tree.symbols, parameters.prior), schema)
 
 
 def op10_suffix_tree_scores(spark, sf_dir: str) -> DataFrame:

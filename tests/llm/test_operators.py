@@ -1,5 +1,6 @@
 """The training-data operators against brute force, on rows with nulls, ties, repeats and long texts."""
 
+import math
 import random
 import re
 from collections import Counter
@@ -203,3 +204,36 @@ def test_suffix_tree(docs, empty):
     # contexts of a repeated passage make it likelier than single words do
     assert rows[6]["score"] >= rows[6]["base_score"] or rows[6]["held_out"]
     assert suffix_tree_lm.score(empty).count() == 0
+
+
+def test_suffix_tree_keeps_rare_contexts_of_large_corpora(spark):
+    """Against a plain tree, on 100,000 tokens: a word seen a few times is a context whatever the corpus."""
+    r = random.Random(8)
+    texts = [" ".join(r.choice("abcdefghijklmnopqrst") for _ in range(2500)) for _ in range(40)]
+    texts += [f"rare pair follows {r.choice('abc')}" for _ in range(6)] + ["", "rare pair follows"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {x["doc_id"]: x for x in suffix_tree_lm.score(docs).collect()}
+    said = {i: [*t.split(), None] for i, t in enumerate(texts)}
+    train = [w for i, w in said.items() if not got[i]["held_out"]]
+    single, prior = Counter(x for w in train for x in w), 500.0
+    after = [Counter((tuple(w[j - n : j]), w[j]) for w in train for j in range(n, len(w))) for n in (1, 2)]
+    totals, kept = Counter(), {}
+    for (ctx, _), c in [x for level in after for x in level.items()]:
+        totals[ctx] += c
+
+    def chance(ctx, sym):
+        if not ctx:
+            return (single[sym] + 1) / (sum(single.values()) + len(single) + 1)
+        p = chance(ctx[1:], sym)
+        return (after[len(ctx) - 1][ctx, sym] + prior * p) / (totals[ctx] + prior) if ctx in kept else p
+
+    for level in after:
+        gains = Counter()
+        for (ctx, sym), c in level.items():
+            p = chance(ctx[1:], sym)
+            gains[ctx] += c * math.log((c - 1 + prior * p) / (totals[ctx] - 1 + prior) / p)
+        kept |= {ctx: True for ctx, g in gains.items() if totals[ctx] >= 2 and g >= 3.0}
+    assert ("rare",) in kept and totals["rare",] < 1e-4 * sum(single.values())
+    for i, w in said.items():
+        want = sum(math.log10(chance(tuple(w[max(0, j - 2) : j]), w[j])) for j in range(len(w)))
+        assert got[i]["score"] == pytest.approx(want, rel=1e-9)
