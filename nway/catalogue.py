@@ -123,6 +123,19 @@ def _(spark, d):
     return _seqs(exact.joined(JoinSpec({"x": part(0), "y": part(1)}, (("x.k", "y.k"),))), "xy")
 
 
+@query("m01_null_key_counts", "SELECT k, count(*) * count(*) AS n FROM (SELECT CASE WHEN event_id % 3 > 0 THEN event_id % 50 END AS k FROM events) WHERE k IS NOT NULL GROUP BY k")
+def _(spark, d):
+    e = load(spark, d, "events").select(F.col("event_id").alias("seq"), F.col("event_id").alias("arr_us"), F.when(F.col("event_id") % 3 > 0, F.col("event_id") % 50).alias("k"))
+    return probing.arrival_effects(JoinSpec({"x": e, "y": e}, (("x.k", "y.k"),))).filter("key is not null").groupBy(F.col("key").alias("k")).agg(F.sum("outputs").cast("long").alias("n"))
+
+
+@query("m01_composite_key_counts", "SELECT user_id, event_type, count(*) * count(*) AS n FROM events GROUP BY user_id, event_type")
+def _(spark, d):
+    e = load(spark, d, "events").select(F.col("event_id").alias("seq"), F.col("event_id").alias("arr_us"), F.struct("user_id", "event_type").alias("k"))
+    made = probing.arrival_effects(JoinSpec({"x": e, "y": e}, (("x.k", "y.k"),)))
+    return made.groupBy("key").agg(F.sum("outputs").cast("long").alias("n")).select("key.user_id", "key.event_type", "n")
+
+
 @query("m01_salted_star", f"WITH {FLUX}, {_STAR} SELECT a_seq, b_seq, c_seq, emit_us FROM j")
 def _(spark, d):
     return _seqs(exact.salted_star(w.fluctuating(spark, d), "c", 4), "abc", "emit_us")
@@ -676,6 +689,12 @@ def _(spark, d):
     return o.intersect(c).subtract(p)
 
 
+@query("o_setops_whole", "(SELECT o_custkey AS k FROM orders INTERSECT SELECT c_custkey FROM customer) EXCEPT SELECT s_suppkey FROM supplier")
+def _(spark, d):
+    keys = lambda t, c: load(spark, d, t).select(F.col(c).alias("k"))
+    return keys("orders", "o_custkey").intersect(keys("customer", "c_custkey")).subtract(keys("supplier", "s_suppkey"))
+
+
 @query("o_strings", "SELECT p_partkey, upper(p_name) AS u, length(p_type) AS n, regexp_extract(p_brand, '[0-9]+') AS digits, replace(p_type, ' ', '_') AS t FROM part")
 def _(spark, d):
     return load(spark, d, "part").select("p_partkey", F.upper("p_name").alias("u"), F.length("p_type").cast("long").alias("n"), F.regexp_extract("p_brand", "[0-9]+", 0).alias("digits"), F.replace("p_type", F.lit(" "), F.lit("_")).alias("t"))
@@ -708,6 +727,13 @@ def _(spark, d):
     return exact.joined(JoinSpec({"x": e, "y": e}, (("x.k", "y.k"),), null_safe=True)).agg(F.count("*").alias("n"))
 
 
+@query("o_null_safe_counts", "WITH x AS (SELECT event_id, CASE WHEN event_id % 4 > 0 THEN event_id % 40 END AS k FROM events), n AS (SELECT k, count(*) AS c FROM x GROUP BY k) SELECT sum(n.c * m.c)::BIGINT AS n FROM n JOIN n m ON n.k IS NOT DISTINCT FROM m.k")
+def _(spark, d):
+    e = load(spark, d, "events").groupBy(F.when(F.col("event_id") % 4 > 0, F.col("event_id") % 40).alias("k")).agg(F.count("*").alias("c"))
+    e = e.select(F.lit(0).cast("long").alias("seq"), F.lit(0).cast("long").alias("arr_us"), "k", "c")
+    return exact.joined(JoinSpec({"x": e, "y": e}, (("x.k", "y.k"),), null_safe=True)).agg(F.sum(F.col("x_c") * F.col("y_c")).cast("long").alias("n"))
+
+
 @query("o_cte", "WITH big AS (SELECT o_custkey, sum(o_totalprice) AS t FROM orders GROUP BY 1) SELECT c_mktsegment, count(*) AS n FROM customer JOIN big ON c_custkey = o_custkey WHERE t > (SELECT avg(t) FROM big) GROUP BY 1")
 def _(spark, d):
     load(spark, d, "orders").createOrReplaceTempView("v_orders")

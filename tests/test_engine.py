@@ -179,3 +179,13 @@ def test_late_rows_are_dropped_and_sessions_close(spark):
     late = {r.start: r.n for r in live_catalogue.QUERIES["s_late"](spark, "/root/testdata/sf0.001").collect()}
     events = spark.read.parquet("/root/testdata/sf0.001/events.parquet")
     assert sum(late.values()) == events.filter("event_id >= 500").count()
+
+
+@pytest.mark.parametrize("name", ["m01_null_key_counts", "m01_composite_key_counts", "o_null_safe_counts", "o_setops_whole"])
+def test_whole_tables_against_oracle(spark, name):
+    duckdb = pytest.importorskip("duckdb")
+    con, d = duckdb.connect(), "/root/testdata/sf0.01"
+    for table in ("events", "orders", "customer", "supplier"):
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{d}/{table}.parquet'")
+    got = [tuple(r) for r in live_catalogue.QUERIES[name](spark, d).collect()]
+    assert got and sorted(got) == sorted(con.execute(live_catalogue.ORACLES[name]).fetchall())
