@@ -1,15 +1,18 @@
-"""Session helpers of the training-data operators: recovery points and size-checked joins."""
+"""Session helpers of the training-data operators: recovery tables, row numbers and size-checked joins."""
 
 from __future__ import annotations
 
-import gc
+import hashlib
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: A side is broadcast only if it was written out and measured below this many bytes.
 BROADCAST_BYTES = 24 << 20
+_FREE_SHUFFLES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -20,32 +23,99 @@ def shared_folder(spark: SparkSession) -> str:
     return at.rstrip("/")
 
 
-def written(df: DataFrame, name: str, partition_by: tuple[str, ...] = ()) -> DataFrame:
-    """Writes df to the shared folder and reads it again: a recovery point that cuts lineage.
+@contextmanager
+def shuffles_freed(spark: SparkSession) -> Iterator[None]:
+    """Within it, a query's shuffle files go when the query ends, not when the driver collects garbage."""
+    before = spark.conf.get(_FREE_SHUFFLES, None)
+    spark.conf.set(_FREE_SHUFFLES, "true")
+    try:
+        yield
+    finally:
+        if before is None:
+            spark.conf.unset(_FREE_SHUFFLES)
+        else:
+            spark.conf.set(_FREE_SHUFFLES, before)
 
-    Shuffle files of the finished job are released at once, as large jobs would
-    otherwise hold them until the driver's next collection.
+
+class Workspace:
+    """Recovery tables of one operator call: each cuts lineage and is dropped after its last reader.
+
+    They are managed tables of a database in the shared folder, so that DROP TABLE removes
+    their files. Tables that a returned, not yet executed frame reads stay.
     """
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
-    schema = df.schema
-    df.write.option("compression", "zstd").partitionBy(*partition_by).parquet(path)
-    del df
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
-    return spark.read.schema(schema).parquet(path)
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self._tables = spark, {}
+        folder = f"{shared_folder(spark)}/recovery"
+        self.database = "recovery_" + hashlib.md5(folder.encode()).hexdigest()[:8]
+        spark.sql(f"CREATE DATABASE IF NOT EXISTS {self.database} LOCATION '{folder}'")
+
+    def write(self, name: str, df: DataFrame, bucket_by: str | None = None, buckets: int = 0) -> DataFrame:
+        """df, written and read again; tables bucketed alike are joined on that column without an exchange."""
+        table = f"{self.database}.{name}_{uuid.uuid4().hex}"
+        writer = (df.repartition(buckets, bucket_by) if bucket_by else df).write.format("parquet").option("compression", "zstd")
+        with shuffles_freed(self.spark):
+            (writer.bucketBy(buckets, bucket_by) if bucket_by else writer).saveAsTable(table)
+        self._tables.setdefault(name, []).append(table)
+        return self.spark.table(table)
+
+    def drop(self, *names: str) -> None:
+        for name in names:
+            for table in self._tables.pop(name, []):
+                self.spark.sql(f"DROP TABLE IF EXISTS {table} PURGE")
+
+    def close(self) -> None:
+        self.drop(*list(self._tables))
+
+    def first(self, df: DataFrame):
+        """The first row of a small result."""
+        with shuffles_freed(self.spark):
+            return df.first()
+
+    def rows(self, df: DataFrame) -> list:
+        """All rows of a result of bounded size."""
+        with shuffles_freed(self.spark):
+            return df.collect()
+
+
+def written(df: DataFrame, name: str) -> DataFrame:
+    """df as a recovery table that stays until the session's database is dropped."""
+    return Workspace(df.sparkSession).write(name.replace("-", "_"), df)
 
 
 def join_measured(large: DataFrame, small: DataFrame, key: str | list[str], how: str = "inner", row_bytes: int = 32) -> DataFrame:
-    """Joins with a written side: broadcast if its measured size is below the bound, else by shuffle."""
+    """Joins with a written side: broadcast if its measured size is below the bound, else by shuffle.
+
+    `row_bytes` must bound a row of the side (rows of fixed width).
+    """
     if small.count() * row_bytes <= BROADCAST_BYTES:
         return large.join(F.broadcast(small), key, how)
     return large.join(small, key, how)
 
 
-def input_bytes(df: DataFrame) -> int:
-    """The optimiser's size estimate of a table."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().longValue())
+def fresh(docs: DataFrame, name: str) -> str:
+    """A column name that docs has not, whatever the case."""
+    taken = {c.lower() for c in docs.columns}
+    while name in taken:
+        name += "_"
+    return name
+
+
+def identified(space: Workspace, docs: DataFrame, key: str) -> tuple[DataFrame, str]:
+    """docs with a column that tells rows apart and orders them as their ids do, and its name.
+
+    Unique ids without nulls serve themselves. Otherwise rows are sorted by id (null
+    first), then by their content, and written with the numbers of that order; the sort
+    splits a hot id by the content's hash.
+    """
+    name, known = fresh(docs, "row_number"), F.col(key).cast("long")
+    same = docs.select(known.alias("k")).groupBy("k").agg(F.count("*").alias("n")).filter("n > 1 or k is null")
+    if not space.rows(same.limit(1)):
+        return docs.withColumn(name, known), name
+    plain = [c for c in docs.columns if not docs.schema[c].dataType.typeName().startswith(("map", "variant"))]
+    width = max(docs.sparkSession.sparkContext.defaultParallelism, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    ranged = docs.withColumn(name, F.xxhash64(*plain)).repartitionByRange(width, known.asc_nulls_first(), name).sortWithinPartitions(known.asc_nulls_first(), name)
+    return space.write("rows", ranged.withColumn(name, F.monotonically_increasing_id())), name
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:

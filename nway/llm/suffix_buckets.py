@@ -15,8 +15,9 @@ task. A byte is removed if a window over it also starts earlier (smaller id, or
 earlier start), judged on the input.
 
 Defined results: null text is empty; a null id ranks as the smallest; rows with equal ids
-are never earlier than each other at the same start; extra columns pass through, and the
-columns added replace columns of those names; an empty table gives no rows.
+are separate documents, ranked by a hash of their content (equal rows in either order);
+extra columns pass through, and the columns added replace columns of those names; an empty
+table gives no rows.
 """
 
 from __future__ import annotations
@@ -30,14 +31,13 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from nway.llm.arrowtext import BYTE_CODE, BYTE_CODE_2, ODD_2, as_signed, buffers, mix, pieces, rolling, sliding_argmin
-from nway.llm.fingerprint_log import row_key
-from nway.llm.shared import documents, written
+from nway.llm.shared import Workspace, documents, fresh, identified
 
 WIDTH, GRAM = 100, 32
 #: Segments of one anchor that a task takes before the anchor is dealt over several.
 GROUP = 1000
 #: Bytes of segments that are sorted together.
-SORT_BYTES = 6 << 20
+SORT_BYTES = 1 << 20
 _PIECE = 1 << 20
 
 
@@ -121,17 +121,22 @@ def _segments(width: int):
 
     def run(batches):
         for b in batches:
-            keys = b.column("key").to_pylist()
+            keys = b.column("key").to_numpy(zero_copy_only=False)
             data, offsets = buffers(b.column("text"))
-            raw = data.tobytes()
-            out: list[list] = [[], [], [], [], []]
-            for i, blocks in enumerate(b.column("blocks").to_pylist()):
-                for x in blocks:
-                    at = int(offsets[i]) + x["start"]
-                    for held, v in zip(out, (x["fp"], x["deal"], keys[i], x["start"], raw[at : min(int(offsets[i + 1]), at + x["windows"] + width - 1)]), strict=True):
-                        held.append(v)
-            kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
-            yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(out, kinds, strict=True)], ["fp", "deal", "key", "start", "segment"])
+            bounds, blocks = b.column("blocks").offsets.to_numpy(), b.column("blocks").values
+            row = np.repeat(np.arange(b.num_rows), np.diff(bounds))
+            fp, deal, start, windows = (blocks.field(c).to_numpy(zero_copy_only=False)[bounds[0] : bounds[-1]] for c in ("fp", "deal", "start", "windows"))
+            begin = offsets[row] + start
+            stop = np.minimum(offsets[row + 1], begin + windows + width - 1)
+            # a batch out for every few megabytes of segments
+            part = np.cumsum(stop - begin) // _PIECE
+            edge = np.flatnonzero(np.append(True, part[1:] != part[:-1])) if len(part) else np.zeros(0, np.int64)
+            for a, z in zip(edge, np.append(edge[1:], len(part)), strict=True):
+                raw = [data[x:y].tobytes() for x, y in zip(begin[a:z], stop[a:z], strict=True)]
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(fp[a:z], pa.int64()), pa.array(deal[a:z], pa.int32()), pa.array(keys[row[a:z]], pa.int64()), pa.array(start[a:z], pa.int64()), pa.array(raw, pa.binary())],
+                    ["fp", "deal", "key", "start", "segment"],
+                )
 
     return run
 
@@ -248,36 +253,34 @@ def _settle(width: int):
     return run
 
 
-def _cut(text_name: str):
+def _cut(text_name: str, runs_name: str):
     def run(batches):
         for b in batches:
-            spans = b.column("__runs")
+            lists = b.column(runs_name)
+            bounds, runs = lists.offsets.to_numpy(), lists.values
+            starts, stops = (runs.field(c).to_numpy(zero_copy_only=False) for c in ("start", "stop"))
+            empty = lists.is_null().to_numpy(zero_copy_only=False)
             data, offsets = buffers(b.column(text_name))
-            raw = data.tobytes()
-            n_bytes, n_removed, n_spans, kept = [], [], [], []
-            for i, runs in enumerate(spans.to_pylist()):
-                whole = raw[offsets[i] : offsets[i + 1]]
-                at, gone, parts, pieces_ = 0, 0, 0, []
-                end = -1
-                for r in sorted((x["start"], x["stop"]) for x in runs or ()):
-                    if r[1] > len(whole):
-                        continue
-                    if r[0] > end:
-                        parts += 1
-                        pieces_.append(whole[at : r[0]])
-                        gone += r[1] - r[0]
-                        at = end = r[1]
-                    elif r[1] > end:
-                        gone += r[1] - end
-                        at = end = r[1]
-                pieces_.append(whole[at:])
-                n_bytes.append(len(whole))
-                n_removed.append(gone)
-                n_spans.append(parts)
-                kept.append(b"".join(pieces_))
-            names = [c for c in b.schema.names if c not in ("__runs", "__key")]
+            n_removed, n_spans, kept = [], [], []
+            for i in range(b.num_rows):
+                whole = data[offsets[i] : offsets[i + 1]]
+                if empty[i] or bounds[i] == bounds[i + 1]:
+                    n_removed.append(0)
+                    n_spans.append(0)
+                    kept.append(whole.tobytes())
+                    continue
+                start, stop = starts[bounds[i] : bounds[i + 1]], stops[bounds[i] : bounds[i + 1]]
+                order = np.argsort(start, kind="stable")
+                start, reach = start[order], np.maximum.accumulate(stop[order])
+                lead = np.flatnonzero(np.append(True, start[1:] > reach[:-1]))
+                a, z = start[lead], reach[np.append(lead[1:] - 1, len(start) - 1)]
+                n_removed.append(int((z - a).sum()))
+                n_spans.append(len(a))
+                kept.append(b"".join(whole[x:y].tobytes() for x, y in zip(np.append(0, z), np.append(a, len(whole)), strict=True)))
+            names = [c for c in b.schema.names if c != runs_name]
+            counts = (np.diff(offsets), n_removed, n_spans)
             yield pa.RecordBatch.from_arrays(
-                [*(b.column(c) for c in names), *(pa.array(x, pa.int64()) for x in (n_bytes, n_removed, n_spans)), pa.array(kept, pa.binary())],
+                [*(b.column(c) for c in names), *(pa.array(x, pa.int64()) for x in counts), pa.array(kept, pa.binary())],
                 [*names, "n_bytes", "n_removed", "n_spans", "kept_bytes"],
             )
 
@@ -286,37 +289,47 @@ def _cut(text_name: str):
 
 def deduplicate(docs: DataFrame, key: str = "doc_id", text: str = "text", width: int = WIDTH, gram: int = GRAM, group: int = GROUP) -> DataFrame:
     """docs with n_bytes, n_removed, n_spans and kept_bytes (binary: a cut may split a character)."""
-    slim = docs.select(row_key(key).alias("key"), F.col(text).alias("text"))
-    found = written(slim.mapInArrow(_anchors(width, gram), "fp long, key long"), "suffix-anchors")
+    added = ("n_bytes", "n_removed", "n_spans", "kept_bytes")
+    space = Workspace(docs.sparkSession)
+    docs, row = identified(space, docs.drop(*added), key)
+    slim = docs.select(F.col(row).alias("key"), F.col(text).alias("text"))
+    found = space.write("anchors", slim.mapInArrow(_anchors(width, gram), "fp long, key long"))
     # written on its own, so that the join below can split a hot anchor's partition
-    again = written(found.groupBy("fp").agg(F.count("*").alias("n")).filter("n > 1").select("fp"), "suffix-again")
-    flagged = written(found.join(again, "fp").groupBy("key").agg(F.collect_set("fp").alias("fps")), "suffix-flagged")
-    blocks = written(slim.join(flagged, "key").mapInArrow(_flagged_blocks(width, gram), "fp long, b1 long, b2 int, key long, start long, windows long"), "suffix-blocks")
+    again = space.write("again", found.groupBy("fp").agg(F.count("*").alias("n")).filter("n > 1").select("fp"))
+    flagged = space.write("flagged", found.join(again, "fp").groupBy("key").agg(F.collect_set("fp").alias("fps")))
+    space.drop("anchors", "again")
+    blocks = space.write("blocks", slim.join(flagged, "key").mapInArrow(_flagged_blocks(width, gram), "fp long, b1 long, b2 int, key long, start long, windows long"))
+    space.drop("flagged")
     same = ["fp", "b1", "b2"]
-    kinds = written(blocks.groupBy(*same).agg(F.count("*").alias("n"), F.min(F.struct("key", "start", "windows")).alias("first")), "suffix-kinds")
+    kinds = space.write("kinds", blocks.groupBy(*same).agg(F.count("*").alias("n"), F.min(F.struct("key", "start", "windows")).alias("first")))
     # every occurrence but the first of its kind is covered as a whole
     copies = blocks.join(kinds.filter("n > 1"), same).filter((F.col("key") != F.col("first.key")) | (F.col("start") != F.col("first.start")))
-    whole = copies.select("key", "start", (F.col("start") + F.col("windows") + width - 1).alias("stop"))
+    whole = space.write("whole", copies.select("key", "start", (F.col("start") + F.col("windows") + width - 1).alias("stop")))
+    space.drop("blocks")
     shared = kinds.groupBy("fp").agg(F.count("*").alias("kinds")).filter("kinds > 1")
     deals = F.ceil(F.col("kinds") / group).cast("int")
     deal = F.when(deals > 1, F.pmod(F.xxhash64("first.key", "first.start"), deals).cast("int")).otherwise(-1)
     wanted = kinds.join(shared, "fp").select(F.col("first.key").alias("key"), F.struct("fp", deal.alias("deal"), F.col("first.start").alias("start"), F.col("first.windows").alias("windows")).alias("block"))
-    lists = written(wanted.groupBy("key").agg(F.collect_set("block").alias("blocks")), "suffix-lists")
+    lists = space.write("lists", wanted.groupBy("key").agg(F.collect_set("block").alias("blocks")))
+    space.drop("kinds")
     segments = slim.join(lists, "key").mapInArrow(_segments(width), "fp long, deal int, key long, start long, segment binary")
     parts = max(docs.sparkSession.sparkContext.defaultParallelism, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     sorted_ = segments.repartition(parts, "fp", "deal").sortWithinPartitions("fp", "deal")
-    settled = written(sorted_.mapInArrow(_settle(width), "key long, start long, stop long, w1 long, w2 long"), "suffix-settled")
+    settled = space.write("settled", sorted_.mapInArrow(_settle(width), "key long, start long, stop long, w1 long, w2 long"))
+    space.drop("lists")
     open_ = settled.filter("w1 is not null")
     first = open_.groupBy("w1", "w2").agg(F.count("*").alias("n"), F.min(F.struct("key", "start")).alias("first")).filter("n > 1")
     more = open_.join(first, ["w1", "w2"]).filter((F.col("key") != F.col("first.key")) | (F.col("start") != F.col("first.start"))).select("key", "start", "stop")
     runs = whole.unionByName(settled.filter("w1 is null").select("key", "start", "stop")).unionByName(more)
-    lists_of = written(runs.groupBy("key").agg(F.collect_set(F.struct("start", "stop")).alias("__runs")), "suffix-runs")
-    added = ("n_bytes", "n_removed", "n_spans", "kept_bytes")
-    plain = docs.drop(*added, "__key", "__runs").withColumn("__key", row_key(key))
-    schema = T.StructType([f for f in plain.schema.fields if f.name != "__key"])
+    at = fresh(docs, "runs")
+    lists_of = space.write("runs", runs.groupBy("key").agg(F.collect_set(F.struct("start", "stop")).alias(at)))
+    space.drop("whole", "settled")
+    own = [f for f in docs.schema.fields if f.name != row]
+    schema = T.StructType(list(own))
     for name in added[:3]:
         schema = schema.add(name, "long")
-    return plain.join(lists_of.withColumnRenamed("key", "__key"), "__key", "left").mapInArrow(_cut(text), schema.add("kept_bytes", "binary"))
+    plain = docs.join(lists_of.withColumnRenamed("key", row), row, "left").select(*(f"`{f.name}`" for f in own), at)
+    return plain.mapInArrow(_cut(text, at), schema.add("kept_bytes", "binary"))
 
 
 def op5_suffix_dedup(spark, sf_dir: str) -> DataFrame:

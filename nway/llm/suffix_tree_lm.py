@@ -1,15 +1,20 @@
 """Language-model scoring with a probabilistic suffix tree over words.
 
-Symbols are the lower-cased (A-Z) words of a text and one end. Contexts are runs of up to
-`depth` words seen `least_count` times or more in the training part, so they grow with the
-corpus. A context stays in the tree only if its next-symbol counts diverge from its
-suffix's distribution: the sum of log ratios, each count scored without itself, must reach
-`least_gain`. Distributions are smoothed towards the suffix's (prior mass `prior`), down to
-the add-one root. A text is scored with the longest retained suffix at every position.
-
-Contexts, their totals and the counts of (context, symbol) pairs cover the whole training
-part and stay distributed, by 64-bit identifiers; none reaches the driver or is broadcast.
-A piece of documents asks for the numbers it needs by key and gets them back.
+Symbols are the lower-cased (A-Z) words of a text and one end. The tree grows level by
+level: a run of words is looked at as a context if the run without its first word (its
+suffix) was retained; it is retained if it was seen `least_count` times or more in the
+training part and its next-symbol counts diverge from its suffix's distribution: the sum of
+log ratios, each count scored without itself, must reach `least_gain`. Levels end when
+nothing more is retained (or at `depth`, if one is set). Distributions are smoothed towards
+the suffix's (prior mass `prior`), down to the add-one root, and kept in single precision.
+A text is scored with the longest retained suffix at every position.
+
+Documents are cut into chunks that keep their symbols. At every level a chunk sends each
+distinct (context, symbol) of its live positions once, with its count and its suffix's
+probability, to the bucket of the context's hash; buckets add up, test divergence and send
+totals back. So a hot word or passage costs one entry a chunk, contexts stay distributed,
+and a bucket holds about `bucket_tokens` positions' entries at most. Symbols and contexts go
+by 64-bit hashes. Chunk tables are bucketed by chunk, so they are joined where they lie.
 
 Defined results: null text is empty and consists of its end; null ids hash as the text
 'null'; repeated rows are trained on and scored each; an empty training part gives N = 0
@@ -19,7 +24,6 @@ and the uniform root; extra columns are not returned; an empty table gives no ro
 from __future__ import annotations
 
 from dataclasses import dataclass
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -28,203 +32,264 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from nway.llm.arrowtext import LOWER, ODD, as_signed, buffers, mix, pieces, word_hashes, words
-from nway.llm.shared import documents, written
+from nway.llm.shared import Workspace, documents
 
 END = np.uint64(0x5EEDED0FD0C5)
-_CHUNK_BYTES = 4 << 20
 
 
 @dataclass(frozen=True)
 class TreeParameters:
-    depth: int = 2
+    depth: int | None = None
     least_count: int = 2
     prior: float = 500.0
     least_gain: float = 3.0
+    chunk_bytes: int = 12 << 20
+    bucket_tokens: int = 1 << 19
 
 
 def held_out(key: str) -> Column:
     return F.pmod(F.crc32(F.coalesce(F.col(key).cast("string"), F.lit("null")).cast("binary")), F.lit(7)) == 2
 
 
-def _chunks(batches):
-    """One row a piece of documents: keys, parts, lengths, symbol numbers and the piece's symbols."""
-    task, made = TaskContext.get().partitionId(), 0
-    for b in batches:
-        keys, held = b.column("key"), b.column("held")
-        data, offsets = buffers(b.column("text"))
-        for row, last, part, bounds in pieces(data, offsets, _CHUNK_BYTES):
-            low = LOWER[part]
-            start, end, text = words(low, bounds)
-            length = np.bincount(text, minlength=last - row) + 1
-            stop = np.cumsum(length)
-            symbols = np.full(int(stop[-1]), END, np.uint64)
-            inside = np.ones(len(symbols), bool)
-            inside[stop - 1] = False
-            symbols[inside] = word_hashes(low, start, end)
-            known, number = np.unique(symbols, return_inverse=True)
-            made += 1
-            yield pa.RecordBatch.from_arrays(
-                [
-                    pa.array([(task << 32) + made], pa.int64()),
-                    pa.array([keys.slice(row, last - row).to_pylist()], pa.list_(pa.int64())),
-                    pa.array([held.slice(row, last - row).to_pylist()], pa.list_(pa.bool_())),
-                    pa.array([length.astype(np.int32).tobytes()], pa.binary()),
-                    pa.array([number.astype(np.int32).tobytes()], pa.binary()),
-                    pa.array([known.tobytes()], pa.binary()),
-                ],
-                ["chunk", "keys", "held", "length", "number", "known"],
-            )
+def _row(**columns) -> pa.RecordBatch:
+    """One row; arrays of fixed-width values become binary."""
+    held = [pa.array([v.tobytes()], pa.binary()) if isinstance(v, np.ndarray) else pa.array([v]) for v in columns.values()]
+    return pa.RecordBatch.from_arrays(held, list(columns))
+
+
+def _chunks(chunk_bytes: int):
+    """One row a piece of documents: keys, parts, lengths, symbol numbers and the piece's distinct symbols."""
+
+    def run(batches):
+        task, made = TaskContext.get().partitionId(), 0
+        for b in batches:
+            keys, held = b.column("key"), b.column("held")
+            data, offsets = buffers(b.column("text"))
+            for row, last, part, bounds in pieces(data, offsets, chunk_bytes):
+                low = LOWER[part]
+                start, end, text = words(low, bounds)
+                length = np.bincount(text, minlength=last - row) + 1
+                stop = np.cumsum(length)
+                symbols = np.full(int(stop[-1]), END, np.uint64)
+                inside = np.ones(len(symbols), bool)
+                inside[stop - 1] = False
+                symbols[inside] = word_hashes(low, start, end)
+                known, number = np.unique(symbols, return_inverse=True)
+                made += 1
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array([(task << 32) + made], pa.int64()), pa.array([keys.slice(row, last - row).to_pylist()], pa.list_(pa.int64())),
+                        pa.array([held.slice(row, last - row).to_numpy(zero_copy_only=False).astype(np.int8).tobytes()], pa.binary()),
+                        *(pa.array([x.tobytes()], pa.binary()) for x in (length.astype(np.int32), number.astype(np.int32), known)),
+                    ],
+                    ["chunk", "keys", "held", "length", "number", "known"],
+                )
+
+    return run
 
 
-_CHUNK_SCHEMA = "chunk long, keys array<long>, held array<boolean>, length binary, number binary, known binary"
+_CHUNK_SCHEMA = "chunk long, keys array<long>, held binary, length binary, number binary, known binary"
 
 
-def _open(row: dict):
-    length = np.frombuffer(row["length"], np.int32)
-    number = np.frombuffer(row["number"], np.int32)
-    known = np.frombuffer(row["known"], np.uint64)
-    train = np.repeat(~np.array(row["held"], bool), length)
-    place = np.arange(len(number)) - np.repeat(np.cumsum(length) - length, length)
-    return length, number, known, train, place
+class _Chunk:
+    """The symbols of a chunk's documents, end to end."""
 
+    def __init__(self, row: dict):
+        self.length = np.frombuffer(row["length"], np.int32)
+        self.number = np.frombuffer(row["number"], np.int32)
+        self.known = np.frombuffer(row["known"], np.uint64)
+        self.first = np.cumsum(self.length) - self.length
+        self.place = np.arange(len(self.number)) - np.repeat(self.first, self.length)
+        self.train = np.repeat(np.frombuffer(row["held"], np.int8) == 0, self.length)
 
-def _contexts(symbols: np.ndarray, place: np.ndarray, depth: int):
-    """For each level the identifier of the context of that length before every position, and where it exists."""
-    identifier = np.zeros(len(symbols), np.uint64)
-    for level in range(1, depth + 1):
-        before = np.zeros(len(symbols), np.uint64)
-        before[level:] = symbols[: len(symbols) - level]
-        identifier = mix(identifier * ODD + before + np.uint64(level))
-        yield level, identifier, place >= level
+    def contexts(self, at: np.ndarray, level: int) -> np.ndarray:
+        """Identifiers of the contexts of that length before the positions."""
+        found = np.zeros(len(at), np.uint64)
+        for back in range(1, level + 1):
+            found = mix(found * ODD + self.known[self.number[at - back]] + np.uint64(back))
+        return found
+
+    def of_documents(self, at: np.ndarray, values: np.ndarray) -> np.ndarray:
+        """Sums over the positions of each document."""
+        return np.bincount(np.searchsorted(self.first, at, "right") - 1, values, len(self.length))
+
+
+class _Entries:
+    """The distinct (context, symbol) of a chunk's live positions, in order of context, then symbol."""
+
+    def __init__(self, chunk: _Chunk, at: np.ndarray, level: int):
+        self.contexts, context = np.unique(chunk.contexts(at, level), return_inverse=True)
+        code, self.first, self.of = np.unique(context * len(chunk.known) + chunk.number[at], return_index=True, return_inverse=True)
+        self.context = code // max(len(chunk.known), 1)
+        self.symbols = chunk.known[code % max(len(chunk.known), 1)]
+        self.counts = np.bincount(self.of[chunk.train[at]], minlength=len(code))
+        self.width = np.bincount(self.context, minlength=len(self.contexts))
+
+
+def _bucket(contexts: np.ndarray, buckets: int) -> np.ndarray:
+    """Bucket of each context's hash; rises with it."""
+    return ((contexts >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)).astype(np.int64)
 
 
 def _symbol_counts(batches):
     for b in batches:
         for row in b.to_pylist():
-            _, number, known, train, _ = _open(row)
-            count = np.bincount(number[train], minlength=len(known))
-            some = np.flatnonzero(count)
-            yield pa.RecordBatch.from_arrays([pa.array(as_signed(known[some])), pa.array(count[some].astype(np.int64))], ["sym", "c"])
+            chunk = _Chunk(row)
+            count = np.bincount(chunk.number[chunk.train], minlength=len(chunk.known))
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(as_signed(chunk.known)), pa.array(np.full(len(count), row["chunk"], np.int64)), pa.array(np.arange(len(count), dtype=np.int32)), pa.array(count.astype(np.int64))],
+                ["sym", "chunk", "at", "c"],
+            )
 
 
-def _pairs(known: np.ndarray, number: np.ndarray, place: np.ndarray, depth: int):
-    """By level: identifiers of every position's context and (context, symbol) pair, the suffix's pair, and where they exist."""
-    symbols = known[number]
-    below = symbols
-    for _, identifier, exists in _contexts(symbols, place, depth):
-        key = mix(identifier * ODD + symbols)
-        yield identifier, key, below, exists
-        below = key
+def _root(total: int, kinds: int, least: int):
+    """(chunk, alive, p, delta, known_words): probabilities of the root, and the positions with a context of one word."""
 
+    def run(batches):
+        for b in batches:
+            lists = b.column("got")
+            for i, row in enumerate(b.drop_columns(["got"]).to_pylist()):
+                chunk, got = _Chunk(row), lists[i].values
+                count = np.zeros(len(chunk.known), np.int64)
+                if got is not None and len(got):
+                    count[got.field("at").to_numpy()] = got.field("c").to_numpy()
+                single = count[chunk.number]
+                p = ((single + 1) / (total + kinds + 1)).astype(np.float64)
+                at = np.flatnonzero(chunk.place >= 1)
+                at = at[single[at - 1] >= least]
+                every = np.arange(len(single))
+                yield _row(chunk=row["chunk"], alive=_packed(at, len(single)), p=p[at].astype(np.float32), delta=chunk.of_documents(every, np.log10(p)), n_known=chunk.of_documents(every, single > 0))
 
-def _pair_counts(level: int):
-    """(key, ctx, below, c) for the training positions that have a context of that length."""
+    return run
+
+
+def _packed(at: np.ndarray, n: int) -> np.ndarray:
+    flags = np.zeros(n, bool)
+    flags[at] = True
+    return np.packbits(flags)
+
+
+def _live(row: dict, chunk: _Chunk) -> tuple[np.ndarray, np.ndarray]:
+    alive = np.unpackbits(np.frombuffer(row["alive"], np.uint8), count=len(chunk.number))
+    return np.flatnonzero(alive), np.frombuffer(row["p"], np.float32)
+
+
+def _send(level: int, buckets: int):
+    """A row for each bucket that a chunk has entries for."""
 
     def run(batches):
         for b in batches:
             for row in b.to_pylist():
-                _, number, known, train, place = _open(row)
-                for identifier, key, below, exists in _pairs(known, number, place, level):
-                    pass
-                take = np.flatnonzero(exists & train)
-                if len(take):
-                    keys, first, count = np.unique(key[take], return_index=True, return_counts=True)
-                    at = take[first]
-                    yield pa.RecordBatch.from_arrays(
-                        [pa.array(as_signed(keys)), pa.array(as_signed(identifier[at])), pa.array(as_signed(below[at])), pa.array(count.astype(np.int64))],
-                        ["key", "ctx", "below", "c"],
-                    )
+                chunk = _Chunk(row)
+                at, p = _live(row, chunk)
+                if not len(at):
+                    continue
+                e = _Entries(chunk, at, level)
+                bucket = _bucket(e.contexts, buckets)
+                some, head = np.unique(bucket, return_index=True)
+                border = np.append(head, len(bucket))
+                inner = np.append(0, np.cumsum(e.width))[border]
+                ours = p[e.first]
+                cut = lambda x, edge: pa.array([x[a:z].tobytes() for a, z in zip(edge, edge[1:])], pa.binary())  # noqa: E731, B023
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), cut(e.contexts, border), cut(e.width.astype(np.int32), border),
+                        cut(e.symbols, inner), cut(e.counts.astype(np.int32), inner), cut(ours, inner),
+                    ],
+                    ["bucket", "chunk", "contexts", "width", "symbols", "counts", "p"],
+                )
 
     return run
 
 
-@dataclass
-class SuffixTree:
-    """counts (key, c): of symbols, of retained contexts' (context, symbol) pairs, and of retained contexts, by identifier."""
-
-    parameters: TreeParameters
-    tokens: int
-    symbols: int
-    counts: DataFrame
-
-
-def learn(chunks: DataFrame, parameters: TreeParameters = TreeParameters()) -> SuffixTree:
-    """Counts level by level; the driver gets two totals only."""
-    single = written(chunks.mapInArrow(_symbol_counts, "sym long, c long").groupBy("sym").agg(F.sum("c").alias("c")), "tree-symbols")
-    total, kinds = single.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    m, c, p = parameters.prior, F.col("c"), F.col("p")
-    counts = [single.select(F.col("sym").alias("key"), "c")]
-    suffixes = single.select(F.col("sym").alias("below"), ((c + 1) / F.lit(float(total + kinds + 1))).alias("p"))
-    for level in range(1, parameters.depth + 1):
-        rows = chunks.mapInArrow(_pair_counts(level), "key long, ctx long, below long, c long").groupBy("key", "ctx", "below").agg(F.sum("c").alias("c"))
-        # p: the symbol's probability after the context's suffix
-        pairs = written(rows.join(suffixes, "below").select("key", "ctx", "c", "p"), f"tree-pairs-{level}")
-        # sum of c * log((c - 1 + m p) / (all - 1 + m) / p), its middle term taken out of the sum
-        sums = pairs.groupBy("ctx").agg(F.sum("c").alias("all"), F.sum(c * F.log((c - 1 + m * p) / p)).alias("s"))
-        gain = F.col("s") - F.col("all") * F.log(F.col("all") - 1 + m)
-        kept = written(sums.filter((F.col("all") >= parameters.least_count) & (gain >= parameters.least_gain)).select("ctx", "all"), f"tree-contexts-{level}")
-        counts += [pairs.join(kept, "ctx", "left_semi").select("key", "c"), kept.select(F.col("ctx").alias("key"), F.col("all").alias("c"))]
-        # a suffix that was not retained passes its own suffix's distribution through unchanged
-        own = F.when(F.col("all").isNotNull(), (c + m * p) / (F.col("all") + m)).otherwise(p)
-        suffixes = pairs.join(kept, "ctx", "left").select(F.col("key").alias("below"), own.alias("p"))
-    return SuffixTree(parameters, int(total), int(kinds), reduce(DataFrame.unionByName, counts))
-
-
-def _asked(number: np.ndarray, known: np.ndarray, place: np.ndarray, depth: int):
-    """The identifiers a piece needs, the symbols' own first; by level the positions with a context,
-    and the places of their pairs and contexts among the identifiers."""
-    keys, levels, n = [known], [], len(known)
-    for identifier, key, _, exists in _pairs(known, number, place, depth):
-        at, slots = np.flatnonzero(exists), []
-        for values in (key, identifier):
-            distinct, slot = np.unique(values[at], return_inverse=True)
-            keys.append(distinct)
-            slots.append(n + slot)
-            n += len(distinct)
-        levels.append((at, *slots))
-    return np.concatenate(keys), levels
-
-
-def _requests(depth: int):
-    """The identifiers a piece needs, with the place of each among them."""
+_SENT = "bucket long, chunk long, contexts binary, width binary, symbols binary, counts binary, p binary"
+
+
+def _judge(parameters: TreeParameters):
+    """Totals of the contexts that a bucket retains, for every chunk that asked; 0 for the others."""
+    m = parameters.prior
+
+    def flush(bucket, rows):
+        column = lambda name, kind: np.concatenate([np.frombuffer(r[name], kind) for r in rows])
+        size = [len(r["contexts"]) // 8 for r in rows]
+        width, symbols = column("width", np.int32), column("symbols", np.uint64)
+        contexts, context = np.unique(column("contexts", np.uint64), return_inverse=True)
+        of = np.repeat(context, width)
+        _, first, entry = np.unique(mix(contexts[of] * ODD + symbols), return_index=True, return_inverse=True)
+        c = np.bincount(entry, column("counts", np.int32)).astype(np.int64)
+        p, owner = column("p", np.float32)[first].astype(np.float64), of[first]
+        total = np.bincount(owner, c, len(contexts)).astype(np.int64)
+        seen = c > 0
+        gain = np.bincount(owner[seen], c[seen] * np.log((c[seen] - 1 + m * p[seen]) / p[seen]), len(contexts)) - total * np.log(np.maximum(total - 1 + m, 1e-300))
+        kept = (total >= parameters.least_count) & (gain >= parameters.least_gain)
+        total[~kept] = 0
+        back, each = total[context], np.where(kept[of], c[entry], 0)
+        edge = np.append(0, np.cumsum(size))
+        inner = np.append(0, np.cumsum(width))[edge]
+        yield pa.RecordBatch.from_arrays(
+            [
+                pa.array([r["chunk"] for r in rows], pa.int64()), pa.array(np.full(len(rows), bucket, np.int64)),
+                pa.array([back[a:z].tobytes() for a, z in zip(edge, edge[1:])], pa.binary()), pa.array([each[a:z].tobytes() for a, z in zip(inner, inner[1:])], pa.binary()),
+                pa.array([int(kept.sum()) if i == 0 else 0 for i in range(len(rows))], pa.int64()),
+            ],
+            ["chunk", "bucket", "totals", "counts", "kept"],
+        )
 
     def run(batches):
+        bucket, rows = None, []
         for b in batches:
             for row in b.to_pylist():
-                _, number, known, _, place = _open(row)
-                keys, _ = _asked(number, known, place, depth)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(as_signed(keys)), pa.array(np.full(len(keys), row["chunk"], np.int64)), pa.array(np.arange(len(keys), dtype=np.int32))],
-                    ["key", "chunk", "at"],
-                )
+                if row["bucket"] != bucket:
+                    if rows:
+                        yield from flush(bucket, rows)
+                    bucket, rows = row["bucket"], []
+                rows.append(row)
+        if rows:
+            yield from flush(bucket, rows)
+
+    return run
+
+
+_BACK = "chunk long, bucket long, totals binary, counts binary, kept long"
+_STATE = "chunk long, alive binary, p binary, delta binary"
+
+
+def _advance(level: int, prior: float, least: int):
+    """Probabilities at this level where its context was retained; what they add to each document; who may go on."""
+
+    def run(batches):
+        for b in batches:
+            for row in b.to_pylist():
+                chunk = _Chunk(row)
+                at, before = _live(row, chunk)
+                got = sorted(row["got"] or (), key=lambda x: x["bucket"])
+                e = _Entries(chunk, at, level)
+                column = lambda name: np.concatenate([np.zeros(0, np.int64), *(np.frombuffer(x[name], np.int64) for x in got)])  # noqa: E731, B023
+                total, count = column("totals")[e.context][e.of] if len(at) else np.zeros(0, np.int64), column("counts")[e.of]
+                held = np.flatnonzero(total)
+                at, before, total, count = at[held], before[held], total[held], count[held]
+                p = ((count + prior * before.astype(np.float64)) / (total + prior)).astype(np.float32)
+                delta = chunk.of_documents(at, np.log10(p.astype(np.float64)) - np.log10(before.astype(np.float64)))
+                # the next context is this one's word before it and itself: as often as that word came after its own context
+                often = np.full(len(chunk.number), least, np.int64)
+                often[at] = count
+                on = (chunk.place[at] > level) & (often[at - 1] >= least)
+                yield _row(chunk=row["chunk"], alive=_packed(at[on], len(chunk.number)), p=p[on], delta=delta)
 
     return run
 
 
-def _scores(depth: int, total: int, kinds: int, prior: float):
+def _results(total: int):
     def run(batches):
         for b in batches:
-            lists = b.column("got")
-            for i, row in enumerate(b.drop_columns(["got"]).to_pylist()):
-                length, number, known, _, place = _open(row)
-                got = lists[i].values
-                keys, levels = _asked(number, known, place, depth)
-                count = np.zeros(len(keys), np.int64)
-                if got is not None and len(got):
-                    count[got.field("at").to_numpy()] = got.field("c").to_numpy()
-                single = count[number]
-                p = (single + 1) / (total + kinds + 1)
-                base = np.log10(p)
-                for at, pair, context in levels:
-                    held = np.flatnonzero(count[context])
-                    here = at[held]
-                    p[here] = (count[pair[held]] + prior * p[here]) / (count[context[held]] + prior)
-                first = np.cumsum(length) - length
+            for row in b.to_pylist():
+                chunk = _Chunk(row)
+                base = np.frombuffer(row["delta"], np.float64)
+                gains = [np.frombuffer(x["delta"], np.float64) for x in sorted(row["gains"] or (), key=lambda x: x["level"])]
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array(row["keys"], pa.int64()), pa.array(row["held"], pa.bool_()), pa.array(length.astype(np.int64)),
-                        pa.array(np.add.reduceat((single > 0).astype(np.int64), first)), pa.array(np.full(len(length), total, np.int64)),
-                        pa.array(np.add.reduceat(base, first)), pa.array(np.add.reduceat(np.log10(p), first)),
+                        pa.array(row["keys"], pa.int64()), pa.array(np.frombuffer(row["held"], np.int8) == 1), pa.array(chunk.length.astype(np.int64)),
+                        pa.array(np.frombuffer(row["n_known"], np.float64).astype(np.int64)), pa.array(np.full(len(base), total, np.int64)), pa.array(base), pa.array(sum(gains, base)),
                     ],
                     ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"],
                 )
@@ -234,13 +299,44 @@ def _scores(depth: int, total: int, kinds: int, prior: float):
 
 def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters: TreeParameters = TreeParameters()) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every document."""
+    spark, space = docs.sparkSession, Workspace(docs.sparkSession)
+    width = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    by_chunk = {"bucket_by": "chunk", "buckets": width}
     slim = docs.select(F.col(key).cast("long").alias("key"), held_out(key).alias("held"), F.col(text).alias("text"))
-    chunks = written(slim.mapInArrow(_chunks, _CHUNK_SCHEMA), "tree-chunks")
-    tree = learn(chunks, parameters)
-    asked = chunks.mapInArrow(_requests(parameters.depth), "key long, chunk long, at int")
-    got = asked.join(tree.counts, "key").groupBy("chunk").agg(F.collect_list(F.struct("at", "c")).alias("got"))
+    chunks = space.write("chunks", slim.mapInArrow(_chunks(parameters.chunk_bytes), _CHUNK_SCHEMA), **by_chunk)
+    asked = space.write("symbols", chunks.mapInArrow(_symbol_counts, "sym long, chunk long, at int, c long"))
+    single = space.write("singles", asked.groupBy("sym").agg(F.sum("c").alias("c")).filter("c > 0"))
+    total, kinds = space.first(single.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")))
+    counts = asked.drop("c").join(single, "sym").groupBy("chunk").agg(F.collect_list(F.struct("at", "c")).alias("got"))
+    counts = space.write("counts", counts, **by_chunk)
+    root = chunks.join(counts.hint("merge"), "chunk", "left").mapInArrow(_root(total, kinds, parameters.least_count), _STATE + ", n_known binary")
+    base = space.write("root", root, **by_chunk)
+    space.drop("symbols", "singles", "counts")
+    state, gains, level = base.drop("n_known"), [], 0
+    buckets = max(1, -(-total // parameters.bucket_tokens))
+    while parameters.depth is None or level < parameters.depth:
+        level += 1
+        live = chunks.join(state.drop("delta").hint("merge"), "chunk")
+        sent = live.drop("keys").mapInArrow(_send(level, buckets), _SENT).repartition(width, "bucket").sortWithinPartitions("bucket", "chunk")
+        back = space.write("back", sent.mapInArrow(_judge(parameters), _BACK))
+        if not space.first(back.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
+            break
+        got = space.write("got", back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals", "counts")).alias("got")), **by_chunk)
+        space.drop("back")
+        state = live.drop("keys").join(got.hint("merge"), "chunk", "left").mapInArrow(_advance(level, parameters.prior, parameters.least_count), _STATE)
+        state = space.write(f"state_{level}", state, **by_chunk)
+        gains.append(space.write("gains", state.select("chunk", F.lit(level).alias("level"), "delta")))
+        space.drop("got", f"state_{level - 1}")
+    found = base.select("chunk", "delta", "n_known")
+    if gains:
+        every = gains[0]
+        for more in gains[1:]:
+            every = every.unionByName(more)
+        found = found.join(every.groupBy("chunk").agg(F.collect_list(F.struct("level", "delta")).alias("gains")), "chunk", "left")
+    else:
+        found = found.withColumn("gains", F.lit(None).cast("array<struct<level:int,delta:binary>>"))
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return chunks.join(got, "chunk", "left").mapInArrow(_scores(parameters.depth, tree.tokens, tree.symbols, parameters.prior), schema)
+    return chunks.join(found, "chunk").mapInArrow(_results(total), schema)
 
 
 def op10_suffix_tree_scores(spark, sf_dir: str) -> DataFrame:
