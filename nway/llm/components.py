@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nway.llm.shared import written
+from nway.llm.shared import Workspace
 
 
 def _star(edges: DataFrame, large: bool) -> DataFrame:
@@ -23,13 +23,19 @@ def _star(edges: DataFrame, large: bool) -> DataFrame:
     return moved.filter("a > b").distinct()
 
 
-def components(links: DataFrame) -> DataFrame:
-    """(node, root) of every node of links(a, b); root is the least node reachable."""
-    edges = written(links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a > b").distinct(), "edges")
+def components(space: Workspace, links: DataFrame) -> DataFrame:
+    """(node, root) of every node of links(a, b); root is the least node reachable.
+
+    The last round's edges stay in the workspace as "edges", for the returned frame.
+    """
+    edges = space.write("edges", links.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a > b").distinct())
     before = None
     while True:
-        edges = written(_star(_star(edges, True), False), "edges")
-        now = tuple(edges.select(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
+        fresh = space.write("next_edges", _star(_star(edges, True), False))
+        now = tuple(space.first(fresh.select(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")))))
+        space.drop("edges")
+        space.rename("next_edges", "edges")
+        edges = fresh
         if now == before:
             break
         before = now

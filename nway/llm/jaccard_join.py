@@ -31,10 +31,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from nway.llm.arrowtext import LOWER, ODD, as_signed, buffers, mix, pieces, rolling, word_hashes, words
+from nway.llm.arrowtext import LOWER, ODD, ODD_2, as_signed, buffers, mix, pieces, rolling, word_hashes, words
 from nway.llm.components import components
 from nway.llm.fingerprint_log import row_key
-from nway.llm.shared import documents, join_measured, written
+from nway.llm.shared import Workspace, documents, join_measured
 
 SHINGLE, PERCENT = 4, 85
 #: Share of the shingle space (its lowest hashes, which prefixes come from) whose frequencies are counted.
@@ -43,6 +43,8 @@ REGION = 0.2
 KEPT, WHOLE = 0.3, 256
 #: A shingle in more than this share of all classes is frequent; bounds the list by mean set size / share.
 FREQUENT = 1e-3
+#: Most frequent shingles that are listed; the order of the rest does not use their frequency.
+FREQUENT_MOST = 1 << 18
 TILE = 256
 
 
@@ -80,18 +82,27 @@ def _below(s: np.ndarray, share: float) -> np.ndarray:
     return s[: np.searchsorted(s, np.uint64(int(share * 2**64)))]
 
 
+def _region(s: np.ndarray) -> np.ndarray:
+    """Image of the set's lowest hashes in 32 bits: images of two sets differ by no more than the sets do."""
+    return np.unique(_below(s, REGION).astype(np.uint32))
+
+
 def _rows(k: int):
-    """(key, n, fp, part) of each text; part is the set, or its lowest region if it is large."""
+    """(key, n, fp, part, region) of each text; part is the set, or its lowest hashes if it is large."""
 
     def run(batches):
         for b in batches:
-            n, fp, part = [], [], []
+            n, fp, part, region = [], [], [], []
             for _, _, data, offsets in pieces(*buffers(b.column("text"))):
                 for s in _sets(data, offsets, k):
                     n.append(len(s))
                     fp.append(_identity(s))
                     part.append((s if len(s) <= WHOLE else _below(s, KEPT)).tobytes())
-            yield pa.RecordBatch.from_arrays([b.column("key"), pa.array(n, pa.int64()), pa.array(fp, pa.int64()), pa.array(part, pa.binary())], ["key", "n", "fp", "part"])
+                    region.append(_region(s).tobytes())
+            yield pa.RecordBatch.from_arrays(
+                [b.column("key"), pa.array(n, pa.int64()), pa.array(fp, pa.int64()), pa.array(part, pa.binary()), pa.array(region, pa.binary())],
+                ["key", "n", "fp", "part", "region"],
+            )
 
     return run
 
@@ -163,11 +174,11 @@ def _long_prefixes(percent: int, frequent: np.ndarray):
 
 
 def _subsets(percent: int, most: int):
-    """(part, fp, side) of the fixed-size subsets of light sets; side 0 and 1 for the smaller and the larger size, 2 for equal ones."""
+    """(part, check, fp, side) of the fixed-size subsets of light sets, by two independent hashes; side 0 and 1 for the smaller and the larger size, 2 for equal ones."""
 
     def run(batches):
         for b in batches:
-            parts, fps, sides = [], [], []
+            parts, checks, fps, sides = [], [], [], []
             for fp, n, s in _parts(b):
                 if n > most:
                     continue
@@ -182,10 +193,11 @@ def _subsets(percent: int, most: int):
                     # order-free hash of a subset: sum of mixed members
                     key = mix((mask * mix(s + tag * ODD)).sum(1, dtype=np.uint64) + tag)
                     parts.append(key)
+                    checks.append(mix((mask * mix(s * ODD_2 ^ tag)).sum(1, dtype=np.uint64)))
                     fps += [fp] * len(key)
                     sides += [2 if n == m else int(n > m)] * len(key)
             if parts:
-                yield pa.RecordBatch.from_arrays([pa.array(as_signed(np.concatenate(parts))), pa.array(fps, pa.int64()), pa.array(sides, pa.int32())], ["part", "fp", "side"])
+                yield pa.RecordBatch.from_arrays([pa.array(as_signed(np.concatenate(parts))), pa.array(as_signed(np.concatenate(checks))), pa.array(fps, pa.int64()), pa.array(sides, pa.int32())], ["part", "check", "fp", "side"])
 
     return run
 
@@ -260,9 +272,7 @@ def _compare(percent: int, part: bool):
             return x
 
         out = []
-        sets = [np.frombuffer(r[2], np.uint64) for r in every]
-        if part:
-            sets = [_below(x, REGION) for x in sets]
+        sets = [np.frombuffer(r[2], np.uint32 if part else np.uint64) for r in every]
         size = np.array([r[3] for r in every], np.int64)
         for i, j in _linked(sets[: len(left)], None if within else sets[len(left) :], size, percent, part):
             x, y = root(i), root(j)
@@ -304,42 +314,45 @@ def choose_boundary(histogram: dict[int, int], percent: int = PERCENT, ceiling:
 
 def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row of docs."""
-    spark = docs.sparkSession
+    spark, space = docs.sparkSession, Workspace(docs.sparkSession)
     slim = docs.select(row_key(key).alias("key"), F.col(text).alias("text"))
-    rows = written(slim.mapInArrow(_rows(shingle), "key long, n long, fp long, part binary"), "join-rows")
-    classes = written(rows.filter("n > 0").groupBy("fp", "n").agg(F.min("key").alias("key")), "join-classes")
-    histogram = {r[0]: r[1] for r in classes.groupBy("n").count().collect()}
+    sets = space.write("sets", slim.mapInArrow(_rows(shingle), "key long, n long, fp long, part binary, region binary"))
+    rows = space.write("rows", sets.select("key", "n", "fp"))
+    classes = space.write("classes", rows.filter("n > 0").groupBy("fp", "n").agg(F.min("key").alias("key")))
+    histogram = {r[0]: r[1] for r in space.rows(classes.groupBy("n").count())}
     n_classes = sum(histogram.values())
     boundary = choose_boundary(histogram, percent)
-    counts = rows.select("part").mapInArrow(_region_counts, "token long, c long").groupBy("token").agg(F.sum("c").alias("c"))
-    often = counts.filter(F.col("c") > max(20.0, FREQUENT * n_classes)).select("token").collect()
+    counts = sets.select("part").mapInArrow(_region_counts, "token long, c long").groupBy("token").agg(F.sum("c").alias("c"))
+    # any choice of frequent shingles gives the same links; the limit bounds the list whatever the sets
+    often = space.rows(counts.filter(F.col("c") > max(20.0, FREQUENT * n_classes)).orderBy(F.desc("c"), "token").limit(FREQUENT_MOST).select("token"))
     frequent = np.sort(np.array([r[0] for r in often], np.int64).view(np.uint64))
-    sets = rows.select("fp", "n", "part")
-    parts = written(sets.filter(F.col("n") <= boundary).mapInArrow(_subsets(percent, boundary), "part long, fp long, side int"), "join-subsets")
-    light = _light_links(parts)
+    own = sets.select("fp", "n", "part")
+    parts = own.filter(F.col("n") <= boundary).mapInArrow(_subsets(percent, boundary), "part long, check long, fp long, side int")
+    light = space.write("light", _light_links(space.write("subsets", parts)))
+    space.drop("subsets")
 
     def whole(asked: DataFrame) -> DataFrame:
         """(fp, n, tokens) of the asked classes, from their texts."""
-        asked = written(asked.select("fp").distinct().join(classes, "fp"), "join-asked")
+        asked = space.write("asked", asked.select("fp").distinct().join(classes, "fp"))
         return join_measured(slim, asked, "key", row_bytes=24).select("fp", "n", "text").mapInArrow(_members(shingle), "fp long, n long, tokens binary")
 
     kind = "token long, fp long, n long"
-    lists = written(sets.mapInArrow(_prefixes(percent, frequent, -(-percent * (boundary + 1) // 100)), kind), "join-lists")
-    if not (short := lists.filter("token is null")).isEmpty():
-        more = written(whole(short).mapInArrow(_long_prefixes(percent, frequent), kind), "join-lists")
+    lists = space.write("lists", own.mapInArrow(_prefixes(percent, frequent, -(-percent * (boundary + 1) // 100)), kind))
+    if space.first(short := lists.filter("token is null")) is not None:
+        more = space.write("lists", whole(short).mapInArrow(_long_prefixes(percent, frequent), kind))
         lists = lists.filter("token is not null").unionByName(more)
     pivots = lists.groupBy("token").agg(F.min("fp").alias("pivot"), F.max("fp").alias("far")).filter("pivot < far").select("token", "pivot")
-    pivots = written(pivots, "join-pivots")  # on its own, so that the next join can split a hot token
+    pivots = space.write("pivots", pivots)  # on its own, so that the next join can split a hot token
     band = F.floor(F.log(F.col("n").cast("double")) / math.log(100 / percent) + 1e-9).cast("int")
     met = lists.join(pivots, "token").select("pivot", "fp", "n").distinct()
-    groups = written(met.withColumn("band", F.explode(F.array(band, band + 1))), "join-groups")
-    sized = groups.groupBy("pivot", "band").agg(F.count("*").alias("size"), F.min("n").alias("n0"), F.max("n").alias("n1")).filter("size > 1")
-    sized = written(sized, "join-sized")
+    groups = space.write("groups", met.withColumn("band", F.explode(F.array(band, band + 1))))
+    space.drop("lists", "pivots")
+    sized = space.write("sized", groups.groupBy("pivot", "band").agg(F.count("*").alias("size")).filter("size > 1"))
     live = groups.join(sized, ["pivot", "band"]).select("pivot", "band", "fp", "n", "size")
     tiles = F.ceil(F.col("size") / TILE).cast("int")
-    own = F.pmod(F.xxhash64("fp"), F.col("tiles")).cast("int")
+    tile = F.pmod(F.xxhash64("fp"), F.col("tiles")).cast("int")
     dealt = (
-        live.withColumn("tiles", tiles).withColumn("own", own)
+        live.withColumn("tiles", tiles).withColumn("own", tile)
         .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
         .select(
             "fp", F.xxhash64("pivot", "band", F.least("own", "other"), F.greatest("own", "other")).alias("place"),
@@ -347,24 +360,30 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
         )
     )
     width = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    dealt = written(dealt, "join-dealt")
+    dealt = space.write("dealt", dealt)
+    space.drop("groups", "sized")
 
     def compared(dealt: DataFrame, members: DataFrame, part: bool) -> DataFrame:
         meeting = dealt.join(members, "fp").select("place", "role", "fp", "tokens", "n").repartition(width, "place").sortWithinPartitions("place")
         return meeting.mapInArrow(_compare(percent, part), "place long, a long, b long")
 
     # a region of each set first: only members that stay possible there are compared as a whole
-    asked = written(dealt.select("fp").distinct().join(classes, "fp"), "join-asked")
-    regions = join_measured(rows, asked, ["key", "fp", "n"], row_bytes=24).select("fp", "n", F.col("part").alias("tokens"))
-    possible = compared(dealt, regions, True).select("place", F.explode(F.array("a", "b")).alias("fp")).distinct()
-    left = written(dealt.join(written(possible, "join-possible"), ["place", "fp"]), "join-left")
-    heavy = compared(left, written(whole(left), "join-members"), False).select("a", "b")
-    links = written(light.unionByName(heavy).distinct(), "join-links")
-    found = components(links)
+    asked = space.write("asked", dealt.select("fp").distinct().join(classes, "fp"))
+    regions = join_measured(sets, asked, ["key", "fp", "n"], row_bytes=24).select("fp", "n", F.col("region").alias("tokens"))
+    possible = space.write("possible", compared(dealt, regions, True).select("place", F.explode(F.array("a", "b")).alias("fp")).distinct())
+    space.drop("sets", "asked")
+    left = space.write("left", dealt.join(possible, ["place", "fp"]))
+    space.drop("dealt", "possible")
+    heavy = compared(left, space.write("members", whole(left)), False).select("a", "b")
+    links = space.write("links", light.unionByName(heavy).distinct())
+    space.drop("light", "left", "members", "asked")
+    found = components(space, links)
+    space.drop("links")
     rooted = classes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     least = rooted.groupBy("root").agg(F.min("key").alias("least"))
-    named = written(rooted.join(least, "root").select("fp", "n", "least"), "join-named")
-    return rows.drop("part").join(named, ["fp", "n"], "left").select(
+    named = space.write("named", rooted.join(least, "root").select("fp", "n", "least"))
+    space.drop("classes", "edges")
+    return rows.join(named, ["fp", "n"], "left").select(
         F.when(F.col("key") == -(2**63), None).otherwise(F.col("key")).alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("least", "key").alias("component_id")
     )
 
@@ -372,9 +391,9 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
 def _light_links(parts: DataFrame) -> DataFrame:
     """Every member of a subset links to the least member of the other size (of its own size, for equal ones)."""
     least = lambda side: F.min(F.when(F.col("side") == side, F.col("fp")))
-    ends = parts.groupBy("part").agg(least(0).alias("small"), least(1).alias("large"), least(2).alias("even"), F.min("fp").alias("low"), F.max("fp").alias("high")).filter("low < high")
+    ends = parts.groupBy("part", "check").agg(least(0).alias("small"), least(1).alias("large"), least(2).alias("even"), F.min("fp").alias("low"), F.max("fp").alias("high")).filter("low < high")
     partner = F.when(F.col("side") == 0, F.col("large")).when(F.col("side") == 1, F.col("small")).otherwise(F.col("even"))
-    return parts.join(ends, "part").select(F.col("fp").alias("a"), partner.alias("b")).filter("b is not null and a <> b").distinct()
+    return parts.join(ends, ["part", "check"]).select(F.col("fp").alias("a"), partner.alias("b")).filter("b is not null and a <> b").distinct()
 
 
 def op2_jaccard_join(spark, sf_dir: str) -> DataFrame:

@@ -51,9 +51,12 @@ class Workspace:
         spark.sql(f"CREATE DATABASE IF NOT EXISTS {self.database} LOCATION '{folder}'")
 
     def write(self, name: str, df: DataFrame, bucket_by: str | None = None, buckets: int = 0) -> DataFrame:
-        """df, written and read again; tables bucketed alike are joined on that column without an exchange."""
+        """df, written and read again; tables bucketed alike are joined on that column without an exchange.
+
+        A frame that is bucketed should be partitioned by that column already, or each task writes a file a bucket.
+        """
         table = f"{self.database}.{name}_{uuid.uuid4().hex}"
-        writer = (df.repartition(buckets, bucket_by) if bucket_by else df).write.format("parquet").option("compression", "zstd")
+        writer = df.write.format("parquet").option("compression", "zstd")
         with shuffles_freed(self.spark):
             (writer.bucketBy(buckets, bucket_by) if bucket_by else writer).saveAsTable(table)
         self._tables.setdefault(name, []).append(table)
@@ -64,6 +67,10 @@ class Workspace:
             for table in self._tables.pop(name, []):
                 self.spark.sql(f"DROP TABLE IF EXISTS {table} PURGE")
 
+    def rename(self, name: str, other: str) -> None:
+        """From now on the tables written as `name` are dropped as `other`."""
+        self._tables.setdefault(other, []).extend(self._tables.pop(name, []))
+
     def close(self) -> None:
         self.drop(*list(self._tables))
 
