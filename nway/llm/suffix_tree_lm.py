@@ -43,7 +43,7 @@ class TreeParameters:
     least_count: int = 2
     prior: float = 500.0
     least_gain: float = 3.0
-    chunk_bytes: int = 12 << 20
+    chunk_bytes: int = 4 << 20
     bucket_tokens: int = 1 << 19
 
 
@@ -99,8 +99,14 @@ class _Chunk:
         self.number = np.frombuffer(row["number"], np.int32)
         self.known = np.frombuffer(row["known"], np.uint64)
         self.first = np.cumsum(self.length) - self.length
-        self.place = np.arange(len(self.number)) - np.repeat(self.first, self.length)
-        self.train = np.repeat(np.frombuffer(row["held"], np.int8) == 0, self.length)
+        self.held = np.frombuffer(row["held"], np.int8)
+
+    def place(self, at: np.ndarray) -> np.ndarray:
+        """How many words stand before the positions in their documents."""
+        return at - self.first[np.searchsorted(self.first, at, "right") - 1]
+
+    def train(self, at: np.ndarray) -> np.ndarray:
+        return self.held[np.searchsorted(self.first, at, "right") - 1] == 0
 
     def contexts(self, at: np.ndarray, level: int) -> np.ndarray:
         """Identifiers of the contexts of that length before the positions."""
@@ -122,7 +128,7 @@ class _Entries:
         code, self.first, self.of = np.unique(context * len(chunk.known) + chunk.number[at], return_index=True, return_inverse=True)
         self.context = code // max(len(chunk.known), 1)
         self.symbols = chunk.known[code % max(len(chunk.known), 1)]
-        self.counts = np.bincount(self.of[chunk.train[at]], minlength=len(code))
+        self.counts = np.bincount(self.of[chunk.train(at)], minlength=len(code))
         self.width = np.bincount(self.context, minlength=len(self.contexts))
 
 
@@ -131,15 +137,54 @@ def _bucket(contexts: np.ndarray, buckets: int) -> np.ndarray:
     return ((contexts >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)).astype(np.int64)
 
 
-def _symbol_counts(batches):
-    for b in batches:
-        for row in b.to_pylist():
-            chunk = _Chunk(row)
-            count = np.bincount(chunk.number[chunk.train], minlength=len(chunk.known))
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(as_signed(chunk.known)), pa.array(np.full(len(count), row["chunk"], np.int64)), pa.array(np.arange(len(count), dtype=np.int32)), pa.array(count.astype(np.int64))],
-                ["sym", "chunk", "at", "c"],
-            )
+def _cut(values: np.ndarray, edge: np.ndarray) -> pa.Array:
+    return pa.array([values[a:z].tobytes() for a, z in zip(edge, edge[1:])], pa.binary())
+
+
+def _send_symbols(buckets: int):
+    """A row for each bucket that a chunk has symbols for."""
+
+    def run(batches):
+        for b in batches:
+            for row in b.to_pylist():
+                chunk = _Chunk(row)
+                some, head = np.unique(_bucket(chunk.known, buckets), return_index=True)
+                edge = np.append(head, len(chunk.known))
+                counts = np.bincount(chunk.number[np.repeat(chunk.held == 0, chunk.length)], minlength=len(chunk.known)).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(chunk.known, edge), _cut(counts, edge)], ["bucket", "chunk", "symbols", "counts"])
+
+    return run
+
+
+def _by_bucket(flush):
+    """Hands the rows of each bucket of a sorted partition to flush(bucket, rows)."""
+
+    def run(batches):
+        bucket, rows = None, []
+        for b in batches:
+            for row in b.to_pylist():
+                if row["bucket"] != bucket:
+                    if rows:
+                        yield flush(bucket, rows)
+                    bucket, rows = row["bucket"], []
+                rows.append(row)
+        if rows:
+            yield flush(bucket, rows)
+
+    return run
+
+
+def _add(bucket, rows):
+    """The training totals of a bucket's symbols, for every chunk that asked; their sum and number once."""
+    column = lambda name, kind: np.concatenate([np.frombuffer(r[name], kind) for r in rows])
+    symbols, of = np.unique(column("symbols", np.uint64), return_inverse=True)
+    total = np.bincount(of, column("counts", np.int32), len(symbols)).astype(np.int64)
+    edge = np.append(0, np.cumsum([len(r["symbols"]) // 8 for r in rows]))
+    once = lambda value: pa.array([int(value), *[0] * (len(rows) - 1)], pa.int64())
+    return pa.RecordBatch.from_arrays(
+        [pa.array([r["chunk"] for r in rows], pa.int64()), pa.array(np.full(len(rows), bucket, np.int64)), _cut(total[of], edge), once(total.sum()), once((total > 0).sum())],
+        ["chunk", "bucket", "totals", "tokens", "kinds"],
+    )
 
 
 def _root(total: int, kinds: int, least: int):
@@ -147,18 +192,15 @@ def _root(total: int, kinds: int, least: int):
 
     def run(batches):
         for b in batches:
-            lists = b.column("got")
-            for i, row in enumerate(b.drop_columns(["got"]).to_pylist()):
-                chunk, got = _Chunk(row), lists[i].values
-                count = np.zeros(len(chunk.known), np.int64)
-                if got is not None and len(got):
-                    count[got.field("at").to_numpy()] = got.field("c").to_numpy()
+            for row in b.to_pylist():
+                chunk = _Chunk(row)
+                count = np.concatenate([np.frombuffer(x["totals"], np.int64) for x in sorted(row["got"], key=lambda x: x["bucket"])])
                 single = count[chunk.number]
                 p = ((single + 1) / (total + kinds + 1)).astype(np.float64)
-                at = np.flatnonzero(chunk.place >= 1)
-                at = at[single[at - 1] >= least]
-                every = np.arange(len(single))
-                yield _row(chunk=row["chunk"], alive=_packed(at, len(single)), p=p[at].astype(np.float32), delta=chunk.of_documents(every, np.log10(p)), n_known=chunk.of_documents(every, single > 0))
+                on = np.append(False, single[:-1] >= least)
+                on[chunk.first] = False
+                whole = [np.add.reduceat(x, chunk.first) for x in (np.log10(p), (single > 0).astype(np.float64))]
+                yield _row(chunk=row["chunk"], alive=np.packbits(on), p=p[on].astype(np.float32), delta=whole[0], n_known=whole[1])
 
     return run
 
@@ -189,12 +231,10 @@ def _send(level: int, buckets: int):
                 some, head = np.unique(bucket, return_index=True)
                 border = np.append(head, len(bucket))
                 inner = np.append(0, np.cumsum(e.width))[border]
-                ours = p[e.first]
-                cut = lambda x, edge: pa.array([x[a:z].tobytes() for a, z in zip(edge, edge[1:])], pa.binary())  # noqa: E731, B023
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), cut(e.contexts, border), cut(e.width.astype(np.int32), border),
-                        cut(e.symbols, inner), cut(e.counts.astype(np.int32), inner), cut(ours, inner),
+                        pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(e.contexts, border), _cut(e.width.astype(np.int32), border),
+                        _cut(e.symbols, inner), _cut(e.counts.astype(np.int32), inner), _cut(p[e.first], inner),
                     ],
                     ["bucket", "chunk", "contexts", "width", "symbols", "counts", "p"],
                 )
@@ -226,28 +266,15 @@ def _judge(parameters: TreeParameters):
         back, each = total[context], np.where(kept[of], c[entry], 0)
         edge = np.append(0, np.cumsum(size))
         inner = np.append(0, np.cumsum(width))[edge]
-        yield pa.RecordBatch.from_arrays(
+        return pa.RecordBatch.from_arrays(
             [
-                pa.array([r["chunk"] for r in rows], pa.int64()), pa.array(np.full(len(rows), bucket, np.int64)),
-                pa.array([back[a:z].tobytes() for a, z in zip(edge, edge[1:])], pa.binary()), pa.array([each[a:z].tobytes() for a, z in zip(inner, inner[1:])], pa.binary()),
-                pa.array([int(kept.sum()) if i == 0 else 0 for i in range(len(rows))], pa.int64()),
+                pa.array([r["chunk"] for r in rows], pa.int64()), pa.array(np.full(len(rows), bucket, np.int64)), _cut(back, edge), _cut(each, inner),
+                pa.array([int(kept.sum()), *[0] * (len(rows) - 1)], pa.int64()),
             ],
             ["chunk", "bucket", "totals", "counts", "kept"],
         )
 
-    def run(batches):
-        bucket, rows = None, []
-        for b in batches:
-            for row in b.to_pylist():
-                if row["bucket"] != bucket:
-                    if rows:
-                        yield from flush(bucket, rows)
-                    bucket, rows = row["bucket"], []
-                rows.append(row)
-        if rows:
-            yield from flush(bucket, rows)
-
-    return run
+    return _by_bucket(flush)
 
 
 _BACK = "chunk long, bucket long, totals binary, counts binary, kept long"
@@ -271,9 +298,9 @@ def _advance(level: int, prior: float, least: int):
                 p = ((count + prior * before.astype(np.float64)) / (total + prior)).astype(np.float32)
                 delta = chunk.of_documents(at, np.log10(p.astype(np.float64)) - np.log10(before.astype(np.float64)))
                 # the next context is this one's word before it and itself: as often as that word came after its own context
-                often = np.full(len(chunk.number), least, np.int64)
-                often[at] = count
-                on = (chunk.place[at] > level) & (often[at - 1] >= least)
+                earlier = np.minimum(np.searchsorted(at, at - 1), max(len(at) - 1, 0))
+                rare = (at[earlier] == at - 1) & (count[earlier] < least)
+                on = (chunk.place(at) > level) & ~rare
                 yield _row(chunk=row["chunk"], alive=_packed(at[on], len(chunk.number)), p=p[on], delta=delta)
 
     return run
@@ -303,15 +330,14 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
     width = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
     by_chunk = {"bucket_by": "chunk", "buckets": width}
     slim = docs.select(F.col(key).cast("long").alias("key"), held_out(key).alias("held"), F.col(text).alias("text"))
-    chunks = space.write("chunks", slim.mapInArrow(_chunks(parameters.chunk_bytes), _CHUNK_SCHEMA), **by_chunk)
-    asked = space.write("symbols", chunks.mapInArrow(_symbol_counts, "sym long, chunk long, at int, c long"))
-    single = space.write("singles", asked.groupBy("sym").agg(F.sum("c").alias("c")).filter("c > 0"))
-    total, kinds = space.first(single.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")))
-    counts = asked.drop("c").join(single, "sym").groupBy("chunk").agg(F.collect_list(F.struct("at", "c")).alias("got"))
-    counts = space.write("counts", counts, **by_chunk)
-    root = chunks.join(counts.hint("merge"), "chunk", "left").mapInArrow(_root(total, kinds, parameters.least_count), _STATE + ", n_known binary")
+    chunks = space.write("chunks", slim.mapInArrow(_chunks(parameters.chunk_bytes), _CHUNK_SCHEMA).repartition(width, "chunk"), **by_chunk)
+    sent = chunks.drop("keys").mapInArrow(_send_symbols(width), "bucket long, chunk long, symbols binary, counts binary").repartition(width, "bucket").sortWithinPartitions("bucket", "chunk")
+    back = space.write("back", sent.mapInArrow(_by_bucket(_add), "chunk long, bucket long, totals binary, tokens long, kinds long"))
+    total, kinds = space.first(back.agg(F.coalesce(F.sum("tokens"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))))
+    counts = space.write("counts", back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals")).alias("got")), **by_chunk)
+    root = chunks.drop("keys").join(counts.hint("merge"), "chunk").mapInArrow(_root(total, kinds, parameters.least_count), _STATE + ", n_known binary")
     base = space.write("root", root, **by_chunk)
-    space.drop("symbols", "singles", "counts")
+    space.drop("back", "counts")
     state, gains, level = base.drop("n_known"), [], 0
     buckets = max(1, -(-total // parameters.bucket_tokens))
     while parameters.depth is None or level < parameters.depth:
@@ -320,6 +346,7 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
         sent = live.drop("keys").mapInArrow(_send(level, buckets), _SENT).repartition(width, "bucket").sortWithinPartitions("bucket", "chunk")
         back = space.write("back", sent.mapInArrow(_judge(parameters), _BACK))
         if not space.first(back.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
+            space.drop("back", f"state_{level - 1}")
             break
         got = space.write("got", back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals", "counts")).alias("got")), **by_chunk)
         space.drop("back")

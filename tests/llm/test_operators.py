@@ -5,6 +5,7 @@ import random
 import re
 from collections import Counter
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -206,34 +207,106 @@ def test_suffix_tree(docs, empty):
     assert suffix_tree_lm.score(empty).count() == 0
 
 
-def test_suffix_tree_keeps_rare_contexts_of_large_corpora(spark):
-    """Against a plain tree, on 100,000 tokens: a word seen a few times is a context whatever the corpus."""
+def plain_tree(said, held, least=2, prior=500.0, least_gain=3.0):
+    """Scores of the tree by its definition: {document: log10 probability}, and the retained contexts."""
+    train = [w for i, w in said.items() if not held[i]]
+    single = Counter(x for w in train for x in w)
+    chance = {(): lambda sym: (single[sym] + 1) / (sum(single.values()) + len(single) + 1)}
+    kept, level, p_of = {()}, 0, {}
+
+    def p(ctx, sym):
+        while ctx not in kept:
+            ctx = ctx[1:]
+        if not ctx:
+            return chance[()](sym)
+        if (ctx, sym) not in p_of:
+            below = float(np.float32(p(ctx[1:], sym)))
+            p_of[ctx, sym] = float(np.float32((after[ctx][sym] + prior * below) / (sum(after[ctx].values()) + prior)))
+        return p_of[ctx, sym]
+
+    after = {}
+    while True:
+        level += 1
+        seen = {}
+        for w in train:
+            for j in range(level, len(w)):
+                if (ctx := tuple(w[j - level : j]))[1:] in kept:
+                    seen.setdefault(ctx, Counter())[w[j]] += 1
+        new = set()
+        for ctx, symbols in seen.items():
+            n = sum(symbols.values())
+            below = {x: float(np.float32(p(ctx[1:], x))) for x in symbols}
+            gain = sum(c * math.log((c - 1 + prior * below[x]) / (n - 1 + prior) / below[x]) for x, c in symbols.items())
+            if n >= least and gain >= least_gain:
+                new.add(ctx)
+        if not new:
+            break
+        after |= {c: seen[c] for c in new}
+        kept |= new
+    return {i: sum(math.log10(p(tuple(w[max(0, j - level) : j]), w[j])) for j in range(len(w))) for i, w in said.items()}, kept
+
+
+def longest(kept):
+    return max(map(len, kept))
+
+
+def test_suffix_tree_against_a_plain_tree(spark):
+    """100,000 tokens in several chunks: rare words are contexts whatever the corpus, repeated passages give deep ones."""
     r = random.Random(8)
+    passage = [f"p{i}" for i in range(12)]
     texts = [" ".join(r.choice("abcdefghijklmnopqrst") for _ in range(2500)) for _ in range(40)]
-    texts += [f"rare pair follows {r.choice('abc')}" for _ in range(6)] + ["", "rare pair follows"]
-    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    got = {x["doc_id"]: x for x in suffix_tree_lm.score(docs).collect()}
-    said = {i: [*t.split(), None] for i, t in enumerate(texts)}
-    train = [w for i, w in said.items() if not got[i]["held_out"]]
-    single, prior = Counter(x for w in train for x in w), 500.0
-    after = [Counter((tuple(w[j - n : j]), w[j]) for w in train for j in range(n, len(w))) for n in (1, 2)]
-    totals, kept = Counter(), {}
-    for (ctx, _), c in [x for level in after for x in level.items()]:
-        totals[ctx] += c
-
-    def chance(ctx, sym):
-        if not ctx:
-            return (single[sym] + 1) / (sum(single.values()) + len(single) + 1)
-        p = chance(ctx[1:], sym)
-        return (after[len(ctx) - 1][ctx, sym] + prior * p) / (totals[ctx] + prior) if ctx in kept else p
-
-    for level in after:
-        gains = Counter()
-        for (ctx, sym), c in level.items():
-            p = chance(ctx[1:], sym)
-            gains[ctx] += c * math.log((c - 1 + prior * p) / (totals[ctx] - 1 + prior) / p)
-        kept |= {ctx: True for ctx, g in gains.items() if totals[ctx] >= 2 and g >= 3.0}
-    assert ("rare",) in kept and totals["rare",] < 1e-4 * sum(single.values())
+    texts += [" ".join([r.choice("abc"), *passage, r.choice("abc")]) for _ in range(40)]
+    texts += [f"rare pair follows {r.choice('abc')}" for _ in range(6)] + [None, "", "rare pair follows"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    small = suffix_tree_lm.TreeParameters(chunk_bytes=20_000, bucket_tokens=7_000)
+    got = {x["doc_id"]: x for x in suffix_tree_lm.score(docs, parameters=small).collect()}
+    said = {i: [*(t or "").split(), None] for i, t in enumerate(texts)}
+    want, kept = plain_tree(said, {i: got[i]["held_out"] for i in said})
+    assert ("rare",) in kept and longest(kept) > 3
+    for i in said:
+        assert got[i]["score"] == pytest.approx(want[i], rel=1e-7)  # the root is in double precision
+    single = Counter(x for i, w in said.items() if not got[i]["held_out"] for x in w)
+    n, v = sum(single.values()), len(single)
     for i, w in said.items():
-        want = sum(math.log10(chance(tuple(w[max(0, j - 2) : j]), w[j])) for j in range(len(w)))
-        assert got[i]["score"] == pytest.approx(want, rel=1e-9)
+        assert got[i]["base_score"] == pytest.approx(sum(math.log10((single[x] + 1) / (n + v + 1)) for x in w), rel=1e-12)
+        assert (got[i]["n_known"], got[i]["train_tokens"]) == (sum(single[x] > 0 for x in w), n)
+    shallow = suffix_tree_lm.TreeParameters(depth=1)
+    assert sum(x["score"] for x in suffix_tree_lm.score(docs, parameters=shallow).collect()) < sum(x["score"] for x in got.values())
+
+
+def test_equal_and_null_ids_are_separate_documents(spark):
+    x, unique = " ".join(f"c{i}" for i in range(60)), " ".join(f"u{i}" for i in range(70))
+    rows = [(5, x + " tail one", 1), (5, unique, 2), (6, x, 3), (None, x, 4), (None, "zz", 5), (6, x, 6)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, row_number int")
+    cut = fingerprint_log.deduplicate(docs)
+    assert {(r["row_number"], r["n_removed"]) for r in cut.collect()} == {(1, 60), (2, 0), (3, 60), (4, 60), (5, 0), (6, 60)}
+    assert cut.columns == [*docs.columns, "n_words", "n_removed", "kept_text"]
+    bytes_ = {r["row_number"]: r["n_removed"] for r in suffix_buckets.deduplicate(docs).collect()}
+    assert bytes_ == {1: len(x), 2: 0, 3: len(x), 4: 0, 5: 0, 6: len(x)}
+    assert suffix_buckets.deduplicate(docs.limit(0)).count() == 0
+
+
+def test_kept_log_cuts_later_batches(spark, tmp_path):
+    """Three batches in turn, the log opened anew for the last, against one pass over all that came so far."""
+    r = random.Random(3)
+    say = lambda n: " ".join(f"w{r.randrange(400)}" for _ in range(n))
+    shared = [say(60) for _ in range(3)]
+    rows = [(i, say(r.randrange(20, 80)) + " " + r.choice([say(50), *shared]) + " " + say(30)) for i in range(60)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    folder = str(tmp_path / "log")
+    log = fingerprint_log.FingerprintLog(spark, folder, buckets=3)
+    for first, last in ((0, 20), (20, 40), (40, 60)):
+        if first == 40:
+            log.compact()
+            assert len(log.runs) == 1
+            for run in log.runs:  # another session knows the folder only
+                spark.sql(f"DROP TABLE {log._database}.{run}")
+            log = fingerprint_log.FingerprintLog(spark, folder)
+            assert (log.buckets, len(log.runs)) == (3, 1)
+        history, batch = docs.filter(F.col("doc_id") < first), docs.filter(F.col("doc_id").between(first, last - 1))
+        got = {x["doc_id"]: x["kept_text"] for x in fingerprint_log.deduplicate_next(log, batch, history).collect()}
+        want = {x["doc_id"]: x["kept_text"] for x in fingerprint_log.deduplicate(docs.filter(F.col("doc_id") < last)).collect()}
+        assert got == {i: want[i] for i in range(first, last)}
+    plan = log._read(log.runs[0]).join(log._read(log.runs[1]).withColumnRenamed("n", "m").hint("merge"), "fp")._jdf.queryExecution().toString()
+    assert "SortMergeJoin" in plan and "Exchange hash" not in plan
+    assert log.repeated().count() > 0
