@@ -127,7 +127,7 @@ class _Entries:
         self.contexts, context = np.unique(chunk.contexts(at, level), return_inverse=True)
         code, self.first, self.of = np.unique(context * len(chunk.known) + chunk.number[at], return_index=True, return_inverse=True)
         self.context = code // max(len(chunk.known), 1)
-        self.symbols = chunk.known[code % max(len(chunk.known), 1)]
+        self.symbols = code % max(len(chunk.known), 1)
         self.counts = np.bincount(self.of[chunk.train(at)], minlength=len(code))
         self.width = np.bincount(self.context, minlength=len(self.contexts))
 
@@ -141,6 +141,16 @@ def _cut(values: np.ndarray, edge: np.ndarray) -> pa.Array:
     return pa.array([values[a:z].tobytes() for a, z in zip(edge, edge[1:])], pa.binary())
 
 
+def _cut_small(values: np.ndarray, edge: np.ndarray) -> pa.Array:
+    """Counts of each slice in one byte each where they fit, else in four; the length tells which."""
+    slices = [values[a:z] for a, z in zip(edge, edge[1:])]
+    return pa.array([x.astype(np.uint8 if x.max(initial=0) < 256 else np.uint32).tobytes() for x in slices], pa.binary())
+
+
+def _small(held: bytes, n: int) -> np.ndarray:
+    return np.frombuffer(held, np.uint8 if len(held) == n else np.uint32)
+
+
 def _send_symbols(buckets: int):
     """A row for each bucket that a chunk has symbols for."""
 
@@ -174,33 +184,36 @@ def _by_bucket(flush):
     return run
 
 
-def _add(bucket, rows):
-    """The training totals of a bucket's symbols, for every chunk that asked; their sum and number once."""
+def _add(buckets: int):
+    """The training totals of a bucket's symbols and a number for each, for every chunk that asked; sum and count once."""
+    return lambda bucket, rows: _added(buckets, bucket, rows)
+
+
+def _added(buckets: int, bucket: int, rows: list[dict]) -> pa.RecordBatch:
     column = lambda name, kind: np.concatenate([np.frombuffer(r[name], kind) for r in rows])
     symbols, of = np.unique(column("symbols", np.uint64), return_inverse=True)
     total = np.bincount(of, column("counts", np.int32), len(symbols)).astype(np.int64)
     edge = np.append(0, np.cumsum([len(r["symbols"]) // 8 for r in rows]))
     once = lambda value: pa.array([int(value), *[0] * (len(rows) - 1)], pa.int64())
     return pa.RecordBatch.from_arrays(
-        [pa.array([r["chunk"] for r in rows], pa.int64()), pa.array(np.full(len(rows), bucket, np.int64)), _cut(total[of], edge), once(total.sum()), once((total > 0).sum())],
-        ["chunk", "bucket", "totals", "tokens", "kinds"],
+        [pa.array([r["chunk"] for r in rows], pa.int64()), pa.array(np.full(len(rows), bucket, np.int64)), _cut(total[of], edge), _cut(of * buckets + bucket, edge), once(total.sum()), once((total > 0).sum())],
+        ["chunk", "bucket", "totals", "names", "tokens", "kinds"],
     )
 
 
 def _root(total: int, kinds: int, least: int):
-    """(chunk, alive, p, delta, known_words): probabilities of the root, and the positions with a context of one word."""
+    """The root's probability and the number of each symbol of a chunk, the positions with a context of one word, and what it gives each document."""
 
     def run(batches):
         for b in batches:
             for row in b.to_pylist():
-                chunk = _Chunk(row)
-                count = np.concatenate([np.frombuffer(x["totals"], np.int64) for x in sorted(row["got"], key=lambda x: x["bucket"])])
-                single = count[chunk.number]
-                p = ((single + 1) / (total + kinds + 1)).astype(np.float64)
-                on = np.append(False, single[:-1] >= least)
+                chunk, got = _Chunk(row), sorted(row["got"], key=lambda x: x["bucket"])
+                count, names = (np.concatenate([np.frombuffer(x[c], np.int64) for x in got]) for c in ("totals", "names"))
+                p = (count + 1) / (total + kinds + 1)
+                on = np.append(False, (count >= least)[chunk.number[:-1]])
                 on[chunk.first] = False
-                whole = [np.add.reduceat(x, chunk.first) for x in (np.log10(p), (single > 0).astype(np.float64))]
-                yield _row(chunk=row["chunk"], alive=np.packbits(on), p=p[on].astype(np.float32), delta=whole[0], n_known=whole[1])
+                whole = [np.add.reduceat(x[chunk.number], chunk.first) for x in (np.log10(p), (count > 0).astype(np.float64))]
+                yield _row(chunk=row["chunk"], names=names, root=p.astype(np.float32), n_known=whole[1], base=whole[0], alive=np.packbits(on), p=np.zeros(0, np.float32), delta=np.zeros(len(chunk.length)))
 
     return run
 
@@ -211,9 +224,10 @@ def _packed(at: np.ndarray, n: int) -> np.ndarray:
     return np.packbits(flags)
 
 
-def _live(row: dict, chunk: _Chunk) -> tuple[np.ndarray, np.ndarray]:
+def _live(row: dict, chunk: _Chunk, level: int) -> tuple[np.ndarray, np.ndarray]:
     alive = np.unpackbits(np.frombuffer(row["alive"], np.uint8), count=len(chunk.number))
-    return np.flatnonzero(alive), np.frombuffer(row["p"], np.float32)
+    at, p = np.flatnonzero(alive), np.frombuffer(row["p"], np.float32)
+    return at, p if level > 1 else np.frombuffer(row["root"], np.float32)[chunk.number[at]]
 
 
 def _send(level: int, buckets: int):
@@ -223,7 +237,7 @@ def _send(level: int, buckets: int):
         for b in batches:
             for row in b.to_pylist():
                 chunk = _Chunk(row)
-                at, p = _live(row, chunk)
+                at, p = _live(row, chunk, level)
                 if not len(at):
                     continue
                 e = _Entries(chunk, at, level)
@@ -231,18 +245,19 @@ def _send(level: int, buckets: int):
                 some, head = np.unique(bucket, return_index=True)
                 border = np.append(head, len(bucket))
                 inner = np.append(0, np.cumsum(e.width))[border]
+                names = np.frombuffer(row["names"], np.int64)[e.symbols]
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(e.contexts, border), _cut(e.width.astype(np.int32), border),
-                        _cut(e.symbols, inner), _cut(e.counts.astype(np.int32), inner), _cut(p[e.first], inner),
+                        pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(e.contexts, border), _cut_small(e.width, border),
+                        _cut((names & 0xFFFFFFFF).astype(np.uint32), inner), _cut((names >> 32).astype(np.uint32), inner), _cut_small(e.counts, inner), _cut(p[e.first], inner),
                     ],
-                    ["bucket", "chunk", "contexts", "width", "symbols", "counts", "p"],
+                    ["bucket", "chunk", "contexts", "width", "low", "high", "counts", "p"],
                 )
 
     return run
 
 
-_SENT = "bucket long, chunk long, contexts binary, width binary, symbols binary, counts binary, p binary"
+_SENT = "bucket long, chunk long, contexts binary, width binary, low binary, high binary, counts binary, p binary"
 
 
 def _judge(parameters: TreeParameters):
@@ -252,11 +267,12 @@ def _judge(parameters: TreeParameters):
     def flush(bucket, rows):
         column = lambda name, kind: np.concatenate([np.frombuffer(r[name], kind) for r in rows])
         size = [len(r["contexts"]) // 8 for r in rows]
-        width, symbols = column("width", np.int32), column("symbols", np.uint64)
+        width = np.concatenate([_small(r["width"], n) for r, n in zip(rows, size, strict=True)]).astype(np.int64)
+        symbols = column("low", np.uint32).astype(np.uint64) | column("high", np.uint32).astype(np.uint64) << np.uint64(32)
         contexts, context = np.unique(column("contexts", np.uint64), return_inverse=True)
         of = np.repeat(context, width)
         _, first, entry = np.unique(mix(contexts[of] * ODD + symbols), return_index=True, return_inverse=True)
-        c = np.bincount(entry, column("counts", np.int32)).astype(np.int64)
+        c = np.bincount(entry, np.concatenate([_small(r["counts"], len(r["p"]) // 4) for r in rows])).astype(np.int64)
         p, owner = column("p", np.float32)[first].astype(np.float64), of[first]
         total = np.bincount(owner, c, len(contexts)).astype(np.int64)
         seen = c > 0
@@ -279,6 +295,7 @@ def _judge(parameters: TreeParameters):
 
 _BACK = "chunk long, bucket long, totals binary, counts binary, kept long"
 _STATE = "chunk long, alive binary, p binary, delta binary"
+_ROOT = "chunk long, names binary, root binary, n_known binary, base binary"
 
 
 def _advance(level: int, prior: float, least: int):
@@ -288,7 +305,7 @@ def _advance(level: int, prior: float, least: int):
         for b in batches:
             for row in b.to_pylist():
                 chunk = _Chunk(row)
-                at, before = _live(row, chunk)
+                at, before = _live(row, chunk, level)
                 got = sorted(row["got"] or (), key=lambda x: x["bucket"])
                 e = _Entries(chunk, at, level)
                 column = lambda name: np.concatenate([np.zeros(0, np.int64), *(np.frombuffer(x[name], np.int64) for x in got)])  # noqa: E731, B023
@@ -296,7 +313,7 @@ def _advance(level: int, prior: float, least: int):
                 held = np.flatnonzero(total)
                 at, before, total, count = at[held], before[held], total[held], count[held]
                 p = ((count + prior * before.astype(np.float64)) / (total + prior)).astype(np.float32)
-                delta = chunk.of_documents(at, np.log10(p.astype(np.float64)) - np.log10(before.astype(np.float64)))
+                delta = np.frombuffer(row["delta"], np.float64) + chunk.of_documents(at, np.log10(p.astype(np.float64)) - np.log10(before.astype(np.float64)))
                 # the next context is this one's word before it and itself: as often as that word came after its own context
                 earlier = np.minimum(np.searchsorted(at, at - 1), max(len(at) - 1, 0))
                 rare = (at[earlier] == at - 1) & (count[earlier] < least)
@@ -310,13 +327,11 @@ def _results(total: int):
     def run(batches):
         for b in batches:
             for row in b.to_pylist():
-                chunk = _Chunk(row)
-                base = np.frombuffer(row["delta"], np.float64)
-                gains = [np.frombuffer(x["delta"], np.float64) for x in sorted(row["gains"] or (), key=lambda x: x["level"])]
+                n_known, base, delta = (np.frombuffer(row[c], np.float64) for c in ("n_known", "base", "delta"))
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array(row["keys"], pa.int64()), pa.array(np.frombuffer(row["held"], np.int8) == 1), pa.array(chunk.length.astype(np.int64)),
-                        pa.array(np.frombuffer(row["n_known"], np.float64).astype(np.int64)), pa.array(np.full(len(base), total, np.int64)), pa.array(base), pa.array(sum(gains, base)),
+                        pa.array(row["keys"], pa.int64()), pa.array(np.frombuffer(row["held"], np.int8) == 1), pa.array(np.frombuffer(row["length"], np.int32).astype(np.int64)),
+                        pa.array(n_known.astype(np.int64)), pa.array(np.full(len(base), total, np.int64)), pa.array(base), pa.array(base + delta),
                     ],
                     ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"],
                 )
@@ -329,41 +344,36 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
     spark, space = docs.sparkSession, Workspace(docs.sparkSession)
     width = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
     by_chunk = {"bucket_by": "chunk", "buckets": width}
+
+    def to_buckets(sent: DataFrame) -> DataFrame:
+        return sent.repartition(width, "bucket").sortWithinPartitions("bucket", "chunk")
+
     slim = docs.select(F.col(key).cast("long").alias("key"), held_out(key).alias("held"), F.col(text).alias("text"))
     chunks = space.write("chunks", slim.mapInArrow(_chunks(parameters.chunk_bytes), _CHUNK_SCHEMA).repartition(width, "chunk"), **by_chunk)
-    sent = chunks.drop("keys").mapInArrow(_send_symbols(width), "bucket long, chunk long, symbols binary, counts binary").repartition(width, "bucket").sortWithinPartitions("bucket", "chunk")
-    back = space.write("back", sent.mapInArrow(_by_bucket(_add), "chunk long, bucket long, totals binary, tokens long, kinds long"))
-    total, kinds = space.first(back.agg(F.coalesce(F.sum("tokens"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))))
-    counts = space.write("counts", back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals")).alias("got")), **by_chunk)
-    root = chunks.drop("keys").join(counts.hint("merge"), "chunk").mapInArrow(_root(total, kinds, parameters.least_count), _STATE + ", n_known binary")
-    base = space.write("root", root, **by_chunk)
-    space.drop("back", "counts")
-    state, gains, level = base.drop("n_known"), [], 0
+    plain = chunks.drop("keys")
+    sent = to_buckets(plain.mapInArrow(_send_symbols(width), "bucket long, chunk long, symbols binary, counts binary"))
+    back = sent.mapInArrow(_by_bucket(_add(width)), "chunk long, bucket long, totals binary, names binary, tokens long, kinds long")
+    got = space.write("got", back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals", "names")).alias("got"), F.sum("tokens").alias("tokens"), F.sum("kinds").alias("kinds")), **by_chunk)
+    total, kinds = space.first(got.agg(F.coalesce(F.sum("tokens"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))))
+    rooted = plain.join(got.select("chunk", "got").hint("merge"), "chunk").mapInArrow(_root(total, kinds, parameters.least_count), _ROOT + _STATE.removeprefix("chunk long"))
+    root = space.write("root", rooted, **by_chunk)
+    space.drop("got")
+    state, level = root.select("chunk", "alive", "p", "delta"), 0
     buckets = max(1, -(-total // parameters.bucket_tokens))
     while parameters.depth is None or level < parameters.depth:
         level += 1
-        live = chunks.join(state.drop("delta").hint("merge"), "chunk")
-        sent = live.drop("keys").mapInArrow(_send(level, buckets), _SENT).repartition(width, "bucket").sortWithinPartitions("bucket", "chunk")
-        back = space.write("back", sent.mapInArrow(_judge(parameters), _BACK))
-        if not space.first(back.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
-            space.drop("back", f"state_{level - 1}")
+        live = plain.join(state.hint("merge"), "chunk").join(root.select("chunk", "names", *(["root"] if level == 1 else [])).hint("merge"), "chunk")
+        back = to_buckets(live.mapInArrow(_send(level, buckets), _SENT)).mapInArrow(_judge(parameters), _BACK)
+        got = space.write("got", back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals", "counts")).alias("got"), F.sum("kept").alias("kept")), **by_chunk)
+        if not space.first(got.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
+            space.drop("got")
             break
-        got = space.write("got", back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals", "counts")).alias("got")), **by_chunk)
-        space.drop("back")
-        state = live.drop("keys").join(got.hint("merge"), "chunk", "left").mapInArrow(_advance(level, parameters.prior, parameters.least_count), _STATE)
-        state = space.write(f"state_{level}", state, **by_chunk)
-        gains.append(space.write("gains", state.select("chunk", F.lit(level).alias("level"), "delta")))
+        moved = live.drop("names").join(got.select("chunk", "got").hint("merge"), "chunk", "left")
+        state = space.write(f"state_{level}", moved.mapInArrow(_advance(level, parameters.prior, parameters.least_count), _STATE), **by_chunk)
         space.drop("got", f"state_{level - 1}")
-    found = base.select("chunk", "delta", "n_known")
-    if gains:
-        every = gains[0]
-        for more in gains[1:]:
-            every = every.unionByName(more)
-        found = found.join(every.groupBy("chunk").agg(F.collect_list(F.struct("level", "delta")).alias("gains")), "chunk", "left")
-    else:
-        found = found.withColumn("gains", F.lit(None).cast("array<struct<level:int,delta:binary>>"))
+    found = root.select("chunk", "n_known", "base").join(state.select("chunk", "delta").hint("merge"), "chunk")
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return chunks.join(found, "chunk").mapInArrow(_results(total), schema)
+    return chunks.select("chunk", "keys", "held", "length").join(found.hint("merge"), "chunk").mapInArrow(_results(total), schema)
 
 
 def op10_suffix_tree_scores(spark, sf_dir: str) -> DataFrame:
