@@ -27,9 +27,24 @@ def phased(seq: Column, n: int, gaps_us: tuple[int, int, int]) -> Column:
     ).cast("long")
 
 
+def recovered(df: DataFrame) -> DataFrame:
+    """df, checkpointed now: later readers see the very rows and partitions that were written.
+
+    The folder is the cluster's (spark.checkpoint.dir); one beside the warehouse only where none is set.
+    """
+    context = df.sparkSession.sparkContext
+    if context.getCheckpointDir() is None:
+        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or df.sparkSession.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/.recovery")
+    return df.checkpoint()
+
+
 def numbered(df: DataFrame, *order: Column | str, name: str = "seq") -> DataFrame:
-    """Global row numbers from 0 without a single-task window: range partitions, then offsets."""
-    tagged = df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__id", F.monotonically_increasing_id())
+    """Global row numbers from 0 without a single-task window: range partitions, then offsets.
+
+    The ranges come from a sample, so two runs of the exchange may cut differently; the
+    ranged rows are checkpointed once, and both sizes and rows are read from there.
+    """
+    tagged = recovered(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("__id", F.monotonically_increasing_id()))
     part, local = F.shiftrightunsigned("__id", 33), F.col("__id").bitwiseAND((1 << 33) - 1)
     sizes = tagged.groupBy(part.alias("__part")).agg(F.count("*").alias("__n"))
     before = F.sum("__n").over(Window.orderBy("__part")) - F.col("__n")
@@ -37,11 +52,19 @@ def numbered(df: DataFrame, *order: Column | str, name: str = "seq") -> DataFram
     return tagged.withColumn("__part", part).join(F.broadcast(offsets), "__part").withColumn(name, (local + F.col("__before")).cast("long")).drop("__id", "__part", "__before")
 
 
-def running_sum(df: DataFrame, value: str, seq: str = "seq", block: int = 4096, name: str = "total") -> DataFrame:
-    """Prefix sums along seq by blocks: sums inside a block, plus the totals of earlier blocks."""
-    b = F.floor(F.col(seq) / block).alias("__b")
-    totals = df.groupBy(b).agg(F.sum(value).alias("__t"))
-    ahead = totals.withColumn("__a", F.coalesce(F.sum("__t").over(Window.orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))).drop("__t")
+def running_sum(df: DataFrame, value: str, seq: str = "seq", block: int = 4096, name: str = "total", levels: int = 2) -> DataFrame:
+    """Prefix sums along a contiguous seq by blocks: sums inside a block, plus the totals of earlier blocks.
+
+    The totals are summed up the same way, `levels` times in all; only the last level's
+    one row for block ** levels rows meet in one window.
+    """
+    b = F.floor(F.col(seq) / block)
+    totals = df.groupBy(b.alias("__b")).agg(F.sum(value).alias("__t"))
+    if levels > 1:
+        ahead = running_sum(totals.withColumnRenamed("__b", "__c"), "__t", "__c", block, "__u", levels - 1).withColumnRenamed("__c", "__b")
+    else:
+        ahead = totals.withColumn("__u", F.sum("__t").over(Window.orderBy("__b").rowsBetween(Window.unboundedPreceding, 0)))
+    ahead = ahead.select("__b", (F.col("__u") - F.coalesce("__t", F.lit(0))).alias("__a"))
     local = F.sum(value).over(Window.partitionBy("__b").orderBy(seq).rowsBetween(Window.unboundedPreceding, 0))
     return df.withColumn("__b", b).withColumn(name, local).join(ahead, "__b").withColumn(name, F.col(name) + F.col("__a")).drop("__b", "__a")
 

@@ -12,7 +12,7 @@ from nway.functions import costs, sqlsurface
 from nway.operators import exact, phases, probing, residency
 from nway.plans import optimize, tree
 from nway.plans.spec import JoinSpec
-from nway.sources.tables import arrivals
+from nway.sources.tables import arrivals, numbered, running_sum
 
 D = "/root/testdata/sf0.001"
 INF = 2**62
@@ -189,3 +189,21 @@ def test_whole_tables_against_oracle(spark, name):
         con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{d}/{table}.parquet'")
     got = [tuple(r) for r in live_catalogue.QUERIES[name](spark, d).collect()]
     assert got and sorted(got) == sorted(con.execute(live_catalogue.ORACLES[name]).fetchall())
+
+
+def test_numbers_of_many_rows_are_distinct(spark):
+    """Sizes and rows of the ranges come from one exchange, also with columns that only the rows need."""
+    n = 2_000_000
+    rows = spark.range(n, numPartitions=16).select(F.pmod(F.col("id") * 7919, F.lit(n)).alias("k"), F.sha2(F.col("id").cast("string"), 256).alias("payload"))
+    got = numbered(rows, "k")
+    assert got.agg(F.count_distinct("seq"), F.min("seq"), F.max("seq"), F.sum((F.col("seq") == F.col("k")).cast("int"))).first()[0:] == (n, 0, n - 1, n)
+    assert got.select("payload", "seq").agg(F.count_distinct("seq")).first()[0] == n
+
+
+def test_prefix_sums_meet_in_one_task_for_a_row_a_million_only(spark):
+    rows = spark.range(30_000).select(F.col("id").alias("seq"), (F.col("id") % 7).alias("v"))
+    got = running_sum(rows, "v", block=16, levels=3)
+    total, want = 0, {}
+    for i in range(30_000):
+        want[i] = total = total + i % 7
+    assert dict(got.select("seq", "total").collect()) == want
