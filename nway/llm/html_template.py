@@ -25,6 +25,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_right
 from html import unescape
 
 import numpy as np
@@ -33,25 +34,33 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nway.llm.shared import join_measured, written
+from nway.llm.shared import BROADCAST_BYTES, Workspace, fresh
 
 #: Element names by role.
 BLOCK = frozenset("address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol option p pre section summary table tbody td tfoot th thead tr ul".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template textarea iframe svg math object title select".split())
+RAW = frozenset("script style noscript template textarea iframe svg title select".split())
 ASIDE = frozenset("nav footer aside form button dialog menu head".split())
 CLOSES_P = BLOCK - {"body", "html", "caption", "tbody", "td", "tfoot", "th", "thead", "tr", "option", "legend", "summary"}
 SAME_LEVEL = {"li": {"li"}, "dd": {"dd", "dt"}, "dt": {"dd", "dt"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 SIDE_WORDS = frozenset("ad ads adv advert adverts advertisement advertising sponsor sponsored promo promotion banner cookie cookies consent gdpr notice notices alert newsletter subscribe subscription popup modal overlay sidebar widget menu nav navbar navigation breadcrumb breadcrumbs footer header masthead topbar comment comments reply replies disqus respond related recommended share sharing social toolbar pagination pager login signup search skip copyright legal disclaimer".split())
+#: Inside an article these are parts of it, and the next ones say nothing of a role.
+OWN_WORDS = frozenset("header masthead legal alert search skip overlay reply".split())
+PLAIN_WORDS = frozenset("article area bar block bottom box button buttons container content div form inline inner items left link links list page post right section site slot text top unit wrap wrapper".split())
 SIDE_ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar note".split())
 
-_TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>|<(/?)([a-zA-Z][^\s/>]*)([^>]*)>""", re.S)
+_TAG = re.compile(r"<(/?)([a-zA-Z][^\s/>]*)")
+_TO_EDGE = re.compile(r"""[^>"']*""")
 _ATTRIBUTE = re.compile(r"""(class|id|role|hidden|itemprop)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+))?""", re.I)
 _LETTERS = re.compile(r"[a-z]+")
 #: Least pages for a class to be valid, and its least share of the host's pages.
 SUPPORT, SHARE = 3, 0.5
 
 
+#: A longer path is replaced by its hash, so that paths stay short however deep a page nests.
+_PATH_LIMIT, _STEP_LIMIT = 512, 64
+
+
 class _Element:
     __slots__ = ("name", "path", "side", "main", "link")
 
@@ -59,10 +68,20 @@ class _Element:
         self.name, self.path, self.side, self.main, self.link = name, path, side, main, link
 
 
+def _side_class(value: str, inside: bool) -> bool:
+    """Whether a class or id names a part beside the text; inside an article all its words must allow that."""
+    if not inside:
+        return bool(SIDE_WORDS.intersection(_LETTERS.findall(value)))
+    for name in value.split():
+        words = set(_LETTERS.findall(name))
+        if words & (SIDE_WORDS - OWN_WORDS) and words <= SIDE_WORDS | PLAIN_WORDS:
+            return True
+    return False
+
+
 def _opened(name: str, attributes: str, parent: _Element) -> _Element:
     label, side, main = "", parent.side, parent.main
     article = parent.main == 2
-    words: list[str] = []
     if attributes:
         for key, value in _ATTRIBUTE.findall(attributes):
             key, value = key.lower(), value.strip("\"'").lower()
@@ -72,26 +91,120 @@ def _opened(name: str, attributes: str, parent: _Element) -> _Element:
                 side |= value in SIDE_ROLES
                 main = max(main, int(value == "main"))
             elif key in ("class", "id"):
-                words += _LETTERS.findall(value)
-                label = label or "".join(_LETTERS.findall(value)[:2])
+                words = _LETTERS.findall(value)
+                label = label or "".join(words[:2])
+                if name == "article":
+                    side |= bool({"comment", "reply", "teaser", "related"}.intersection(words))
+                elif name not in ("body", "html", "main"):
+                    side |= _side_class(value, article)
             elif key == "itemprop" and value == "articlebody":
                 main = 2
-        side |= bool(SIDE_WORDS.intersection(words)) and name not in ("body", "html", "article", "main") or (name == "article" and bool({"comment", "reply", "teaser", "related"}.intersection(words)))
     if name in ASIDE or (name == "header" and not article):
         side = True
     if name == "article":
         main = 2
     elif name == "main":
         main = max(main, 1)
-    return _Element(name, f"{parent.path}/{name}.{label}" if label else f"{parent.path}/{name}", side, main, parent.link or name == "a")
+    step = f"{name}.{label}" if label else name
+    path = f"{parent.path}/{step if len(step) <= _STEP_LIMIT else f'{_hash(step):x}'}"
+    return _Element(name, path if len(path) <= _PATH_LIMIT else f"/{_hash(path):x}", side, main, parent.link or name == "a")
+
+
+class _Reader:
+    """Tokens of a page, each found in time linear in what it covers."""
+
+    def __init__(self, html: str):
+        self.html, self.dead, self.none = html, set(), {}
+
+    def _find(self, what: str, at: int) -> int:
+        if at >= self.none.get(what, len(self.html) + 1):
+            return -1
+        found = self.html.find(what, at)
+        if found < 0:
+            self.none[what] = at
+        return found
+
+    def tag_end(self, at: int) -> int:
+        """Place of the > that ends a tag, outside quotes; the next > at all if quotes never close; -1 if there is none."""
+        if (least := self._find(">", at)) < 0:
+            return -1
+        place, seen = at, []
+        while place not in self.dead:
+            seen.append(place)
+            edge = _TO_EDGE.match(self.html, place).end()
+            if edge >= len(self.html):
+                break
+            if self.html[edge] == ">":
+                return edge
+            place = self._find(self.html[edge], edge + 1) + 1
+            if not place:
+                break
+        self.dead.update(seen)  # from these places no tag ends
+        return least
+
+    def tokens(self, skip):
+        """(text before, kind, name, attributes) of each token; `skip` gives the end of what a raw element holds."""
+        html, at, said = self.html, 0, 0
+        while (found := html.find("<", at)) >= 0:
+            begin = found
+            if html.startswith("<!--", begin):
+                end = self._find("-->", begin + 4)
+                kind, name, attributes, at = "", "", "", end + 3 if end >= 0 else len(html)
+            elif html.startswith("<![CDATA[", begin):
+                end = self._find("]]>", begin)
+                kind, name, attributes, at = "text", "", html[begin + 9 : end if end >= 0 else len(html)], end + 3 if end >= 0 else len(html)
+            elif html.startswith(("<!", "<?"), begin):
+                end = self._find(">", begin)
+                if end < 0:
+                    at = begin + 1
+                    continue
+                kind, name, attributes, at = "", "", "", end + 1
+            else:
+                m = _TAG.match(html, begin)
+                end = self.tag_end(m.end()) if m else -1
+                if end < 0:
+                    at = begin + 1
+                    continue
+                kind, name, attributes, at = "close" if m.group(1) else "open", m.group(2).lower(), html[m.end() : end], end + 1
+            yield html[said:begin], kind, name, attributes
+            if kind == "open" and name in RAW and not attributes.rstrip().endswith("/"):
+                at = skip(name, at)
+            said = at
+        yield html[said:], "", "", ""
+
+
+class _Stack:
+    """Open elements, with the places of each name and of block-level elements."""
+
+    def __init__(self):
+        self.open, self.places, self.blocks = [_Element("", "", False, 0, False)], {}, [0]
+
+    def push(self, element: _Element) -> None:
+        self.places.setdefault(element.name, []).append(len(self.open))
+        if element.name in BLOCK:
+            self.blocks.append(len(self.open))
+        self.open.append(element)
+
+    def last(self, *names: str) -> int:
+        return max((self.places[n][-1] for n in names if self.places.get(n)), default=0)
+
+    def cut(self, depth: int) -> bool:
+        """Closes all from that depth on; whether a block-level element was among them."""
+        block = False
+        while len(self.open) > depth:
+            name = self.open.pop().name
+            self.places[name].pop()
+            if name in BLOCK:
+                self.blocks.pop()
+                block = True
+        return block
 
 
 def blocks_of(html: str) -> tuple[list[tuple[str, str, bool, int, int]], list[str]]:
     """Text blocks (text, path, aside, main level, characters in links) and the path of every tag."""
-    stack = [_Element("", "", False, 0, False)]
+    stack, reader = _Stack(), _Reader(html)
     out, tags, held, linked = [], [], [], 0
-    owner = stack[0]
-    at, n, low = 0, len(html), None
+    owner, low = stack.open[0], None
 
     def flush():
         nonlocal held, linked
@@ -104,61 +217,46 @@ def blocks_of(html: str) -> tuple[list[tuple[str, str, bool, int, int]], list[st
     def say(text):
         nonlocal owner, linked
         if not held:
-            owner = next(e for e in reversed(stack) if e.name in BLOCK or not e.name)
+            owner = stack.open[stack.blocks[-1]]
         text = unescape(text) if "&" in text else text
         held.append(text)
-        if stack[-1].link:
+        if stack.open[-1].link:
             linked += len(text)
 
-    while at < n:
-        m = _TOKEN.search(html, at)
-        if m is None:
-            say(html[at:])
-            break
-        if m.start() > at:
-            say(html[at : m.start()])
-        at = m.end()
-        name = m.group(2) or m.group(5)
-        if name is None:
-            if m.group().startswith("<![CDATA["):
-                say(m.group()[9:-3])
-            continue
-        closing, name, attributes = m.group(1) or m.group(4), name.lower(), m.group(3) or m.group(6) or ""
-        if closing:
+    def skip(name, at):
+        nonlocal low
+        low = low if low is not None else html.lower()
+        end = low.find(f"</{name}", at)
+        return low.find(">", end) + 1 or len(html) if end >= 0 else len(html)
+
+    for text, kind, name, attributes in reader.tokens(skip):
+        if text:
+            say(text)
+        if kind == "text":
+            say(attributes)
+        elif kind == "close":
             if name == "br":
                 held.append(" ")
-            depth = next((i for i in range(len(stack) - 1, 0, -1) if stack[i].name == name), 0)
-            if depth:
-                if name in BLOCK or any(e.name in BLOCK for e in stack[depth:]):
-                    flush()
-                del stack[depth:]
-            continue
-        if name in RAW and not attributes.rstrip().endswith("/"):
-            low = low if low is not None else html.lower()
-            end = low.find(f"</{name}", at)
-            stop = low.find(">", end) + 1 if end >= 0 else n
-            at = stop or n
-            continue
-        if name == "br":
+            depth = stack.last(name)
+            if depth and stack.cut(depth):
+                flush()
+        elif kind == "open" and name == "br":
             if held:
                 held.append(" ")
-            continue
-        if name in BLOCK:
-            flush()
-            if name in CLOSES_P:
-                depth = next((i for i in range(len(stack) - 1, 0, -1) if stack[i].name in BLOCK), 0)
-                if depth and stack[depth].name == "p":
-                    del stack[depth:]
-            if name in SAME_LEVEL:
-                for i in range(len(stack) - 1, 0, -1):
-                    if stack[i].name in SAME_LEVEL[name]:
-                        del stack[i:]
-                    elif stack[i].name in ("ul", "ol", "dl", "table", "select", "menu"):
-                        break
-        element = _opened(name, attributes, stack[-1])
-        tags.append(element.path)
-        if name not in VOID and not attributes.rstrip().endswith("/"):
-            stack.append(element)
+        elif kind == "open" and (name not in RAW or attributes.rstrip().endswith("/")):
+            if name in BLOCK:
+                flush()
+                if name in CLOSES_P and stack.open[stack.blocks[-1]].name == "p":
+                    stack.cut(stack.blocks[-1])
+                if name in SAME_LEVEL:
+                    barrier = stack.last("ul", "ol", "dl", "table", "select", "menu")
+                    same = [at for x in SAME_LEVEL[name] for at in stack.places.get(x, ())[bisect_right(stack.places.get(x, ()), barrier) :]]
+                    if same:
+                        stack.cut(min(same))
+            element = _opened(name, attributes, stack.open[-1])
+            tags.append(element.path)
+            if name not in VOID and not attributes.rstrip().endswith("/"):
+                stack.push(element)
     flush()
     return out, tags
 
@@ -256,21 +354,22 @@ def main_text(html: str, words: frozenset | None, slot: str | None) -> str:
     filled = [b for b in blocks if not b[2] and (words is None or f"{b[1]} {_hash(b[0]) >> 1}" not in words)]
     if level:
         return "\n".join(b[0] for b in filled if b[3] == level)
-    kept = [b for b in filled if 2 * b[4] <= len(b[0])]
+    # without a template a block of links alone counts as a menu
+    kept = filled if words is not None else [b for b in filled if 2 * b[4] <= len(b[0])]
     inside = [b for b in kept if slot and b[1].startswith(slot + "/")]
     return "\n".join(b[0] for b in inside or kept)
 
 
-def _extract(html_name: str, drop: tuple[str, ...]):
+def _extract(html_name: str, host_name: str, words_name: str, slot_name: str):
     def run(batches):
         for b in batches:
             sets: dict = {}
             out = []
-            for html, host, words, slot in zip(b.column(html_name).to_pylist(), b.column("__host").to_pylist(), b.column("__words"), b.column("__slot").to_pylist(), strict=True):
+            for html, host, words, slot in zip(b.column(html_name).to_pylist(), b.column(host_name).to_pylist(), b.column(words_name), b.column(slot_name).to_pylist(), strict=True):
                 if host not in sets:
                     sets[host] = frozenset(words.as_py()) if words.is_valid else None
                 out.append(main_text(html or "", sets[host], slot))
-            names = [c for c in b.schema.names if c not in drop]
+            names = [c for c in b.schema.names if c not in (host_name, words_name, slot_name)]
             yield pa.RecordBatch.from_arrays([*(b.column(c) for c in names), pa.array(out, pa.string()), pa.array(np.array([len(t) for t in out], np.int64))], [*names, "text", "n_chars"])
 
     return run
@@ -278,12 +377,16 @@ def _extract(html_name: str, drop: tuple[str, ...]):
 
 def extract(pages: DataFrame, url: str = "url", html: str = "html") -> DataFrame:
     """pages with text and n_chars."""
-    known = written(templates(written(occurrence_classes(pages, url, html), "template-tokens")), "templates")
-    known = known.select(F.col("host").alias("__host"), F.col("words").alias("__words"), F.col("slot").alias("__slot"))
-    plain = pages.drop("text", "n_chars", "__host", "__words", "__slot")
-    rows = join_measured(plain.withColumn("__host", host_of(F.col(url))), known, "__host", "left", 4096)
-    schema = T.StructType([f for f in plain.schema.fields]).add("text", "string").add("n_chars", "long")
-    return rows.mapInArrow(_extract(html, ("__host", "__words", "__slot")), schema)
+    space = Workspace(pages.sparkSession)
+    known = space.write("templates", templates(space.write("tokens", occurrence_classes(pages, url, html))))
+    space.drop("tokens")
+    plain = pages.drop("text", "n_chars")
+    host, words, slot = (fresh(plain, c) for c in ("host", "words", "slot"))
+    known = known.select(F.col("host").alias(host), F.col("words").alias(words), F.col("slot").alias(slot))
+    size = space.first(known.agg(F.coalesce(F.sum(64 + F.coalesce(F.length(F.concat_ws(" ", words)), F.lit(0)) + F.coalesce(F.length(slot), F.lit(0))), F.lit(0))))[0]
+    rows = plain.withColumn(host, host_of(F.col(url))).join(F.broadcast(known) if size <= BROADCAST_BYTES else known, host, "left")
+    schema = T.StructType(list(plain.schema.fields)).add("text", "string").add("n_chars", "long")
+    return rows.select(*(f"`{c}`" for c in plain.columns), host, words, slot).mapInArrow(_extract(html, host, words, slot), schema)
 
 
 def op8_html_extraction(spark, sf_dir: str) -> DataFrame:

@@ -2,9 +2,10 @@
 
 A text is cut into pre-tokens by the tokenizer's pattern, and every pre-token is encoded
 on its own, so a document's count is a sum. Leaves of the tree hold `LEAF` neighbouring
-pre-tokens (their characters and tokens); inner nodes hold sums. The pattern reads forward
-and looks at most one character ahead, so an edit at p leaves every pre-token that ends
-before p as it was: scanning restarts at the leaf of the first other one, and stops at the
+pre-tokens (their characters and tokens); inner nodes hold sums. The pattern reads forward,
+and what a pre-token is depends on at most one character behind it (two behind the
+apostrophe of a contraction), so an edit at p leaves every pre-token that ends at p - 2 or
+before as it was: scanning restarts at the leaf of the first other one, and stops at the
 first old leaf border behind the edit where a new pre-token ends as well. Only that region
 is encoded again; leaf sums are replaced and their paths to the root updated.
 
@@ -121,7 +122,7 @@ class CountTree:
             self._build(self._scan(0, len(self.text))[0])
             return
         shift = len(inserted) - (stop - place)
-        leaf, first = self._leaf_at(max(place - 1, 0))
+        leaf, first = self._leaf_at(max(place - 2, 0))
         last, at = leaf, first
         borders = {}
         while last < self.used:  # old leaf borders behind the edit, in new places

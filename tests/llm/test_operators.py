@@ -3,6 +3,7 @@
 import math
 import random
 import re
+import time
 from collections import Counter
 
 import numpy as np
@@ -310,3 +311,34 @@ def test_kept_log_cuts_later_batches(spark, tmp_path):
     plan = log._read(log.runs[0]).join(log._read(log.runs[1]).withColumnRenamed("n", "m").hint("merge"), "fp")._jdf.queryExecution().toString()
     assert "SortMergeJoin" in plan and "Exchange hash" not in plan
     assert log.repeated().count() > 0
+
+
+def test_edits_at_leaf_borders(monkeypatch):
+    monkeypatch.setattr(token_counts, "LEAF", 1)
+    counter = token_counts.counter_of(open(token_counts.VOCABULARY, "rb").read())
+    full = lambda t: len(counter.encoding.encode_ordinary(t))
+    for text in ("a 'l", "a 'r b", "x  b", "'", "y'v", "a   b"):
+        for place in range(len(text) + 1):
+            for deleted, inserted in ((0, "l"), (0, "e"), (1, ""), (0, " "), (1, "'"), (2, "ll")):
+                tree = token_counts.CountTree(counter, text)
+                tree.edit(place, deleted, inserted)
+                assert tree.tokens == full(tree.text), (text, place, deleted, inserted)
+
+
+def test_classes_inside_articles(spark):
+    page = "<body><div class='header'>top</div><article><div class='post-header'><h1>T{0}</h1></div><p class=share-price>9 {0}</p><p class=legal>l {0}</p><math><mi>x{0}</mi></math><div class='share-buttons'>share {0}</div><div class='ad-slot'>buy {0}</div><p>end {0}</p></article><div class=footer>f</div></body>"
+    rows = [(i, f"http://h{i}/", page.format(i), "x", "y") for i in range(2)] + [(9, None, None, None, None)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string, host string, words string")
+    got = {r["page_id"]: r for r in html_template.extract(pages).collect()}
+    assert [got[i]["text"].split("\n") for i in range(2)] == [[f"T{i}", f"9 {i}", f"l {i}", f"x{i}", f"end {i}"] for i in range(2)]
+    assert (got[0]["host"], got[0]["words"], got[9]["text"], got[9]["n_chars"]) == ("x", "y", "", 0)
+    assert html_template.extract(pages.limit(0)).count() == 0
+
+
+@pytest.mark.parametrize("part", ['<a href=\\"x ', '<a href="x ', '<b ">" ', "<b ", "<!x", "<div>", "</x><b>", "<b>x<hr>", "<div><li>", "<td><p>", "<b '>", "<![CDATA[", "&amp"])
+def test_broken_pages_take_time_in_proportion(part):
+    page = part * (400_000 // len(part))
+    began = time.perf_counter()
+    html_template.blocks_of(page)
+    html_template.blocks_of(page + ">")
+    assert time.perf_counter() - began < 20
