@@ -10,8 +10,8 @@ alignment with free ends in the text.
 The item index goes to the tasks in parts of at most `PART_BYTES`, one pass over the
 documents a part, so its size on an executor is bounded whatever the benchmark's.
 
-Defined results: null or empty texts and items match nothing; items below q bytes identify
-nothing and are ignored; equal items are reported each; repeated documents are reported
+Defined results: null or empty texts and items match nothing; items below q bytes (normalised)
+identify nothing and are ignored; equal items are reported each; repeated documents are reported
 each; extra columns are not returned (see `clean` for a filter that keeps all columns).
 """
 
@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from nway.llm.arrowtext import IS_WORD, LOWER, buffers, pieces, rolling
-from nway.llm.shared import documents, join_measured, written
+from nway.llm.shared import Workspace, documents, identified, join_measured
 
 Q, BUDGET = 10, 0.06
 PART_BYTES = 16 << 20
@@ -45,27 +45,31 @@ def normal(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return out, place, np.searchsorted(place, offsets, "left")
 
 
-def budget_of(m: int, q: int = Q, share: float = BUDGET) -> int:
-    """Edits allowed for m bytes; none where the lemma would leave no bound."""
-    k = int(m * share)
-    return k if m - q + 1 - k * q > 0 else 0
+def gram_of(m: int, q: int = Q, share: float = BUDGET) -> int:
+    """Length of the q-grams of an item of m bytes: shorter for short items, so that the lemma leaves a bound."""
+    return min(q, m // (int(m * share) + 1))
+
+
+def indexes(items: list[tuple[int, str]], q: int = Q, share: float = BUDGET) -> list[ItemIndex]:
+    """An index for each length of q-grams that the normalised items need."""
+    groups: dict[int, list] = {}
+    for key, text in items:
+        raw = np.frombuffer((text or "").encode(), np.uint8)
+        if len(raw):
+            out, _, _ = normal(raw, np.array([0, len(raw)]))
+            out = out[:-1] if len(out) and out[-1] == 32 else out
+            if len(out) >= q:
+                groups.setdefault(gram_of(len(out), q, share), []).append((key, out))
+    return [ItemIndex(group, n, share) for n, group in sorted(groups.items())]
 
 
 class ItemIndex:
     """q-grams of normalised items: sorted hashes with (item, place)."""
 
-    def __init__(self, items: list[tuple[int, str]], q: int = Q, share: float = BUDGET):
-        self.q, self.ids, self.texts = q, [], []
-        for key, text in items:
-            raw = np.frombuffer((text or "").encode(), np.uint8)
-            if len(raw):
-                out, _, _ = normal(raw, np.array([0, len(raw)]))
-                out = out[:-1] if len(out) and out[-1] == 32 else out
-                if len(out) >= q:
-                    self.ids.append(key)
-                    self.texts.append(out)
+    def __init__(self, items: list[tuple[int, np.ndarray]], q: int, share: float):
+        self.q, self.ids, self.texts = q, [key for key, _ in items], [out for _, out in items]
         size = np.array([len(t) for t in self.texts], np.int64)
-        self.edits = np.array([budget_of(int(m), q, share) for m in size], np.int64)
+        self.edits = (size * share).astype(np.int64)
         self.bound = size - q + 1 - self.edits * q
         grams = [rolling(t.astype(np.uint64) + np.uint64(1), q) for t in self.texts]
         every = np.concatenate(grams) if grams else np.zeros(0, np.uint64)
@@ -129,25 +133,26 @@ class ItemIndex:
 
 def _hits(items: list[tuple[int, str]], q: int, share: float):
     def run(batches):
-        index = ItemIndex(items, q, share)
+        found_by = indexes(items, q, share)
         for b in batches:
             keys = b.column("key").to_numpy(zero_copy_only=False)
             out: list[tuple] = []
             for row, _, data, offsets in pieces(*buffers(b.column("text")), _PIECE):
-                if not index.ids:
+                if not found_by:
                     break
                 text, place, bounds = normal(data, offsets)
                 found = set()
-                for doc, item, diagonal, width in index.regions(text, bounds):
-                    got = index.verify(text, int(bounds[doc]), int(bounds[doc + 1]), item, diagonal, width)
-                    if got:
-                        found.add((doc, item, *got))
+                for index in found_by:
+                    for doc, item, diagonal, width in index.regions(text, bounds):
+                        got = index.verify(text, int(bounds[doc]), int(bounds[doc + 1]), item, diagonal, width)
+                        if got:
+                            found.add((doc, index.ids[item], *got))
                 if found:
                     char = np.cumsum((data & 0xC0) != 0x80)
                     for doc, item, edits, start, stop in sorted(found):
                         zero = char[offsets[doc] - 1] if offsets[doc] else 0
                         a, z = place[start], place[stop - 1]
-                        out.append((int(keys[row + doc]), index.ids[item], int(char[a] - 1 - zero), int(char[z] - zero), edits))
+                        out.append((int(keys[row + doc]), item, int(char[a] - 1 - zero), int(char[z] - zero), edits))
             columns = zip(*out, strict=True) if out else [[]] * 5
             yield pa.RecordBatch.from_arrays([pa.array(list(v), pa.int64()) for v in columns], ["doc_id", "item_id", "start", "stop", "edits"])
 
@@ -176,10 +181,11 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", **options) -> DataFrame:
-    """docs without the rows that hold a benchmark item."""
-    bad = written(hits(docs, benchmark, key=key, **options).select(F.col("doc_id").alias("__bad")).distinct(), "contaminated")
-    rows = docs.withColumn("__bad", F.col(key).cast("long"))
-    return join_measured(rows, bad, "__bad", "left_anti", 16).drop("__bad")
+    """docs without the rows that hold a benchmark item; other rows under the same id, or without one, stay."""
+    space = Workspace(docs.sparkSession)
+    rows, row = identified(space, docs, key)
+    bad = space.write("contaminated", hits(rows, benchmark, key=row, **options).select(F.col("doc_id").alias(row)).distinct())
+    return join_measured(rows, bad, row, "left_anti", 16).select(*(f"`{c}`" for c in docs.columns))
 
 
 def op1_decontamination(spark, sf_dir: str) -> DataFrame:

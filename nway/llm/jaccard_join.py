@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 from nway.llm.arrowtext import LOWER, ODD, ODD_2, as_signed, buffers, mix, pieces, rolling, word_hashes, words
 from nway.llm.components import components
 from nway.llm.fingerprint_log import row_key
-from nway.llm.shared import Workspace, documents, join_measured
+from nway.llm.shared import Workspace, documents, identified, join_measured
 
 SHINGLE, PERCENT = 4, 85
 #: Share of the shingle space (its lowest hashes, which prefixes come from) whose frequencies are counted.
@@ -388,6 +388,18 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     )
 
 
+def representatives(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = 5, percent: int = 80) -> DataFrame:
+    """docs without the rows that a linked row precedes: the first row of each component stays.
+
+    Rows are ordered by id (null first), rows under one id by their content; rows without words stay.
+    """
+    space = Workspace(docs.sparkSession)
+    rows, row = identified(space, docs, key)
+    joined = join_components(rows, row, text, shingle, percent)
+    gone = space.write("gone", joined.filter("doc_id <> component_id").select(F.col("doc_id").alias(row)))
+    return join_measured(rows, gone, row, "left_anti", 16).select(*(f"`{c}`" for c in docs.columns))
+
+
 def _light_links(parts: DataFrame) -> DataFrame:
     """Every member of a subset links to the least member of the other size (of its own size, for equal ones)."""
     least = lambda side: F.min(F.when(F.col("side") == side, F.col("fp")))

@@ -28,7 +28,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from nway.llm.arrowtext import WORD_REGEX
-from nway.llm.shared import documents, join_measured, written
+from nway.llm.shared import Workspace, documents, fresh, identified, join_measured
 
 CAP = 3
 CELL_ROWS = 1000
@@ -64,26 +64,27 @@ def source_targets(sizes: DataFrame, cap: int = CAP) -> DataFrame:
 
 def placed(docs: DataFrame, key: str = "doc_id", source: str = "source", text: str = "text", cap: int = CAP) -> DataFrame:
     """(key, size, source_key, source_size, target, quota, place, taken) of every document; taken is what the quota makes due."""
-    return _placed(docs, key, source, text, cap)[0]
+    return _placed(Workspace(docs.sparkSession), docs, key, source, text, cap)[0]
 
 
-def _placed(docs: DataFrame, key: str, source: str, text: str, cap: int) -> tuple[DataFrame, DataFrame]:
-    """placed() and the written source_targets()."""
-    sized = written(docs.select(F.col(key).alias("key"), _source_key(F.col(source)).alias("source_key"), word_count(F.col(text)).alias("size")), "mix-sizes")
-    targets = written(source_targets(sized, cap).coalesce(1), "mix-targets")
+def _placed(space: Workspace, docs: DataFrame, key: str, source: str, text: str, cap: int, row: str | None = None) -> tuple[DataFrame, DataFrame]:
+    """placed(), with the row numbers if the column that holds them is given, and the written source_targets()."""
+    columns = [F.col(key).alias("key"), _source_key(F.col(source)).alias("source_key"), word_count(F.col(text)).alias("size")]
+    sized = space.write("sizes", docs.select(*columns, *([F.col(row).alias("row")] if row else [])))
+    targets = space.write("targets", source_targets(sized, cap).coalesce(1))
     digits = max(1, math.ceil(math.log(max(sized.count() / CELL_ROWS, 1), 16)))
     hashed = sized.withColumn("order", F.md5(F.coalesce(F.col("key").cast("string"), F.lit("")))).withColumn("cell", F.substring("order", 1, digits))
     cells = hashed.groupBy("source_key", "cell").agg(F.sum("size").alias("cell_size"))
     offset = F.sum("cell_size").over(Window.partitionBy("source_key").orderBy("cell")) - F.col("cell_size")
-    cells = written(cells.select("source_key", "cell", offset.alias("cell_offset")), "mix-cells")
-    within = Window.partitionBy("source_key", "cell").orderBy("order", "key", "size").rowsBetween(Window.unboundedPreceding, 0)
+    cells = space.write("cells", cells.select("source_key", "cell", offset.alias("cell_offset")))
+    within = Window.partitionBy("source_key", "cell").orderBy("order", "key", "size", *(["row"] if row else [])).rowsBetween(Window.unboundedPreceding, 0)
     local = hashed.withColumn("local", F.sum("size").over(within) - F.col("size"))
     rows = join_measured(join_measured(local, cells, ["source_key", "cell"]), targets, "source_key", row_bytes=64)
     place = F.col("cell_offset") + F.col("local")
     full = F.when(F.col("source_size") > 0, F.floor(F.col("quota") / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
     rest = F.col("quota") - full * F.col("source_size")
     part = F.least(F.greatest(rest - place, F.lit(0)), F.col("size"))
-    return rows.select("key", "size", "source_key", "source_size", "target", "quota", place.alias("place"), (full * F.col("size") + part).alias("taken")), targets
+    return rows.select(*(["row"] if row else []), "key", "size", "source_key", "source_size", "target", "quota", place.alias("place"), (full * F.col("size") + part).alias("taken")), targets
 
 
 def _draw(rng: np.random.Generator, good: int, bad: int, n: int) -> int:
@@ -125,7 +126,11 @@ def dealt(docs: DataFrame, key: str = "doc_id", source: str = "source", text: st
     Pieces follow from the block ranges alone, not from `taken`. The number of sources must
     fit on the driver (one small row a source); documents never go there.
     """
-    at, targets = _placed(docs, key, source, text, cap)
+    return _dealt(Workspace(docs.sparkSession), docs, key, source, text, shards, block_words, seed, cap)
+
+
+def _dealt(space: Workspace, docs: DataFrame, key: str, source: str, text: str, shards: int, block_words: int, seed: int, cap: int, row: str | None = None) -> DataFrame:
+    at, targets = _placed(space, docs, key, source, text, cap, row)
     known = {r["source_key"]: r["quota"] for r in targets.collect()}
     bounds = splitting_tree({k: -(-q // block_words) for k, q in known.items()}, shards, seed)
     ranges = docs.sparkSession.createDataFrame([(k, [x * block_words for x in v]) for k, v in bounds.items()] or [("", [0])], "source_key string, bounds array<long>")
@@ -149,21 +154,19 @@ def mix(docs: DataFrame, key: str = "doc_id", source: str = "source", text: str
     """The mix itself: one row for each piece (document, pass, shard) with its columns and text.
 
     Adds shard, shuffle_key (order within the shard), pass, from_word and to_word; a piece
-    that is not the whole document holds those words joined by a space.
+    that is not the whole document holds those words joined by a space. Rows with null or
+    equal ids are documents of their own.
     """
-    pieces = (
-        dealt(docs, key, source, text, shards, block_words, seed, cap).filter(F.size("pieces") > 0)
-        .select(F.col("key").alias("__key"), "size", F.inline("pieces")).distinct()
-    )
-    drop = [c for c in ("pass", "shard", "shuffle_key", "from_word", "to_word") if c in docs.columns]
-    rows = docs.drop(*drop).withColumn("__size", word_count(F.col(text))).withColumn("__key", F.col(key))
-    rows = rows.join(pieces.withColumnRenamed("size", "__size"), ["__key", "__size"])
+    space, own = Workspace(docs.sparkSession), ("pass", "shard", "shuffle_key", "from_word", "to_word")
+    docs, row = identified(space, docs.drop(*own), key)
+    size = fresh(docs, "piece_size")
+    pieces = _dealt(space, docs, key, source, text, shards, block_words, seed, cap, row).filter(F.size("pieces") > 0)
+    rows = docs.join(pieces.select(F.col("row").alias(row), F.col("size").alias(size), F.inline("pieces")), row)
     words = F.regexp_extract_all(F.col(text), F.lit(WORD_REGEX), F.lit(0))
-    whole = (F.col("from_word") == 0) & (F.col("to_word") == F.col("__size"))
+    whole = (F.col("from_word") == 0) & (F.col("to_word") == F.col(size))
     cut = F.array_join(F.slice(words, F.col("from_word").cast("int") + 1, (F.col("to_word") - F.col("from_word")).cast("int")), " ")
-    return rows.withColumn(text, F.when(whole, F.col(text)).otherwise(cut)).withColumn(
-        "shuffle_key", F.md5(F.concat_ws("/", F.lit(str(seed)), "shard", F.col("__key").cast("string"), "pass", "from_word"))
-    ).drop("__key", "__size")
+    place = F.md5(F.concat_ws("/", F.lit(str(seed)), "shard", F.coalesce(F.col(key).cast("string"), F.lit("")), "pass", "from_word"))
+    return rows.withColumn(text, F.when(whole, F.col(text)).otherwise(cut)).withColumn("shuffle_key", place).drop(row, size)
 
 
 def op7_mixing(spark, sf_dir: str) -> DataFrame:

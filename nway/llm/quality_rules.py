@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from nway.llm.arrowtext import WORD_REGEX
-from nway.llm.shared import documents, written
+from nway.llm.shared import Workspace, documents, fresh
 
 _SEPARATED = " \t\n\x0b\x0c\r"
 #: Fixed value: the characters counted as symbols.
@@ -106,15 +106,16 @@ def repeated_words(words: Column) -> Column:
 def with_metrics(docs: DataFrame, text: str = "text") -> DataFrame:
     """Adds the base columns: n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed."""
     t = F.coalesce(F.col(text), F.lit(""))
-    named = docs.withColumn("__words", words_of(F.col(text)))
-    w = F.col("__words")
+    name = fresh(docs, "words")
+    named = docs.withColumn(name, words_of(F.col(text)))
+    w = F.col(name)
     return named.withColumns({
         "n_words": F.size(w).cast("long"),
         "word_chars": F.length(F.translate(t, _SEPARATED, "")).cast("long"),
         "n_symbols": count_of(t, _SYMBOLS),
         "n_dup_lines": duplicate_lines(t),
         "n_repeat_words": repeated_words(w),
-    }).withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))).drop("__words")
+    }).withColumn("base_failed", (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))).drop(name)
 
 
 @dataclass(frozen=True)
@@ -158,13 +159,16 @@ def plan_cascade(docs: DataFrame, rules: list[Rule], text: str = "text", sample_
 
     The order never changes a verdict, so the sample bounds planning effort only.
     """
-    share = docs.select(text).sample(0.02, seed).limit(sample_rows)
-    base = written(with_metrics(share, text), "cascade-sample").coalesce(1)
+    space = Workspace(docs.sparkSession)
+    # few rows of each partition, as the limit brings what is drawn into one task
+    share = docs.select(text).sample(min(1.0, 2 * sample_rows / max(docs.count(), 1)), seed).limit(sample_rows)
+    base = space.write("sample", with_metrics(share, text)).coalesce(1)
     found = []
     for rule in rules:
         began = time.perf_counter()
         n, hit = base.select(F.count("*"), F.count_if(rule.rejects(F.coalesce(F.col(text), F.lit(""))))).first()
         found.append(Estimate(rule, (time.perf_counter() - began) / max(n, 1), (hit or 0) / max(n, 1)))
+    space.close()
     return sorted(found, key=lambda e: (-e.rank, e.seconds, e.rule.name))
 
 
@@ -192,7 +196,7 @@ def kept_documents(docs: DataFrame, text: str = "text", rules: list[Rule] | None
     judged = quality_filter(docs.withColumnRenamed("kept", "__kept") if "kept" in docs.columns else docs, text, rules, sample_rows)
     names = ["__kept" if c == "kept" else c for c in docs.columns]
     own = judged.select(*names, F.col("kept").alias("__verdict"))
-    return written(own, "judged").filter("__verdict").select(*[F.col(n).alias(c) for n, c in zip(names, docs.columns, strict=True)])
+    return Workspace(docs.sparkSession).write("judged", own).filter("__verdict").select(*[F.col(n).alias(c) for n, c in zip(names, docs.columns, strict=True)])
 
 
 def op3_quality_rules(spark, sf_dir: str) -> DataFrame:

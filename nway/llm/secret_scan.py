@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from nway.llm.quality_rules import let
-from nway.llm.shared import documents, join_measured, written
+from nway.llm.shared import Workspace, documents, fresh, join_measured
 
 _parse = re._parser.parse
 #: Literal alternatives that a derivation may hold before it settles for less.
@@ -199,16 +199,17 @@ def scan(docs: DataFrame, rules: tuple[SecretRule, ...] = BASE_RULES + MORE_RULE
     t = F.coalesce(F.col(text), F.lit(""))
     row_key = F.xxhash64(F.col(key), t)
     grams = sorted(set().union(*(trigrams(trigram_query(r.regex)) for r in indexed)))
-    found = written(candidates(postings(docs, row_key, t, grams), indexed), "secret-candidates")
-    known = found.select(F.col("key").alias("__key"), F.col("kinds").alias("__kinds"))
-    rows = join_measured(docs.withColumn("__key", row_key), known, "__key", "left", 64)
-    kinds = F.coalesce(F.col("__kinds"), F.array().cast("array<string>"))
+    found = Workspace(docs.sparkSession).write("candidates", candidates(postings(docs, row_key, t, grams), indexed))
+    own, found_kinds = fresh(docs, "row_hash"), fresh(docs, "found_kinds")
+    known = found.select(F.col("key").alias(own), F.col("kinds").alias(found_kinds))
+    rows = join_measured(docs.withColumn(own, row_key), known, own, "left", 64)
+    kinds = F.coalesce(F.col(found_kinds), F.array().cast("array<string>"))
     empty = F.array().cast("array<struct<start:int,rank:int,end:int>>")
     each = [
         F.when(F.array_contains(kinds, r.kind), _spans(t, r, i)).otherwise(empty) if r in indexed else _spans(t, r, i)
         for i, r in enumerate(rules)
     ]
-    return rows.withColumn("secret_spans", F.array_sort(F.concat(*each))).drop("__key", "__kinds")
+    return rows.withColumn("secret_spans", F.array_sort(F.concat(*each))).drop(own, found_kinds)
 
 
 def spans_text(spans: Column, rules: tuple[SecretRule, ...]) -> Column:

@@ -85,11 +85,6 @@ class Workspace:
             return df.collect()
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """df as a recovery table that stays until the session's database is dropped."""
-    return Workspace(df.sparkSession).write(name.replace("-", "_"), df)
-
-
 def join_measured(large: DataFrame, small: DataFrame, key: str | list[str], how: str = "inner", row_bytes: int = 32) -> DataFrame:
     """Joins with a written side: broadcast if its measured size is below the bound, else by shuffle.
 
