@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from nway.llm import decontaminate, jaccard_join, mixing, quality_rules, secret_scan
-from nway.llm.shared import join_measured, written
+from nway.llm.shared import Workspace
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -19,10 +19,8 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The least document of each component of similar documents; documents without words stay."""
-    joined = jaccard_join.join_components(docs, shingle=5, percent=80)
-    gone = written(joined.filter("doc_id <> component_id").select("doc_id").distinct(), "near-duplicates")
-    return join_measured(docs, gone, "doc_id", "left_anti", 16).select(*docs.columns)
+    """The first document of each component of similar documents; documents without words stay."""
+    return jaccard_join.representatives(docs, shingle=5, percent=80)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -52,9 +50,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for i, (name, stage) in enumerate(STAGES):
+    space, docs = Workspace(spark), spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for i, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if i < len(STAGES) - 1:
-            docs = written(docs, "pipeline-" + name.replace(" ", "-"))
+            docs = space.write(f"stage_{i}", docs)
+            space.drop(f"stage_{i - 1}")
     return docs
