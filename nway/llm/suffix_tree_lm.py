@@ -24,6 +24,7 @@ and the uniform root; extra columns are not returned; an empty table gives no ro
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -213,7 +214,7 @@ def _root(total: int, kinds: int, least: int):
                 on = np.append(False, (count >= least)[chunk.number[:-1]])
                 on[chunk.first] = False
                 whole = [np.add.reduceat(x[chunk.number], chunk.first) for x in (np.log10(p), (count > 0).astype(np.float64))]
-                yield _row(chunk=row["chunk"], names=names, root=p.astype(np.float32), n_known=whole[1], base=whole[0], alive=np.packbits(on), p=np.zeros(0, np.float32), delta=np.zeros(len(chunk.length)))
+                yield _row(chunk=row["chunk"], names=names, root=p.astype(np.float32), n_known=whole[1], base=whole[0], alive=np.packbits(on), p=np.zeros(0, np.float32), delta=np.zeros(len(chunk.length)), live=int(on.sum()))
 
     return run
 
@@ -230,8 +231,8 @@ def _live(row: dict, chunk: _Chunk, level: int) -> tuple[np.ndarray, np.ndarray]
     return at, p if level > 1 else np.frombuffer(row["root"], np.float32)[chunk.number[at]]
 
 
-def _send(level: int, buckets: int):
-    """A row for each bucket that a chunk has entries for."""
+def _send(level: int, buckets: int, turn: int, passes: int):
+    """A row for each bucket of this pass that a chunk has entries for."""
 
     def run(batches):
         for b in batches:
@@ -246,6 +247,9 @@ def _send(level: int, buckets: int):
                 border = np.append(head, len(bucket))
                 inner = np.append(0, np.cumsum(e.width))[border]
                 names = np.frombuffer(row["names"], np.int64)[e.symbols]
+                now = some * passes // buckets == turn
+                first, last = (int(np.argmax(now)), int(now.sum()) + int(np.argmax(now))) if now.any() else (0, 0)
+                some, border, inner = some[first:last], border[first : last + 1], inner[first : last + 1]
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(e.contexts, border), _cut_small(e.width, border),
@@ -294,7 +298,7 @@ def _judge(parameters: TreeParameters):
 
 
 _BACK = "chunk long, bucket long, totals binary, counts binary, kept long"
-_STATE = "chunk long, alive binary, p binary, delta binary"
+_STATE = "chunk long, alive binary, p binary, delta binary, live long"
 _ROOT = "chunk long, names binary, root binary, n_known binary, base binary"
 
 
@@ -318,7 +322,7 @@ def _advance(level: int, prior: float, least: int):
                 earlier = np.minimum(np.searchsorted(at, at - 1), max(len(at) - 1, 0))
                 rare = (at[earlier] == at - 1) & (count[earlier] < least)
                 on = (chunk.place(at) > level) & ~rare
-                yield _row(chunk=row["chunk"], alive=_packed(at[on], len(chunk.number)), p=p[on], delta=delta)
+                yield _row(chunk=row["chunk"], alive=_packed(at[on], len(chunk.number)), p=p[on], delta=delta, live=int(on.sum()))
 
     return run
 
@@ -358,19 +362,23 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
     rooted = plain.join(got.select("chunk", "got").hint("merge"), "chunk").mapInArrow(_root(total, kinds, parameters.least_count), _ROOT + _STATE.removeprefix("chunk long"))
     root = space.write("root", rooted, **by_chunk)
     space.drop("got")
-    state, level = root.select("chunk", "alive", "p", "delta"), 0
+    state, level, passes = root.select("chunk", "alive", "p", "delta", "live"), 0, 2
     buckets = max(1, -(-total // parameters.bucket_tokens))
     while parameters.depth is None or level < parameters.depth:
         level += 1
         live = plain.join(state.hint("merge"), "chunk").join(root.select("chunk", "names", *(["root"] if level == 1 else [])).hint("merge"), "chunk")
-        back = to_buckets(live.mapInArrow(_send(level, buckets), _SENT)).mapInArrow(_judge(parameters), _BACK)
-        got = space.write("got", back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals", "counts")).alias("got"), F.sum("kept").alias("kept")), **by_chunk)
-        if not space.first(got.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
-            space.drop("got")
+        if passes > 1:  # what a level sends goes out in passes of half of all tokens at most, by the contexts' hashes
+            passes = max(1, -(-2 * (space.first(state.agg(F.sum("live")))[0] or 0) // max(total, 1)))
+        turns = range(min(passes, buckets))
+        back = [space.write("back", to_buckets(live.mapInArrow(_send(level, buckets, i, len(turns)), _SENT)).mapInArrow(_judge(parameters), _BACK)) for i in turns]
+        back = reduce(DataFrame.unionByName, back)
+        if not space.first(back.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
+            space.drop("back")
             break
-        moved = live.drop("names").join(got.select("chunk", "got").hint("merge"), "chunk", "left")
+        got = back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals", "counts")).alias("got"))
+        moved = live.drop("names", "live").join(got.hint("merge"), "chunk", "left")
         state = space.write(f"state_{level}", moved.mapInArrow(_advance(level, parameters.prior, parameters.least_count), _STATE), **by_chunk)
-        space.drop("got", f"state_{level - 1}")
+        space.drop("back", f"state_{level - 1}")
     found = root.select("chunk", "n_known", "base").join(state.select("chunk", "delta").hint("merge"), "chunk")
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     return chunks.select("chunk", "keys", "held", "length").join(found.hint("merge"), "chunk").mapInArrow(_results(total), schema)
