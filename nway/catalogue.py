@@ -547,7 +547,7 @@ def _(spark, d):
     return timing.completion_times(rows, ("arr_us", "rank", "seq")).select("input", "seq", "completion")
 
 
-@query("c14_backlog")
+@query("c14_backlog", _SERVED + ", x AS (SELECT input, arr, (sw + max(arr - sw + work) OVER (ORDER BY i))::BIGINT AS completion FROM s) SELECT input, arr // 1000000 * 1000000 AS bucket_us, max(completion - arr)::BIGINT AS waiting FROM x GROUP BY 1, 2")
 def _(spark, d):
     rows = probing.tagged(w.fluctuating(spark, d)).withColumn("work", (900 + 300 * F.col("rank")).cast("long"))
     return timing.backlog(timing.completion_times(rows, ("arr_us", "rank", "seq")), SECOND)

@@ -75,17 +75,28 @@ def tagged(spec: JoinSpec) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-def arrival_effects(spec: JoinSpec, wide: bool = False) -> DataFrame:
+def arrival_effects(spec: JoinSpec, wide: bool = False, chunk_us: int = 60_000_000) -> DataFrame:
     """For each arrival of a star: earlier members of every input with its key, and the results it completes.
 
-    Prefix counts per key; no result is built. `wide` counts in decimals beyond 2**63.
+    Prefix counts per key; no result is built. A key's time line is cut into chunks that are
+    counted on their own, and a prefix over its chunks' totals is added, so a hot key is
+    spread over tasks; null keys meet nothing. `wide` counts in decimals beyond 2**63.
     """
-    before = Window.partitionBy("key").orderBy("arr_us", "rank", "seq").rowsBetween(Window.unboundedPreceding, -1)
     kind = "decimal(38,0)" if wide else "long"
-    rows = tagged(spec)
-    counted = {f"seen_{n}": F.when(F.col("key").isNull(), F.lit(0)).otherwise(F.coalesce(F.sum(F.when(F.col("input") == n, 1).otherwise(0)).over(before), F.lit(0))).cast(kind) for n in spec.names}
+    rows = tagged(spec).withColumn("__c", F.floor(F.col("arr_us") / chunk_us))
+    is_of = lambda n: F.when(F.col("input") == n, 1).otherwise(0)
+    totals = rows.filter("key is not null").groupBy("key", "__c").agg(*[F.sum(is_of(n)).alias(f"__n_{n}") for n in spec.names])
+    chunks = Window.partitionBy("key").orderBy("__c").rowsBetween(Window.unboundedPreceding, -1)
+    ahead = totals.select("key", "__c", *[F.coalesce(F.sum(f"__n_{n}").over(chunks), F.lit(0)).alias(f"__a_{n}") for n in spec.names])
+    before = Window.partitionBy("key", "__c").orderBy("arr_us", "rank", "seq").rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.join(ahead, ["key", "__c"], "left")
+    counted = {
+        f"seen_{n}": F.when(F.col("key").isNull(), F.lit(0)).otherwise(F.coalesce(F.sum(is_of(n)).over(before), F.lit(0)) + F.col(f"__a_{n}")).cast(kind)
+        for n in spec.names
+    }
     product = reduce(lambda a, b: a * b, [F.when(F.col("input") == n, F.lit(1)).otherwise(F.col(f"seen_{n}")) for n in spec.names])
-    return rows.withColumns(counted).withColumn("outputs", product.cast(kind))
+    rows = rows.withColumns(counted).withColumn("outputs", product.cast(kind))
+    return rows.select("input", "rank", "seq", "arr_us", "key", *counted, "outputs")
 
 
 def probe_trace(spec: JoinSpec, order: dict[str, tuple[str, ...]]) -> DataFrame:

@@ -6,11 +6,11 @@ from itertools import product
 import pytest
 from pyspark.sql import functions as F
 
-from nway import live_catalogue
+from nway import served_catalogue as live_catalogue
 from nway import workloads as w
 from nway.functions import costs, sqlsurface
 from nway.operators import exact, phases, probing, residency
-from nway.plans import optimize, tree
+from nway.plans import optimize, service, tree
 from nway.plans.spec import JoinSpec
 from nway.sources.tables import arrivals, numbered, running_sum
 
@@ -207,3 +207,30 @@ def test_prefix_sums_meet_in_one_task_for_a_row_a_million_only(spark):
     for i in range(30_000):
         want[i] = total = total + i % 7
     assert dict(got.select("seq", "total").collect()) == want
+
+
+@pytest.mark.parametrize("plan", [tree.flat(("s0", "s1", "s2")), tree.flat(("s2", "s1", "s0")), tree.left_deep(("s0", "s1", "s2")), tree.left_deep(("s2", "s0", "s1"))])
+def test_work_of_plans_against_a_replay(spark, plan):
+    """Tuples stored at every operator's children, one arrival after another, on one server."""
+    plain, spec = random_spec(spark, 21, n=15)
+    stored = {}  # (operator, child) -> keys of what it holds
+    hash_, move, comp = 3, 5, 2
+    clock, want = 0, {}
+    for arr, name, seq, key in sorted((arr, name, seq, key) for name, rows in plain.items() for seq, arr, key in rows):
+        path, at, work, tuples = [], plan, 0, 1
+        while not at.name:
+            path.append(at)
+            at = next(c for c in at.children if name in c.leaves())
+        for node in reversed(path):
+            own = next(c for c in node.children if name in c.leaves())
+            stored.setdefault((str(node), str(own)), []).extend([key] * tuples)
+            work += tuples * (hash_ + move)
+            for other in node.children:
+                if other is not own:
+                    tuples *= stored.get((str(node), str(other)), []).count(key)
+                    work += comp * tuples
+        clock = max(clock, 1000 * arr) + work
+        want[name, seq] = (work, tuples, clock)
+    for chunk_us in (7, 100, 10**9):  # however the time line is cut
+        got = service.served(spec, plan, (hash_, move, comp), chunk_us=chunk_us)
+        assert {(r["input"], r["seq"]): (r["work"], r["results"], r["completion"]) for r in got.collect()} == want
