@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from nway.llm.arrowtext import ODD_2, as_signed, buffers, mix, pieces, rolling, same_text, sliding_argmin, word_hashes, words
-from nway.llm.shared import Workspace, documents, fresh, identified, shared_folder, shuffles_freed
+from nway.llm.shared import Workspace, documents, fresh, identified, shared_folder, settings_held
 
 WIDTH, GRAM = 35, 18
 _MANIFEST = "version long, buckets int, runs array<string>, postings array<string>"
@@ -74,7 +74,7 @@ class FingerprintLog:
     def _write(self, rows: DataFrame) -> str:
         name = f"run_{uuid.uuid4().hex}"
         writer = rows.groupBy("fp").agg(F.sum("n").alias("n")).write.format("parquet").option("compression", "zstd")
-        with shuffles_freed(self.spark):
+        with settings_held(self.spark):
             writer.bucketBy(self.buckets, "fp").sortBy("fp").option("path", f"{self.folder}/{name}").saveAsTable(f"{self._database}.{name}")
         return name
 

@@ -46,6 +46,8 @@ FREQUENT = 1e-3
 #: Most frequent shingles that are listed; the order of the rest does not use their frequency.
 FREQUENT_MOST = 1 << 18
 TILE = 256
+#: Shingles of each side that are compared at a time.
+COMPARED = 1 << 18
 
 
 def need(n: int, m: int, percent: int = PERCENT) -> int:
@@ -218,6 +220,24 @@ def _members(k: int):
     return run
 
 
+def _runs(sets: list[np.ndarray], first: int):
+    """(start, stop) of runs of sets of about COMPARED shingles."""
+    run = np.cumsum([len(s) for s in sets]) // COMPARED if sets else np.zeros(0, np.int64)
+    edge = np.flatnonzero(np.append(True, run[1:] != run[:-1])) if len(run) else np.zeros(0, np.int64)
+    return [(int(x) + first, int(y) + first) for x, y in zip(edge, np.append(edge[1:], len(run)))]
+
+
+def _linked_by_runs(sets: list[np.ndarray], left: int, within: bool, size: np.ndarray, percent: int, part: bool):
+    """_linked() over runs of sets, so that memory is bounded whatever the sets' sizes."""
+    mine, others = _runs(sets[:left], 0), _runs(sets[left:], left)
+    pairs = [(x, y) for i, x in enumerate(mine) for y in mine[i:]] if within else [(x, y) for x in mine for y in others]
+    for (a, z), (c, e) in pairs:
+        same = (a, z) == (c, e)
+        held = size[a:z] if same else np.concatenate([size[a:z], size[c:e]])
+        for i, j in _linked(sets[a:z], None if same else sets[c:e], held, percent, part):
+            yield a + i, a + j if same else c + j - (z - a)
+
+
 def _linked(a: list[np.ndarray], b: list[np.ndarray] | None, size: np.ndarray, percent: int, part: bool):
     """Index pairs of linked sets of two lists (or within one), by counting over inverted lists.
 
@@ -274,7 +294,7 @@ def _compare(percent: int, part: bool):
         out = []
         sets = [np.frombuffer(r[2], np.uint32 if part else np.uint64) for r in every]
         size = np.array([r[3] for r in every], np.int64)
-        for i, j in _linked(sets[: len(left)], None if within else sets[len(left) :], size, percent, part):
+        for i, j in _linked_by_runs(sets, len(left), within, size, percent, part):
             x, y = root(i), root(j)
             if x != y:
                 parent[max(x, y)] = min(x, y)

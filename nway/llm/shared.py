@@ -12,7 +12,9 @@ from pyspark.sql import functions as F
 
 #: A side is broadcast only if it was written out and measured below this many bytes.
 BROADCAST_BYTES = 24 << 20
-_FREE_SHUFFLES = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+#: Held while an operator runs its own jobs: shuffle files go when a query ends, not when the
+#: driver collects garbage, and a Python worker gets batches of so many bytes at most.
+_HELD = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxBytesPerBatch": str(16 << 20)}
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -24,17 +26,19 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 @contextmanager
-def shuffles_freed(spark: SparkSession) -> Iterator[None]:
-    """Within it, a query's shuffle files go when the query ends, not when the driver collects garbage."""
-    before = spark.conf.get(_FREE_SHUFFLES, None)
-    spark.conf.set(_FREE_SHUFFLES, "true")
+def settings_held(spark: SparkSession) -> Iterator[None]:
+    """Within it the settings above hold; then the session's own come back."""
+    before = {k: spark.conf.get(k, None) for k in _HELD}
+    for k, v in _HELD.items():
+        spark.conf.set(k, v)
     try:
         yield
     finally:
-        if before is None:
-            spark.conf.unset(_FREE_SHUFFLES)
-        else:
-            spark.conf.set(_FREE_SHUFFLES, before)
+        for k, v in before.items():
+            if v is None:
+                spark.conf.unset(k)
+            else:
+                spark.conf.set(k, v)
 
 
 class Workspace:
@@ -57,7 +61,7 @@ class Workspace:
         """
         table = f"{self.database}.{name}_{uuid.uuid4().hex}"
         writer = df.write.format("parquet").option("compression", "zstd")
-        with shuffles_freed(self.spark):
+        with settings_held(self.spark):
             (writer.bucketBy(buckets, bucket_by) if bucket_by else writer).saveAsTable(table)
         self._tables.setdefault(name, []).append(table)
         return self.spark.table(table)
@@ -76,12 +80,12 @@ class Workspace:
 
     def first(self, df: DataFrame):
         """The first row of a small result."""
-        with shuffles_freed(self.spark):
+        with settings_held(self.spark):
             return df.first()
 
     def rows(self, df: DataFrame) -> list:
         """All rows of a result of bounded size."""
-        with shuffles_freed(self.spark):
+        with settings_held(self.spark):
             return df.collect()
 
 
