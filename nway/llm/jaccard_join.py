@@ -45,7 +45,7 @@ KEPT, WHOLE = 0.3, 256
 FREQUENT = 1e-3
 #: Most frequent shingles that are listed; the order of the rest does not use their frequency.
 FREQUENT_MOST = 1 << 18
-TILE = 256
+TILE = 1024
 #: Shingles of each side that are compared at a time.
 COMPARED = 1 << 18
 
@@ -273,8 +273,9 @@ def _linked(a: list[np.ndarray], b: list[np.ndarray] | None, size: np.ndarray, p
 def _compare(percent: int, part: bool):
     """Spanning forest of the links within each (pivot, band, tile pair) of a sorted partition.
 
-    With `part`, edges are pairs that stay possible, and each is given with its place.
+    With `part`, links are pairs that stay possible, and the members of any come out with their place instead.
     """
+    names = ["place", "fp"] if part else ["place", "a", "b"]
 
     def forest(rows, place):
         left = [r for r in rows if r[0] in (0, 2)]
@@ -291,7 +292,7 @@ def _compare(percent: int, part: bool):
                 x = parent[x]
             return x
 
-        out = []
+        out, met = [], set()
         sets = [np.frombuffer(r[2], np.uint32 if part else np.uint64) for r in every]
         size = np.array([r[3] for r in every], np.int64)
         for i, j in _linked_by_runs(sets, len(left), within, size, percent, part):
@@ -299,7 +300,8 @@ def _compare(percent: int, part: bool):
             if x != y:
                 parent[max(x, y)] = min(x, y)
                 out.append((place, every[i][1], every[j][1]))
-        return out
+                met.update((i, j))
+        return [(place, every[i][1]) for i in sorted(met)] if part else out
 
     def run(batches):
         group, rows, links = None, [], []
@@ -310,11 +312,11 @@ def _compare(percent: int, part: bool):
                     group, rows = key, []
                 rows.append((role, fp, tokens, n))
             if len(links) > 5000:
-                yield _columns(["place", "a", "b"], [pa.int64()] * 3, zip(*links, strict=True))
+                yield _columns(names, [pa.int64()] * len(names), zip(*links, strict=True))
                 links = []
         links += forest(rows, group)
         if links:
-            yield _columns(["place", "a", "b"], [pa.int64()] * 3, zip(*links, strict=True))
+            yield _columns(names, [pa.int64()] * len(names), zip(*links, strict=True))
 
     return run
 
@@ -365,9 +367,11 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     pivots = space.write("pivots", pivots)  # on its own, so that the next join can split a hot token
     band = F.floor(F.log(F.col("n").cast("double")) / math.log(100 / percent) + 1e-9).cast("int")
     met = lists.join(pivots, "token").select("pivot", "fp", "n").distinct()
-    groups = space.write("groups", met.withColumn("band", F.explode(F.array(band, band + 1))))
+    # a pair of one band meets in that band's group; the next band's group is for pairs across the two
+    both = met.withColumn("at", F.explode(F.array(F.struct(band.alias("band"), F.lit(True).alias("own")), F.struct((band + 1).alias("band"), F.lit(False).alias("own")))))
+    groups = space.write("groups", both.select("pivot", "fp", "n", "at.*"))
     space.drop("lists", "pivots")
-    sized = space.write("sized", groups.groupBy("pivot", "band").agg(F.count("*").alias("size")).filter("size > 1"))
+    sized = space.write("sized", groups.groupBy("pivot", "band").agg(F.count("*").alias("size"), F.bool_or("own").alias("own")).filter("size > 1 and own").drop("own"))
     live = groups.join(sized, ["pivot", "band"]).select("pivot", "band", "fp", "n", "size")
     tiles = F.ceil(F.col("size") / TILE).cast("int")
     tile = F.pmod(F.xxhash64("fp"), F.col("tiles")).cast("int")
@@ -385,12 +389,12 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
 
     def compared(dealt: DataFrame, members: DataFrame, part: bool) -> DataFrame:
         meeting = dealt.join(members, "fp").select("place", "role", "fp", "tokens", "n").repartition(width, "place").sortWithinPartitions("place")
-        return meeting.mapInArrow(_compare(percent, part), "place long, a long, b long")
+        return meeting.mapInArrow(_compare(percent, part), "place long, fp long" if part else "place long, a long, b long")
 
     # a region of each set first: only members that stay possible there are compared as a whole
     asked = space.write("asked", dealt.select("fp").distinct().join(classes, "fp"))
     regions = join_measured(sets, asked, ["key", "fp", "n"], row_bytes=24).select("fp", "n", F.col("region").alias("tokens"))
-    possible = space.write("possible", compared(dealt, regions, True).select("place", F.explode(F.array("a", "b")).alias("fp")).distinct())
+    possible = space.write("possible", compared(dealt, regions, True).distinct())
     space.drop("sets", "asked")
     left = space.write("left", dealt.join(possible, ["place", "fp"]))
     space.drop("dealt", "possible")
