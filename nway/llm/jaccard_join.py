@@ -47,7 +47,7 @@ FREQUENT = 1e-3
 FREQUENT_MOST = 1 << 18
 TILE = 1024
 #: Shingles of each side that are compared at a time.
-COMPARED = 1 << 18
+COMPARED = 1 << 16
 
 
 def need(n: int, m: int, percent: int = PERCENT) -> int:
@@ -251,11 +251,8 @@ def _linked(a: list[np.ndarray], b: list[np.ndarray] | None, size: np.ndarray, p
     _, number, times = np.unique(token, return_inverse=True, return_counts=True)
     met = np.cumsum(times > 1) - 1  # shingles of one set only never count
     owner, number = owner[times[number] > 1], met[number[times[number] > 1]]
-    bits = np.zeros((len(sets), (int(number.max(initial=0)) + 8) // 8), np.uint8)
-    np.bitwise_or.at(bits, (owner, number >> 3), (1 << (number & 7)).astype(np.uint8))
-    wide = np.zeros((len(sets), -(-bits.shape[1] // 8) * 8), np.uint8)
-    wide[:, : bits.shape[1]] = bits
-    wide = wide.view(np.uint64)
+    wide = np.zeros((len(sets), int(number.max(initial=0)) // 64 + 1), np.uint64)
+    np.bitwise_or.at(wide, (owner, number >> 6), np.uint64(1) << (number & 63).astype(np.uint64))
     for i in range(len(a)):
         other = np.arange(i + 1, len(a)) if b is None else np.arange(len(a), len(sets))
         other = other[(100 * np.minimum(size[i], size[other]) >= percent * np.maximum(size[i], size[other]))]
