@@ -12,8 +12,10 @@ histogram:
   documents share out of those lists. Members of overlapping lists meet in the group of
   the lists' least member, split by length band, and are compared there exactly.
 
-Large groups are dealt into tiles whose pairs meet in different tasks; a task reports only
-a spanning forest of the links it finds, so output stays linear in the members.
+A region of each set is compared in those groups first. Pairs that stay possible span
+components, and whole sets meet once, in the group of their component. Large groups are
+dealt into tiles of bounded size whose pairs meet in different tasks; a task reports only a
+spanning forest of the links it finds, so output stays linear in the members.
 
 Defined results: null or empty text, or text without words, has the empty set and links
 with nothing, itself included in its own component; repeated ids are separate rows that
@@ -45,7 +47,8 @@ KEPT, WHOLE = 0.3, 256
 FREQUENT = 1e-3
 #: Most frequent shingles that are listed; the order of the rest does not use their frequency.
 FREQUENT_MOST = 1 << 18
-TILE = 1024
+#: Members and shingles (by the band's largest size) of a tile.
+TILE, TILE_SHINGLES = 1024, 1 << 19
 #: Shingles of each side that are compared at a time.
 COMPARED = 1 << 16
 
@@ -121,23 +124,24 @@ def _parts(b):
 def _region_counts(batches):
     for b in batches:
         parts = [_below(np.frombuffer(x, np.uint64), REGION) for x in b.column("part").to_pylist()]
-        token, count = np.unique(np.concatenate(parts), return_counts=True) if parts else (np.zeros(0, np.uint64), np.zeros(0, np.int64))
-        yield pa.RecordBatch.from_arrays([pa.array(as_signed(token)), pa.array(count.astype(np.int64))], ["token", "c"])
+        token, count = np.unique(np.concatenate(parts).astype(np.uint32), return_counts=True) if parts else (np.zeros(0, np.uint32), np.zeros(0, np.int64))
+        yield pa.RecordBatch.from_arrays([pa.array(token.view(np.int32)), pa.array(count.astype(np.int32))], ["token", "c"])
 
 
 def _last(s: np.ndarray, frequent: np.ndarray) -> np.ndarray:
-    """Which shingles of s are frequent."""
+    """Which shingles of s are frequent, by their images in 32 bits."""
     if not len(frequent):
         return np.zeros(len(s), bool)
-    return frequent[np.minimum(np.searchsorted(frequent, s), len(frequent) - 1)] == s
+    image = s.astype(np.uint32)
+    return frequent[np.minimum(np.searchsorted(frequent, image), len(frequent) - 1)] == image
 
 
 def _prefixes(percent: int, frequent: np.ndarray, least: int):
-    """(token, fp, n) of the lists that a set of at least `least` shingles enters; token null if the kept part is too short to tell."""
+    """(token, fp) of the lists that a set of at least `least` shingles enters; token null if the kept part is too short to tell."""
 
     def run(batches):
         for b in batches:
-            tokens, fps, sizes, short = [np.zeros(0, np.uint64)], [], [], []
+            tokens, fps, short = [np.zeros(0, np.uint64)], [], []
             for fp, n, s in _parts(b):
                 if n < max(least, 1):
                     continue
@@ -146,17 +150,15 @@ def _prefixes(percent: int, frequent: np.ndarray, least: int):
                 order = s[~late]
                 if len(order) < take:
                     if len(s) < n:
-                        short.append((fp, n))
+                        short.append((None, fp))
                         continue
                     order = np.concatenate([order, s[late]])
                 tokens.append(order[:take])
                 fps.append(fp)
-                sizes.append(n)
             width = [len(t) for t in tokens[1:]]
-            lists = [np.concatenate(tokens), np.repeat(np.array(fps, np.int64), width), np.repeat(np.array(sizes, np.int64), width)]
-            yield pa.RecordBatch.from_arrays([pa.array(as_signed(lists[0])), pa.array(lists[1]), pa.array(lists[2])], ["token", "fp", "n"])
+            yield pa.RecordBatch.from_arrays([pa.array(as_signed(np.concatenate(tokens))), pa.array(np.repeat(np.array(fps, np.int64), width))], ["token", "fp"])
             if short:
-                yield _columns(["token", "fp", "n"], [pa.int64()] * 3, zip(*((None, *x) for x in short), strict=True))
+                yield _columns(["token", "fp"], [pa.int64()] * 2, zip(*short, strict=True))
 
     return run
 
@@ -170,7 +172,7 @@ def _long_prefixes(percent: int, frequent: np.ndarray):
                 s = np.frombuffer(held, np.uint64)
                 late = _last(s, frequent)
                 t = as_signed(np.concatenate([s[~late], s[late]])[: n - -(-percent * n // 100) + 1])
-                yield pa.RecordBatch.from_arrays([pa.array(t), pa.array(np.full(len(t), fp, np.int64)), pa.array(np.full(len(t), n, np.int64))], ["token", "fp", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array(t), pa.array(np.full(len(t), fp, np.int64))], ["token", "fp"])
 
     return run
 
@@ -270,11 +272,11 @@ def _linked(a: list[np.ndarray], b: list[np.ndarray] | None, size: np.ndarray, p
 def _compare(percent: int, part: bool):
     """Spanning forest of the links within each (pivot, band, tile pair) of a sorted partition.
 
-    With `part`, links are pairs that stay possible, and the members of any come out with their place instead.
+    With `part`, links are pairs that stay possible.
     """
-    names = ["place", "fp"] if part else ["place", "a", "b"]
+    names = ["a", "b"]
 
-    def forest(rows, place):
+    def forest(rows):
         left = [r for r in rows if r[0] in (0, 2)]
         right = [r for r in rows if r[0] == 1]
         within = any(r[0] == 2 for r in rows)
@@ -289,29 +291,28 @@ def _compare(percent: int, part: bool):
                 x = parent[x]
             return x
 
-        out, met = [], set()
+        out = []
         sets = [np.frombuffer(r[2], np.uint32 if part else np.uint64) for r in every]
         size = np.array([r[3] for r in every], np.int64)
         for i, j in _linked_by_runs(sets, len(left), within, size, percent, part):
             x, y = root(i), root(j)
             if x != y:
                 parent[max(x, y)] = min(x, y)
-                out.append((place, every[i][1], every[j][1]))
-                met.update((i, j))
-        return [(place, every[i][1]) for i in sorted(met)] if part else out
+                out.append((every[i][1], every[j][1]))
+        return out
 
     def run(batches):
         group, rows, links = None, [], []
         for b in batches:
             for key, role, fp, tokens, n in zip(*(b.column(c).to_pylist() for c in ("place", "role", "fp", "tokens", "n")), strict=True):
                 if key != group:
-                    links += forest(rows, group)
+                    links += forest(rows)
                     group, rows = key, []
                 rows.append((role, fp, tokens, n))
             if len(links) > 5000:
                 yield _columns(names, [pa.int64()] * len(names), zip(*links, strict=True))
                 links = []
-        links += forest(rows, group)
+        links += forest(rows)
         if links:
             yield _columns(names, [pa.int64()] * len(names), zip(*links, strict=True))
 
@@ -331,6 +332,27 @@ def choose_boundary(histogram: dict[int, int], percent: int = PERCENT, ceiling:
     return min(cost, key=lambda s: (cost[s], s))
 
 
+def _dealt(space: Workspace, met: DataFrame, percent: int) -> DataFrame:
+    """(fp, place, role) of the members of groups (pivot, fp, n), by length band and pair of tiles."""
+    step = math.log(100 / percent)
+    band = F.floor(F.log(F.col("n").cast("double")) / step + 1e-9).cast("int")
+    # a pair of one band meets in that band's group; the next band's group is for pairs across the two
+    both = met.withColumn("at", F.explode(F.array(F.struct(band.alias("band"), F.lit(True).alias("own")), F.struct((band + 1).alias("band"), F.lit(False).alias("own")))))
+    groups = space.write("groups", both.select("pivot", "fp", "at.*"))
+    sized = space.write("sized", groups.groupBy("pivot", "band").agg(F.count("*").alias("size"), F.bool_or("own").alias("own")).filter("size > 1 and own").drop("own"))
+    live = groups.join(sized, ["pivot", "band"]).select("pivot", "band", "fp", "size")
+    held = F.greatest(F.lit(16.0), F.least(F.lit(float(TILE)), TILE_SHINGLES / F.exp((F.col("band") + 1) * step)))
+    tile = F.pmod(F.xxhash64("fp"), F.col("tiles")).cast("int")
+    return (
+        live.withColumn("tiles", F.ceil(F.col("size") / held).cast("int")).withColumn("own", tile)
+        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
+        .select(
+            "fp", F.xxhash64("pivot", "band", F.least("own", "other"), F.greatest("own", "other")).alias("place"),
+            F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1).alias("role"),
+        )
+    )
+
+
 def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row of docs."""
     spark, space = docs.sparkSession, Workspace(docs.sparkSession)
@@ -341,10 +363,10 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     histogram = {r[0]: r[1] for r in space.rows(classes.groupBy("n").count())}
     n_classes = sum(histogram.values())
     boundary = choose_boundary(histogram, percent)
-    counts = sets.select("part").mapInArrow(_region_counts, "token long, c long").groupBy("token").agg(F.sum("c").alias("c"))
+    counts = sets.select("part").mapInArrow(_region_counts, "token int, c int").groupBy("token").agg(F.sum("c").alias("c"))
     # any choice of frequent shingles gives the same links; the limit bounds the list whatever the sets
     often = space.rows(counts.filter(F.col("c") > max(20.0, FREQUENT * n_classes)).orderBy(F.desc("c"), "token").limit(FREQUENT_MOST).select("token"))
-    frequent = np.sort(np.array([r[0] for r in often], np.int64).view(np.uint64))
+    frequent = np.sort(np.array([r[0] for r in often], np.int32).view(np.uint32))
     own = sets.select("fp", "n", "part")
     parts = own.filter(F.col("n") <= boundary).mapInArrow(_subsets(percent, boundary), "part long, check long, fp long, side int")
     light = space.write("light", _light_links(space.write("subsets", parts)))
@@ -355,49 +377,33 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
         asked = space.write("asked", asked.select("fp").distinct().join(classes, "fp"))
         return join_measured(slim, asked, "key", row_bytes=24).select("fp", "n", "text").mapInArrow(_members(shingle), "fp long, n long, tokens binary")
 
-    kind = "token long, fp long, n long"
+    kind = "token long, fp long"
     lists = space.write("lists", own.mapInArrow(_prefixes(percent, frequent, -(-percent * (boundary + 1) // 100)), kind))
     if space.first(short := lists.filter("token is null")) is not None:
         more = space.write("lists", whole(short).mapInArrow(_long_prefixes(percent, frequent), kind))
         lists = lists.filter("token is not null").unionByName(more)
     pivots = lists.groupBy("token").agg(F.min("fp").alias("pivot"), F.max("fp").alias("far")).filter("pivot < far").select("token", "pivot")
     pivots = space.write("pivots", pivots)  # on its own, so that the next join can split a hot token
-    band = F.floor(F.log(F.col("n").cast("double")) / math.log(100 / percent) + 1e-9).cast("int")
-    met = lists.join(pivots, "token").select("pivot", "fp", "n").distinct()
-    # a pair of one band meets in that band's group; the next band's group is for pairs across the two
-    both = met.withColumn("at", F.explode(F.array(F.struct(band.alias("band"), F.lit(True).alias("own")), F.struct((band + 1).alias("band"), F.lit(False).alias("own")))))
-    groups = space.write("groups", both.select("pivot", "fp", "n", "at.*"))
-    space.drop("lists", "pivots")
-    sized = space.write("sized", groups.groupBy("pivot", "band").agg(F.count("*").alias("size"), F.bool_or("own").alias("own")).filter("size > 1 and own").drop("own"))
-    live = groups.join(sized, ["pivot", "band"]).select("pivot", "band", "fp", "n", "size")
-    tiles = F.ceil(F.col("size") / TILE).cast("int")
-    tile = F.pmod(F.xxhash64("fp"), F.col("tiles")).cast("int")
-    dealt = (
-        live.withColumn("tiles", tiles).withColumn("own", tile)
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
-        .select(
-            "fp", F.xxhash64("pivot", "band", F.least("own", "other"), F.greatest("own", "other")).alias("place"),
-            F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1).alias("role"),
-        )
-    )
+    met = lists.join(pivots, "token").select("pivot", "fp").distinct()
+    dealt = space.write("dealt", _dealt(space, met.join(classes.select("fp", "n"), "fp"), percent))
+    space.drop("lists", "pivots", "groups", "sized")
     width = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    dealt = space.write("dealt", dealt)
-    space.drop("groups", "sized")
 
     def compared(dealt: DataFrame, members: DataFrame, part: bool) -> DataFrame:
         meeting = dealt.join(members, "fp").select("place", "role", "fp", "tokens", "n").repartition(width, "place").sortWithinPartitions("place")
-        return meeting.mapInArrow(_compare(percent, part), "place long, fp long" if part else "place long, a long, b long")
+        return meeting.mapInArrow(_compare(percent, part), "a long, b long")
 
-    # a region of each set first: only members that stay possible there are compared as a whole
+    # a region of each set first: only sets that stay possible there are compared as a whole, each with its component
     asked = space.write("asked", dealt.select("fp").distinct().join(classes, "fp"))
     regions = join_measured(sets, asked, ["key", "fp", "n"], row_bytes=24).select("fp", "n", F.col("region").alias("tokens"))
     possible = space.write("possible", compared(dealt, regions, True).distinct())
-    space.drop("sets", "asked")
-    left = space.write("left", dealt.join(possible, ["place", "fp"]))
-    space.drop("dealt", "possible")
-    heavy = compared(left, space.write("members", whole(left)), False).select("a", "b")
+    space.drop("sets", "asked", "dealt")
+    near = components(space, possible).select(F.col("root").alias("pivot"), F.col("node").alias("fp"))
+    dealt = space.write("dealt", _dealt(space, near.join(classes.select("fp", "n"), "fp"), percent))
+    space.drop("possible", "edges", "groups", "sized")
+    heavy = compared(dealt, space.write("members", whole(dealt)), False)
     links = space.write("links", light.unionByName(heavy).distinct())
-    space.drop("light", "left", "members", "asked")
+    space.drop("light", "dealt", "members", "asked")
     found = components(space, links)
     space.drop("links")
     rooted = classes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
