@@ -88,8 +88,8 @@ def _below(s: np.ndarray, share: float) -> np.ndarray:
 
 
 def _region(s: np.ndarray) -> np.ndarray:
-    """Image of the set's lowest hashes in 32 bits: images of two sets differ by no more than the sets do."""
-    return np.unique(_below(s, REGION).astype(np.uint32))
+    """Image of the set's lowest hashes in 16 bits: images of two sets differ by no more than the sets do."""
+    return np.unique(_below(s, REGION).astype(np.uint16))
 
 
 def _rows(k: int):
@@ -292,7 +292,7 @@ def _compare(percent: int, part: bool):
             return x
 
         out = []
-        sets = [np.frombuffer(r[2], np.uint32 if part else np.uint64) for r in every]
+        sets = [np.frombuffer(r[2], np.uint16 if part else np.uint64) for r in every]
         size = np.array([r[3] for r in every], np.int64)
         for i, j in _linked_by_runs(sets, len(left), within, size, percent, part):
             x, y = root(i), root(j)
