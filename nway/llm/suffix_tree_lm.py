@@ -121,12 +121,26 @@ class _Chunk:
         return np.bincount(np.searchsorted(self.first, at, "right") - 1, values, len(self.length))
 
 
+def _rows(b: pa.RecordBatch):
+    """The rows of a batch, one at a time in memory."""
+    for i in range(b.num_rows):
+        yield b.slice(i, 1).to_pylist()[0]
+
+
+def _distinct(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct values, an index of each and the number of every value's; the sort need not be stable."""
+    known, of = np.unique(values, return_inverse=True)
+    some = np.empty(len(known), np.int64)
+    some[of] = np.arange(len(values))
+    return known, some, of
+
+
 class _Entries:
-    """The distinct (context, symbol) of a chunk's live positions, in order of context, then symbol."""
+    """The distinct (context, symbol) of a chunk's live positions, in order of context, then symbol; `some` is a position of each."""
 
-    def __init__(self, chunk: _Chunk, at: np.ndarray, level: int):
-        self.contexts, context = np.unique(chunk.contexts(at, level), return_inverse=True)
-        code, self.first, self.of = np.unique(context * len(chunk.known) + chunk.number[at], return_index=True, return_inverse=True)
+    def __init__(self, chunk: _Chunk, at: np.ndarray, contexts: np.ndarray):
+        self.contexts, context = np.unique(contexts, return_inverse=True)
+        code, self.some, self.of = _distinct(context * len(chunk.known) + chunk.number[at])
         self.context = code // max(len(chunk.known), 1)
         self.symbols = code % max(len(chunk.known), 1)
         self.counts = np.bincount(self.of[chunk.train(at)], minlength=len(code))
@@ -157,7 +171,7 @@ def _send_symbols(buckets: int):
 
     def run(batches):
         for b in batches:
-            for row in b.to_pylist():
+            for row in _rows(b):
                 chunk = _Chunk(row)
                 some, head = np.unique(_bucket(chunk.known, buckets), return_index=True)
                 edge = np.append(head, len(chunk.known))
@@ -207,7 +221,7 @@ def _root(total: int, kinds: int, least: int):
 
     def run(batches):
         for b in batches:
-            for row in b.to_pylist():
+            for row in _rows(b):
                 chunk, got = _Chunk(row), sorted(row["got"], key=lambda x: x["bucket"])
                 count, names = (np.concatenate([np.frombuffer(x[c], np.int64) for x in got]) for c in ("totals", "names"))
                 p = (count + 1) / (total + kinds + 1)
@@ -236,24 +250,25 @@ def _send(level: int, buckets: int, turn: int, passes: int):
 
     def run(batches):
         for b in batches:
-            for row in b.to_pylist():
+            for row in _rows(b):
                 chunk = _Chunk(row)
                 at, p = _live(row, chunk, level)
+                found = chunk.contexts(at, level)
+                if passes > 1:
+                    now = _bucket(found, buckets) * passes // buckets == turn
+                    at, p, found = at[now], p[now], found[now]
                 if not len(at):
                     continue
-                e = _Entries(chunk, at, level)
+                e = _Entries(chunk, at, found)
                 bucket = _bucket(e.contexts, buckets)
                 some, head = np.unique(bucket, return_index=True)
                 border = np.append(head, len(bucket))
                 inner = np.append(0, np.cumsum(e.width))[border]
                 names = np.frombuffer(row["names"], np.int64)[e.symbols]
-                now = some * passes // buckets == turn
-                first, last = (int(np.argmax(now)), int(now.sum()) + int(np.argmax(now))) if now.any() else (0, 0)
-                some, border, inner = some[first:last], border[first : last + 1], inner[first : last + 1]
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(e.contexts, border), _cut_small(e.width, border),
-                        _cut((names & 0xFFFFFFFF).astype(np.uint32), inner), _cut((names >> 32).astype(np.uint32), inner), _cut_small(e.counts, inner), _cut(p[e.first], inner),
+                        _cut((names & 0xFFFFFFFF).astype(np.uint32), inner), _cut((names >> 32).astype(np.uint32), inner), _cut_small(e.counts, inner), _cut(p[e.some], inner),
                     ],
                     ["bucket", "chunk", "contexts", "width", "low", "high", "counts", "p"],
                 )
@@ -275,9 +290,9 @@ def _judge(parameters: TreeParameters):
         symbols = column("low", np.uint32).astype(np.uint64) | column("high", np.uint32).astype(np.uint64) << np.uint64(32)
         contexts, context = np.unique(column("contexts", np.uint64), return_inverse=True)
         of = np.repeat(context, width)
-        _, first, entry = np.unique(mix(contexts[of] * ODD + symbols), return_index=True, return_inverse=True)
+        _, some, entry = _distinct(mix(contexts[of] * ODD + symbols))
         c = np.bincount(entry, np.concatenate([_small(r["counts"], len(r["p"]) // 4) for r in rows])).astype(np.int64)
-        p, owner = column("p", np.float32)[first].astype(np.float64), of[first]
+        p, owner = column("p", np.float32)[some].astype(np.float64), of[some]
         total = np.bincount(owner, c, len(contexts)).astype(np.int64)
         seen = c > 0
         gain = np.bincount(owner[seen], c[seen] * np.log((c[seen] - 1 + m * p[seen]) / p[seen]), len(contexts)) - total * np.log(np.maximum(total - 1 + m, 1e-300))
@@ -307,11 +322,11 @@ def _advance(level: int, prior: float, least: int):
 
     def run(batches):
         for b in batches:
-            for row in b.to_pylist():
+            for row in _rows(b):
                 chunk = _Chunk(row)
                 at, before = _live(row, chunk, level)
                 got = sorted(row["got"] or (), key=lambda x: x["bucket"])
-                e = _Entries(chunk, at, level)
+                e = _Entries(chunk, at, chunk.contexts(at, level))
                 column = lambda name: np.concatenate([np.zeros(0, np.int64), *(np.frombuffer(x[name], np.int64) for x in got)])  # noqa: E731, B023
                 total, count = column("totals")[e.context][e.of] if len(at) else np.zeros(0, np.int64), column("counts")[e.of]
                 held = np.flatnonzero(total)
@@ -330,7 +345,7 @@ def _advance(level: int, prior: float, least: int):
 def _results(total: int):
     def run(batches):
         for b in batches:
-            for row in b.to_pylist():
+            for row in _rows(b):
                 n_known, base, delta = (np.frombuffer(row[c], np.float64) for c in ("n_known", "base", "delta"))
                 yield pa.RecordBatch.from_arrays(
                     [
