@@ -157,13 +157,19 @@ def _cut(values: np.ndarray, edge: np.ndarray) -> pa.Array:
 
 
 def _cut_small(values: np.ndarray, edge: np.ndarray) -> pa.Array:
-    """Counts of each slice in one byte each where they fit, else in four; the length tells which."""
+    """Counts of each slice in one byte each where they fit, else in four or eight; the length tells which."""
     slices = [values[a:z] for a, z in zip(edge, edge[1:])]
-    return pa.array([x.astype(np.uint8 if x.max(initial=0) < 256 else np.uint32).tobytes() for x in slices], pa.binary())
+    kinds = [np.uint8 if x.max(initial=0) < 1 << 8 else np.uint32 if x.max() < 1 << 32 else np.uint64 for x in slices]
+    return pa.array([x.astype(kind).tobytes() for x, kind in zip(slices, kinds)], pa.binary())
 
 
 def _small(held: bytes, n: int) -> np.ndarray:
-    return np.frombuffer(held, np.uint8 if len(held) == n else np.uint32)
+    return np.frombuffer(held, {n: np.uint8, 4 * n: np.uint32, 8 * n: np.uint64}[len(held)])
+
+
+def _flags(values: np.ndarray, edge: np.ndarray) -> pa.Array:
+    """The truth values of each slice, one bit each."""
+    return pa.array([np.packbits(values[a:z]).tobytes() for a, z in zip(edge, edge[1:])], pa.binary())
 
 
 def _send_symbols(buckets: int):
@@ -280,7 +286,7 @@ _SENT = "bucket long, chunk long, contexts binary, width binary, low binary, hig
 
 
 def _judge(parameters: TreeParameters):
-    """Totals of the contexts that a bucket retains, for every chunk that asked; 0 for the others."""
+    """Which contexts a bucket retains, for every chunk that asked; totals and counts of those only."""
     m = parameters.prior
 
     def flush(bucket, rows):
@@ -297,27 +303,28 @@ def _judge(parameters: TreeParameters):
         seen = c > 0
         gain = np.bincount(owner[seen], c[seen] * np.log((c[seen] - 1 + m * p[seen]) / p[seen]), len(contexts)) - total * np.log(np.maximum(total - 1 + m, 1e-300))
         kept = (total >= parameters.least_count) & (gain >= parameters.least_gain)
-        total[~kept] = 0
-        back, each = total[context], np.where(kept[of], c[entry], 0)
         edge = np.append(0, np.cumsum(size))
         inner = np.append(0, np.cumsum(width))[edge]
+        held, inside = kept[context], kept[of]
+        outer = np.append(0, np.cumsum(held))[edge]
+        within = np.append(0, np.cumsum(inside))[inner]
         return pa.RecordBatch.from_arrays(
             [
-                pa.array([r["chunk"] for r in rows], pa.int64()), pa.array(np.full(len(rows), bucket, np.int64)), _cut(back, edge), _cut(each, inner),
-                pa.array([int(kept.sum()), *[0] * (len(rows) - 1)], pa.int64()),
+                pa.array([r["chunk"] for r in rows], pa.int64()), pa.array(np.full(len(rows), bucket, np.int64)), _flags(held, edge),
+                _cut_small(total[context[held]], outer), _cut_small(c[entry[inside]], within), pa.array([int(kept.sum()), *[0] * (len(rows) - 1)], pa.int64()),
             ],
-            ["chunk", "bucket", "totals", "counts", "kept"],
+            ["chunk", "bucket", "flags", "totals", "counts", "kept"],
         )
 
     return _by_bucket(flush)
 
 
-_BACK = "chunk long, bucket long, totals binary, counts binary, kept long"
+_BACK = "chunk long, bucket long, flags binary, totals binary, counts binary, kept long"
 _STATE = "chunk long, alive binary, p binary, delta binary, live long"
 _ROOT = "chunk long, names binary, root binary, n_known binary, base binary"
 
 
-def _advance(level: int, prior: float, least: int):
+def _advance(level: int, prior: float, least: int, buckets: int):
     """Probabilities at this level where its context was retained; what they add to each document; who may go on."""
 
     def run(batches):
@@ -327,8 +334,16 @@ def _advance(level: int, prior: float, least: int):
                 at, before = _live(row, chunk, level)
                 got = sorted(row["got"] or (), key=lambda x: x["bucket"])
                 e = _Entries(chunk, at, chunk.contexts(at, level))
-                column = lambda name: np.concatenate([np.zeros(0, np.int64), *(np.frombuffer(x[name], np.int64) for x in got)])  # noqa: E731, B023
-                total, count = column("totals")[e.context][e.of] if len(at) else np.zeros(0, np.int64), column("counts")[e.of]
+                total, count = np.zeros(len(e.contexts), np.int64), np.zeros(len(e.context), np.int64)
+                some, head = np.unique(_bucket(e.contexts, buckets), return_index=True)
+                border = np.append(head, len(e.contexts))
+                inner = np.append(0, np.cumsum(e.width))[border]
+                for x, a, z, c, d in zip(got, border[:-1], border[1:], inner[:-1], inner[1:], strict=True):
+                    kept = a + np.flatnonzero(np.unpackbits(np.frombuffer(x["flags"], np.uint8), count=z - a))
+                    total[kept] = _small(x["totals"], len(kept))
+                    mine = c + np.flatnonzero(total[e.context[c:d]])
+                    count[mine] = _small(x["counts"], len(mine))
+                total, count = total[e.context][e.of], count[e.of]
                 held = np.flatnonzero(total)
                 at, before, total, count = at[held], before[held], total[held], count[held]
                 p = ((count + prior * before.astype(np.float64)) / (total + prior)).astype(np.float32)
@@ -390,9 +405,9 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
         if not space.first(back.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
             space.drop("back")
             break
-        got = back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals", "counts")).alias("got"))
+        got = back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "flags", "totals", "counts")).alias("got"))
         moved = live.drop("names", "live").join(got.hint("merge"), "chunk", "left")
-        state = space.write(f"state_{level}", moved.mapInArrow(_advance(level, parameters.prior, parameters.least_count), _STATE), **by_chunk)
+        state = space.write(f"state_{level}", moved.mapInArrow(_advance(level, parameters.prior, parameters.least_count, buckets), _STATE), **by_chunk)
         space.drop("back", f"state_{level - 1}")
     found = root.select("chunk", "n_known", "base").join(state.select("chunk", "delta").hint("merge"), "chunk")
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
