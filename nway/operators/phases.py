@@ -9,9 +9,11 @@ from pyspark.sql import functions as F
 
 from nway.operators.exact import joined
 from nway.plans.spec import JoinSpec
+from nway.sources.tables import numbered
 
 _NEVER = 2**62
 LOG = "input string, part int, probe_us long, last_dep_us long"
+_ENTRIES = "array<struct<probe_us:long,last_dep_us:long,first_dep_us:long>>"
 
 
 def idle_periods(spec: JoinSpec, threshold_us: int | None = None, bucket_us: int = 10_000_000) -> DataFrame:
@@ -30,20 +32,29 @@ def idle_periods(spec: JoinSpec, threshold_us: int | None = None, bucket_us: int
     return inside.unionByName(across).filter(F.col("end_us") - F.col("begin_us") > threshold_us)
 
 
-def disk_probes(spec: JoinSpec, idle: DataFrame, threshold_us: int, parts: int = 16, choice: str = "round_robin") -> DataFrame:
+def disk_probes(spec: JoinSpec, idle: DataFrame, threshold_us: int, parts: int = 16, choice: str = "round_robin", max_rows_per_idle: int | None = None) -> DataFrame:
     """Probe log (input, part, probe_us, last_dep_us): one disk part of one input an idle period.
 
     round_robin: input and part advance with the period's number; largest: the part with
     most tuples on disk. last_dep_us is the latest departure that the probe reads; periods
     in which nothing is on disk log nothing.
+
+    With `max_rows_per_idle` (round robin) a period reads so many rows at most, though all
+    of one departure: the part's rows are taken slice by slice, in order of departure, one
+    slice a visit. The log then has first_dep_us too, below which the probe read nothing.
     """
     m = len(spec.names)
-    periods = idle.select((F.col("begin_us") + threshold_us).alias("probe_us")).withColumn("k", F.row_number().over(Window.orderBy("probe_us")) - 1)
+    periods = numbered(idle.select((F.col("begin_us") + threshold_us).alias("probe_us")), "probe_us", name="k")
     gone = reduce(DataFrame.unionByName, [df.filter("dep_us is not null").groupBy(F.lit(n).alias("input"), "part", "dep_us").agg(F.count("*").alias("n")) for n, df in spec.inputs.items()])
     names = F.array(*[F.lit(n) for n in spec.names])
     if choice == "round_robin":
         turn = periods.withColumn("input", names[(F.col("k") % m).cast("int")]).withColumn("part", (F.floor(F.col("k") / m) % parts).cast("int"))
-        found = F.broadcast(turn).join(gone, ["input", "part"]).filter(F.col("dep_us") <= F.col("probe_us"))
+        if max_rows_per_idle:
+            upto = F.sum("n").over(Window.partitionBy("input", "part").orderBy("dep_us"))
+            slices = gone.withColumn("visit", F.floor((upto - 1) / max_rows_per_idle))
+            found = turn.withColumn("visit", F.floor(F.col("k") / (m * parts))).join(slices, ["input", "part", "visit"]).filter(F.col("dep_us") <= F.col("probe_us"))
+            return found.groupBy("input", "part", "probe_us").agg(F.max("dep_us").alias("last_dep_us"), (F.min("dep_us") - 1).alias("first_dep_us"))
+        found = turn.join(gone, ["input", "part"]).filter(F.col("dep_us") <= F.col("probe_us"))
         return found.groupBy("input", "part", "probe_us").agg(F.max("dep_us").alias("last_dep_us"))
     per = F.broadcast(periods).join(gone, F.col("dep_us") <= F.col("probe_us")).groupBy("probe_us", "input", "part").agg(F.sum("n").alias("n"), F.max("dep_us").alias("last_dep_us"))
     first = Window.partitionBy("probe_us").orderBy(F.desc("n"), "input", "part")
@@ -54,7 +65,7 @@ def kept_log(log: DataFrame, kind: str = "full") -> DataFrame:
     """'last' keeps one stamp a (input, part), which is known to repeat results of earlier probes."""
     if kind == "full":
         return log
-    return log.groupBy("input", "part").agg(F.max(F.struct("probe_us", "last_dep_us")).alias("x")).select("input", "part", "x.*")
+    return log.groupBy("input", "part").agg(F.max(F.struct(*[c for c in log.columns if c.endswith("_us")])).alias("x")).select("input", "part", "x.*")
 
 
 def _dep(n: str) -> Column:
@@ -70,8 +81,8 @@ def probe_times(names: tuple[str, ...], i: str) -> Column:
     others = [n for n in names if n != i]
     return F.transform(
         F.filter(
-            F.coalesce(F.col(f"__log_{i}"), F.array().cast("array<struct<probe_us:long,last_dep_us:long>>")),
-            lambda e: (_dep(i) <= e["last_dep_us"]) & reduce(lambda a, b: a & b, [(F.col(f"{j}_arr_us") < e["probe_us"]) & (e["probe_us"] < _dep(j)) for j in others]),
+            F.coalesce(F.col(f"__log_{i}"), F.array().cast(_ENTRIES)),
+            lambda e: (_dep(i) > e["first_dep_us"]) & (_dep(i) <= e["last_dep_us"]) & reduce(lambda a, b: a & b, [(F.col(f"{j}_arr_us") < e["probe_us"]) & (e["probe_us"] < _dep(j)) for j in others]),
         ),
         lambda e: e["probe_us"],
     )
@@ -80,13 +91,14 @@ def probe_times(names: tuple[str, ...], i: str) -> Column:
 def pair_covered(a: str, b: str) -> Column:
     """The pairwise test: the two members met in memory, or a probe of one saw the other."""
     together = (F.col(f"{a}_arr_us") < _dep(b)) & (F.col(f"{b}_arr_us") < _dep(a))
-    seen = lambda i, j: F.exists(F.coalesce(F.col(f"__log_{i}"), F.array().cast("array<struct<probe_us:long,last_dep_us:long>>")), lambda e: (_dep(i) <= e["last_dep_us"]) & (F.col(f"{j}_arr_us") < e["probe_us"]) & (e["probe_us"] < _dep(j)))
+    seen = lambda i, j: F.exists(F.coalesce(F.col(f"__log_{i}"), F.array().cast(_ENTRIES)), lambda e: (_dep(i) > e["first_dep_us"]) & (_dep(i) <= e["last_dep_us"]) & (F.col(f"{j}_arr_us") < e["probe_us"]) & (e["probe_us"] < _dep(j)))
     return together | seen(a, b) | seen(b, a)
 
 
 def with_logs(rows: DataFrame, names: tuple[str, ...], log: DataFrame) -> DataFrame:
     """Attaches each member's partition log; the log has a few rows an idle period."""
-    small = log.groupBy("input", "part").agg(F.sort_array(F.collect_list(F.struct("probe_us", "last_dep_us"))).alias("entries"))
+    first = F.col("first_dep_us") if "first_dep_us" in log.columns else F.lit(-1).cast("long")
+    small = log.groupBy("input", "part").agg(F.sort_array(F.collect_list(F.struct("probe_us", "last_dep_us", first.alias("first_dep_us")))).alias("entries"))
     for n in names:
         mine = small.filter(F.col("input") == n).select(F.col("part").alias(f"{n}_part"), F.col("entries").alias(f"__log_{n}"))
         rows = rows.join(F.broadcast(mine), f"{n}_part", "left")

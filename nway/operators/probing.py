@@ -99,6 +99,24 @@ def arrival_effects(spec: JoinSpec, wide: bool = False, chunk_us: int = 60_000_0
     return rows.select("input", "rank", "seq", "arr_us", "key", *counted, "outputs")
 
 
+def bucket_comparisons(spec: JoinSpec, order: dict[str, tuple[str, ...]], buckets: int) -> DataFrame:
+    """(input, comparisons, matches): a look-up compares with every earlier member of the key's hash bucket.
+
+    Each partial result so far meets the whole bucket of the next input; members of equal
+    key go on. Counted from prefix counts by key and by bucket.
+    """
+    coarse = JoinSpec({n: df.withColumn(spec.star_attribute(n), F.pmod(F.col(spec.star_attribute(n)), F.lit(buckets))) for n, df in spec.inputs.items()}, spec.equi)
+    wide = arrival_effects(coarse).select("input", "seq", *[F.col(f"seen_{n}").alias(f"met_{n}") for n in spec.names])
+    rows = arrival_effects(spec).join(wide, ["input", "seq"])
+    case, total = F.when(F.lit(False), F.lit(0)), F.when(F.lit(False), F.lit(0))
+    for n in spec.names:
+        tuples, met = F.lit(1), F.lit(0)
+        for other in order[n]:
+            met, tuples = met + tuples * F.col(f"met_{other}"), tuples * F.col(f"seen_{other}")
+        case, total = case.when(F.col("input") == n, met), total.when(F.col("input") == n, tuples)
+    return rows.groupBy("input").agg(F.sum(case).cast("long").alias("comparisons"), F.sum(total).cast("long").alias("matches"))
+
+
 def probe_trace(spec: JoinSpec, order: dict[str, tuple[str, ...]]) -> DataFrame:
     """Look-ups of each arrival in its order, stopping at the first miss.
 

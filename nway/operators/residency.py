@@ -119,6 +119,29 @@ def residency(spec: JoinSpec, policy: str = "none", quota: dict[str, int] | int
     return JoinSpec(out, spec.equi, spec.windows)
 
 
+def by_star(spec: JoinSpec, stars: tuple[tuple[str, ...], ...], **options) -> JoinSpec:
+    """Each star of a many-star join under its own policy run; parts and budgets are per star."""
+    held = {n: df for star in stars for n, df in residency(spec.part(star), **options).inputs.items()}
+    return JoinSpec({n: held[n] for n in spec.names}, spec.equi, spec.windows)
+
+
+def resident_results(spec: JoinSpec, ks: tuple[int, ...], shares: tuple[float, ...], policy: str, parts: int = 10) -> DataFrame:
+    """(k, w, n): results among the resident tuples of the first k inputs of a star if a share w stays.
+
+    blind: a share of each input, by number; aligned: the same share of hash partitions of
+    all inputs. From one count a key and input; no result is built.
+    """
+    per, names = None, spec.names[: max(ks)]
+    for n in names:
+        key = F.col(spec.star_attribute(n))
+        stays = [F.pmod(F.col("seq") * 48271 + 11, F.lit(1000)) < round(1000 * w) if policy == "blind" else part_of(key, parts) < round(parts * w) for w in shares]
+        counts = spec.inputs[n].groupBy(key.alias("key")).agg(*[F.count_if(s).cast("double").alias(f"{n}_{i}") for i, s in enumerate(stays)])
+        per = counts if per is None else per.join(counts, "key", "left").na.fill(0.0)
+    met = lambda k, i: reduce(lambda a, b: a * b, [F.col(f"{n}_{i}") for n in names[:k]])
+    cells = [F.struct(F.lit(k).alias("k"), F.lit(w).alias("w"), F.coalesce(F.sum(met(k, i)), F.lit(0.0)).alias("n")) for k in ks for i, w in enumerate(shares)]
+    return per.agg(F.array(*cells).alias("x")).select(F.explode("x").alias("x")).select("x.*")
+
+
 def memory_curve(spec: JoinSpec, bucket_us: int) -> DataFrame:
     """(bucket, resident, peak): tuples in memory at bucket ends, and the most so far."""
     steps = []

@@ -155,20 +155,27 @@ def spill_tree(spec: JoinSpec, names: tuple[str, ...], quota: int, parts: int =
     """Binary three-phase tree: each node keeps `quota` tuples a side, intermediates take memory too.
 
     Levels are evaluated bottom-up; a node's output arrives at its parent when it was emitted.
+    Inputs may be linked by several attribute classes, one of them at each node.
     """
     from nway.operators.phases import three_phase
     from nway.operators.residency import residency
     from nway.sources.tables import numbered
 
-    if not spec.is_star:
-        raise ValueError("the spill tree is built for one attribute class")
-    key = {n: spec.star_attribute(n) for n in names}
-    slim = lambda n: spec.inputs[n].select("seq", "arr_us", F.col(key[n]).alias("key"), F.array(F.col("seq")).alias("members"))
-    low = slim(names[0])
-    for n in names[1:]:
-        two = residency(JoinSpec({"l": low, "r": slim(n)}, (("l.key", "r.key"),)), "fifo", quota, parts)
-        out = three_phase(two).select(F.col("emit_us").alias("arr_us"), F.col("l_key").alias("key"), F.concat("l_members", "r_members").alias("members"), "phase")
-        if n == names[-1]:
-            return out.withColumnRenamed("arr_us", "emit_us")
-        low = numbered(out.drop("phase"), "arr_us", "key", "members")
-    return low
+    used = {n: sorted({s.partition(".")[2] for c in spec.classes() for s in c if s.startswith(n + ".")}) for n in names}
+    held = lambda side: F.col(side.replace(".", "__"))
+    slim = lambda n: spec.inputs[n].select("seq", "arr_us", *[F.col(a).alias(f"{n}__{a}") for a in used[n]], F.array(F.col("seq")).alias("members"))
+    order = spec.connected(tuple(names))
+    low, carried = slim(order[0]), [f"{order[0]}__{a}" for a in used[order[0]]]
+    for i, n in enumerate(order[1:], 1):
+        (left, right), *others = spec.between(set(order[:i]), n)
+        if others:
+            raise ValueError(f"{n} is linked by more than one attribute")
+        sides = {"l": low.withColumn("key", held(left)), "r": slim(n).withColumn("key", held(right))}
+        rows = three_phase(residency(JoinSpec(sides, (("l.key", "r.key"),)), "fifo", quota, parts))
+        mine = [f"{n}__{a}" for a in used[n]]
+        members = F.concat("l_members", "r_members").alias("members")
+        out = rows.select(F.col("emit_us").alias("arr_us"), members, "phase", *[F.col(f"l_{c}").alias(c) for c in carried], *[F.col(f"r_{c}").alias(c) for c in mine])
+        carried += mine
+        if i < len(order) - 1:
+            low = numbered(out.drop("phase"), "arr_us", "members")
+    return out.select(F.col("arr_us").alias("emit_us"), "members", "phase")

@@ -6,7 +6,7 @@ from itertools import product
 import pytest
 from pyspark.sql import functions as F
 
-from nway import served_catalogue as live_catalogue
+from nway import overflow_catalogue as live_catalogue
 from nway import workloads as w
 from nway.functions import costs, sqlsurface
 from nway.operators import exact, phases, probing, residency
@@ -234,3 +234,34 @@ def test_work_of_plans_against_a_replay(spark, plan):
     for chunk_us in (7, 100, 10**9):  # however the time line is cut
         got = service.served(spec, plan, (hash_, move, comp), chunk_us=chunk_us)
         assert {(r["input"], r["seq"]): (r["work"], r["results"], r["completion"]) for r in got.collect()} == want
+
+
+def test_exchange_formats_keep_values(spark, tmp_path):
+    from nway.sources.exchange import exchanged
+
+    rows = [(1, "a,b", 1.5), (2, None, None), (3, 'say "x"\nthen', -0.25), (4, "", 0.1)]
+    df = spark.createDataFrame(rows, "k long, s string, x double")
+    for kind in ("csv", "json", "orc", "parquet"):
+        back = exchanged(df, str(tmp_path / kind), kind)
+        assert back.schema == df.schema
+        assert sorted(map(tuple, back.collect())) == sorted(rows), kind
+
+
+def test_partial_reads_take_each_slice_once(spark):
+    from nway.operators.phases import disk_probes
+
+    df = lambda gone: spark.createDataFrame([(i, 10 * i, 1, 0, t) for i, t in enumerate(gone)], "seq long, arr_us long, k long, part int, dep_us long")
+    spec = JoinSpec({"a": df([5, 6, 7, 7, 9, None]), "b": df([None])}, (("a.k", "b.k"),))
+    idle = spark.createDataFrame([(100 * i, 100 * i + 50) for i in range(1, 9)], "begin_us long, end_us long")
+    log = disk_probes(spec, idle, 10, parts=1, max_rows_per_idle=2)
+    assert sorted((r["probe_us"], r["first_dep_us"], r["last_dep_us"]) for r in log.collect()) == [(110, 4, 6), (310, 6, 7), (510, 8, 9)]
+
+
+def test_flush_policies_follow_the_model(spark):
+    rows = live_catalogue.QUERIES["w08_flush_policies"](spark, "/root/testdata/sf0.001").collect()
+    assert len(rows) == 100
+    for r in rows:
+        if r["policy"] == "aligned":
+            assert abs(r["share"] - r["model"]) < 1e-6
+    blind = {(r["k"], r["w"]): r["share"] for r in rows if r["policy"] == "blind"}
+    assert all(blind[6, x] <= blind[2, x] for x in (0.2, 0.5, 0.8))
