@@ -353,6 +353,25 @@ def _dealt(space: Workspace, met: DataFrame, percent: int) -> DataFrame:
     )
 
 
+def _slots(lists: DataFrame, frequent: np.ndarray, width: int) -> DataFrame:
+    """(slot, hot, fp) of the lists: a token is its own slot; a frequent one has `width` slots and its token in hot.
+
+    Two tokens in one slot would share a pivot, which adds candidates only.
+    """
+    images = lists.sparkSession.createDataFrame([(int(x),) for x in frequent], "image long")  # FREQUENT_MOST at most
+    salt = F.xxhash64("token", F.pmod(F.xxhash64("fp"), F.lit(width)))
+    known = lists.join(F.broadcast(images), F.col("token").bitwiseAND(F.lit(0xFFFFFFFF)) == F.col("image"), "left")
+    return known.select(F.when(F.col("image").isNull(), F.col("token")).otherwise(salt).alias("slot"), F.when(F.col("image").isNotNull(), F.col("token")).alias("hot"), "fp")
+
+
+def _with_pivots(slots: DataFrame) -> DataFrame:
+    """(pivot, fp) of the lists of two sets or more: the least set of each token. Slots are bucketed, so no row moves."""
+    local = slots.groupBy("slot").agg(F.min("hot").alias("hot"), F.min("fp").alias("low"), F.max("fp").alias("high"))
+    whole = local.filter("hot is not null").groupBy("hot").agg(F.min("low").alias("least"), F.max("high").alias("most"))  # a row a frequent token
+    ends = local.join(F.broadcast(whole), "hot", "left").select("slot", F.coalesce("least", "low").alias("pivot"), F.coalesce("most", "high").alias("far"))
+    return slots.join(ends.filter("pivot < far").hint("merge"), "slot").select("pivot", "fp")
+
+
 def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", shingle: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row of docs."""
     spark, space = docs.sparkSession, Workspace(docs.sparkSession)
@@ -382,12 +401,12 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     if space.first(short := lists.filter("token is null")) is not None:
         more = space.write("lists", whole(short).mapInArrow(_long_prefixes(percent, frequent), kind))
         lists = lists.filter("token is not null").unionByName(more)
-    pivots = lists.groupBy("token").agg(F.min("fp").alias("pivot"), F.max("fp").alias("far")).filter("pivot < far").select("token", "pivot")
-    pivots = space.write("pivots", pivots)  # on its own, so that the next join can split a hot token
-    met = lists.join(pivots, "token").select("pivot", "fp").distinct()
-    dealt = space.write("dealt", _dealt(space, met.join(classes.select("fp", "n"), "fp"), percent))
-    space.drop("lists", "pivots", "groups", "sized")
     width = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    slots = space.write("slots", _slots(lists, frequent, width).repartition(width, "slot"), bucket_by="slot", buckets=width)
+    space.drop("lists")
+    met = _with_pivots(slots).distinct()
+    dealt = space.write("dealt", _dealt(space, met.join(classes.select("fp", "n"), "fp"), percent))
+    space.drop("slots", "groups", "sized")
 
     def compared(dealt: DataFrame, members: DataFrame, part: bool) -> DataFrame:
         meeting = dealt.join(members, "fp").select("place", "role", "fp", "tokens", "n").repartition(width, "place").sortWithinPartitions("place")
