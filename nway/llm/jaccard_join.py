@@ -212,12 +212,13 @@ def _members(k: int):
     def run(batches):
         for b in batches:
             want, size = b.column("fp").to_pylist(), b.column("n").to_pylist()
-            rows = []
             for first, _, data, offsets in pieces(*buffers(b.column("text"))):
+                rows = []
                 for i, s in enumerate(_sets(data, offsets, k), first):
                     if _identity(s) == want[i]:  # another text under the same id is not this set
                         rows.append((want[i], size[i], s.tobytes()))
-            yield _columns(["fp", "n", "tokens"], [pa.int64(), pa.int64(), pa.binary()], zip(*rows, strict=True) if rows else [[]] * 3)
+                if rows:
+                    yield _columns(["fp", "n", "tokens"], [pa.int64(), pa.int64(), pa.binary()], zip(*rows, strict=True))
 
     return run
 
