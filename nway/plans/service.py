@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from nway.functions.costs import CostConstants
@@ -12,6 +12,7 @@ from nway.operators.probing import arrival_effects
 from nway.plans.spec import JoinSpec
 from nway.plans.timing import completion_times
 from nway.plans.tree import PlanNode
+from nway.sources.tables import carried
 
 
 def whole_ns(costs: CostConstants, scale: int = 1) -> tuple[int, int, int]:
@@ -47,18 +48,19 @@ def served(spec: JoinSpec, plan: PlanNode, costs: tuple[int, int, int], chunk_us
     """The arrivals of a star with work and completion (ns), results and intermediate tuples under the plan.
 
     One processor serves all of the plan's operators. No result is built, so the cost is
-    linear in the arrivals whatever the results.
+    linear in the arrivals whatever the results. Nanoseconds of work are summed up in
+    decimals: an overloaded processor is done after 2**63 of them.
     """
     rows = arrival_effects(spec, chunk_us=chunk_us)
     case = lambda i: reduce(lambda c, n: c.when(F.col("input") == n, caused(plan, n, costs)[i]), spec.names, F.when(F.lit(False), F.lit(0))).cast("long")
-    rows = rows.select("input", "rank", "seq", (F.col("arr_us") * 1000).alias("arr_us"), case(0).alias("work"), case(1).alias("results"), case(2).alias("between"))
+    rows = rows.select("input", "rank", "seq", (F.col("arr_us") * 1000).alias("arr_us"), case(0).cast("decimal(20,0)").alias("work"), case(1).alias("results"), case(2).alias("between"))
     return completion_times(rows, ("arr_us", "rank", "seq"), bucket_us=1_000_000_000)
 
 
 def served_curve(done: DataFrame, bucket_us: int = 1_000_000) -> DataFrame:
     """(bucket_us, emitted, cumulative): an arrival's results appear when its service ends."""
-    per = done.filter("results > 0").groupBy((F.floor(F.col("completion") / (1000 * bucket_us)) * bucket_us).cast("long").alias("bucket_us")).agg(F.sum("results").cast("long").alias("emitted"))
-    return per.withColumn("cumulative", F.sum("emitted").over(Window.orderBy("bucket_us")))
+    per = done.filter("results > 0").groupBy((F.expr(f"completion div {1000 * bucket_us}") * bucket_us).alias("bucket_us")).agg(F.sum("results").cast("long").alias("emitted"))
+    return carried(per, "bucket_us", {"cumulative": (F.sum, "emitted")})
 
 
 def longest_wait(done: DataFrame, bucket_us: int = 1_000_000) -> DataFrame:
