@@ -12,8 +12,9 @@ histogram:
   documents share out of those lists. Members of overlapping lists meet in the group of
   the lists' least member, split by length band, and are compared there exactly.
 
-A region of each set is compared in those groups first. Pairs that stay possible span
-components, and whole sets meet once, in the group of their component. Large groups are
+A parity sketch of each set is compared in those groups first: two sketches differ in no
+more bits than their sets in shingles. Pairs that stay possible span components, and whole
+sets meet once, in the group of their component. Large groups are
 dealt into tiles of bounded size whose pairs meet in different tasks; a task reports only a
 spanning forest of the links it finds, so output stays linear in the members.
 
@@ -43,13 +44,13 @@ SHINGLE, PERCENT = 4, 85
 REGION = 0.2
 #: Share of the shingle space that is kept of each set; sets of at most WHOLE shingles are kept whole.
 KEPT, WHOLE = 0.3, 256
-#: A shingle in more than this share of all classes is frequent; bounds the list by mean set size / share.
-FREQUENT = 1e-3
+#: A shingle in more classes than this is frequent, whatever their number: with a share of them, lists would grow with the input.
+FREQUENT = 8
 #: Most frequent shingles that are listed; the order of the rest does not use their frequency.
 FREQUENT_MOST = 1 << 18
 #: Members and shingles (by the band's largest size) of a tile.
 TILE, TILE_SHINGLES = 1024, 1 << 19
-#: Shingles of each side that are compared at a time.
+#: Shingles (or 64 bits of sketches) of each side that are compared at a time.
 COMPARED = 1 << 16
 
 
@@ -87,27 +88,36 @@ def _below(s: np.ndarray, share: float) -> np.ndarray:
     return s[: np.searchsorted(s, np.uint64(int(share * 2**64)))]
 
 
-def _region(s: np.ndarray) -> np.ndarray:
-    """Image of the set's lowest hashes in 16 bits: images of two sets differ by no more than the sets do."""
-    return np.unique(_below(s, REGION).astype(np.uint16))
+def _sketch(s: np.ndarray) -> np.ndarray:
+    """Parities of the set's shingles by their lowest bits, a power of two of them and one a shingle at least."""
+    bits = max(64, 1 << (len(s) - 1).bit_length())
+    odd = np.bincount((s & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(odd.astype(np.uint8), bitorder="little").view(np.uint64)
+
+
+def _folded(sketch: np.ndarray, length: int) -> np.ndarray:
+    """The sketch that the same set has in a shorter length."""
+    while len(sketch) > length:
+        sketch = sketch[: len(sketch) // 2] ^ sketch[len(sketch) // 2 :]
+    return sketch
 
 
 def _rows(k: int):
-    """(key, n, fp, part, region) of each text; part is the set, or its lowest hashes if it is large."""
+    """(key, n, fp, part, sketch) of each text; part is the set, or its lowest hashes if it is large."""
 
     def run(batches):
         for b in batches:
-            n, fp, part, region = [], [], [], []
-            for _, _, data, offsets in pieces(*buffers(b.column("text"))):
+            for first, last, data, offsets in pieces(*buffers(b.column("text"))):
+                n, fp, part, sketch = [], [], [], []
                 for s in _sets(data, offsets, k):
                     n.append(len(s))
                     fp.append(_identity(s))
                     part.append((s if len(s) <= WHOLE else _below(s, KEPT)).tobytes())
-                    region.append(_region(s).tobytes())
-            yield pa.RecordBatch.from_arrays(
-                [b.column("key"), pa.array(n, pa.int64()), pa.array(fp, pa.int64()), pa.array(part, pa.binary()), pa.array(region, pa.binary())],
-                ["key", "n", "fp", "part", "region"],
-            )
+                    sketch.append(_sketch(s).tobytes())
+                yield pa.RecordBatch.from_arrays(
+                    [b.column("key").slice(first, last - first), pa.array(n, pa.int64()), pa.array(fp, pa.int64()), pa.array(part, pa.binary()), pa.array(sketch, pa.binary())],
+                    ["key", "n", "fp", "part", "sketch"],
+                )
 
     return run
 
@@ -244,27 +254,31 @@ def _linked_by_runs(sets: list[np.ndarray], left: int, within: bool, size: np.nd
 def _linked(a: list[np.ndarray], b: list[np.ndarray] | None, size: np.ndarray, percent: int, part: bool):
     """Index pairs of linked sets of two lists (or within one), by counting over inverted lists.
 
-    With `part` the lists hold the same region of each set only: a pair stays possible
-    unless it differs in the region by more than linked sets may differ as a whole.
+    With `part` the lists hold the sets' sketches: a pair stays possible unless they differ
+    in more bits than linked sets may differ in shingles.
     """
     sets = a if b is None else a + b
-    held = np.array([len(s) for s in sets])
-    token = np.concatenate(sets)
-    owner = np.repeat(np.arange(len(sets)), held)
-    _, number, times = np.unique(token, return_inverse=True, return_counts=True)
-    met = np.cumsum(times > 1) - 1  # shingles of one set only never count
-    owner, number = owner[times[number] > 1], met[number[times[number] > 1]]
-    wide = np.zeros((len(sets), int(number.max(initial=0)) // 64 + 1), np.uint64)
-    np.bitwise_or.at(wide, (owner, number >> 6), np.uint64(1) << (number & 63).astype(np.uint64))
+    if part:
+        least = min(len(s) for s in sets)
+        wide = np.stack([_folded(s, least) for s in sets])
+    else:
+        held = np.array([len(s) for s in sets])
+        token = np.concatenate(sets)
+        owner = np.repeat(np.arange(len(sets)), held)
+        _, number, times = np.unique(token, return_inverse=True, return_counts=True)
+        met = np.cumsum(times > 1) - 1  # shingles of one set only never count
+        owner, number = owner[times[number] > 1], met[number[times[number] > 1]]
+        wide = np.zeros((len(sets), int(number.max(initial=0)) // 64 + 1), np.uint64)
+        np.bitwise_or.at(wide, (owner, number >> 6), np.uint64(1) << (number & 63).astype(np.uint64))
     for i in range(len(a)):
         other = np.arange(i + 1, len(a)) if b is None else np.arange(len(a), len(sets))
         other = other[(100 * np.minimum(size[i], size[other]) >= percent * np.maximum(size[i], size[other]))]
         if len(other):
-            common = np.bitwise_count(wide[i] & wide[other]).sum(1)
             whole = size[i] + size[other]
             if part:
-                good = held[i] + held[other] - 2 * common <= whole - 2 * -(-percent * whole // (100 + percent))
+                good = np.bitwise_count(wide[i] ^ wide[other]).sum(1) <= whole - 2 * -(-percent * whole // (100 + percent))
             else:
+                common = np.bitwise_count(wide[i] & wide[other]).sum(1)
                 good = 100 * common >= percent * (whole - common)
             for j in other[good]:
                 yield i, int(j)
@@ -293,7 +307,7 @@ def _compare(percent: int, part: bool):
             return x
 
         out = []
-        sets = [np.frombuffer(r[2], np.uint16 if part else np.uint64) for r in every]
+        sets = [np.frombuffer(r[2], np.uint64) for r in every]
         size = np.array([r[3] for r in every], np.int64)
         for i, j in _linked_by_runs(sets, len(left), within, size, percent, part):
             x, y = root(i), root(j)
@@ -377,15 +391,14 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     """(doc_id, n_shingles, component_id) of every row of docs."""
     spark, space = docs.sparkSession, Workspace(docs.sparkSession)
     slim = docs.select(row_key(key).alias("key"), F.col(text).alias("text"))
-    sets = space.write("sets", slim.mapInArrow(_rows(shingle), "key long, n long, fp long, part binary, region binary"))
-    rows = space.write("rows", sets.select("key", "n", "fp"))
+    sets = space.write("sets", slim.mapInArrow(_rows(shingle), "key long, n long, fp long, part binary, sketch binary"))
+    rows = space.write("rows", sets.drop("part"))
     classes = space.write("classes", rows.filter("n > 0").groupBy("fp", "n").agg(F.min("key").alias("key")))
     histogram = {r[0]: r[1] for r in space.rows(classes.groupBy("n").count())}
-    n_classes = sum(histogram.values())
     boundary = choose_boundary(histogram, percent)
     counts = sets.select("part").mapInArrow(_region_counts, "token int, c int").groupBy("token").agg(F.sum("c").alias("c"))
     # any choice of frequent shingles gives the same links; the limit bounds the list whatever the sets
-    often = space.rows(counts.filter(F.col("c") > max(20.0, FREQUENT * n_classes)).orderBy(F.desc("c"), "token").limit(FREQUENT_MOST).select("token"))
+    often = space.rows(counts.filter(F.col("c") > FREQUENT).orderBy(F.desc("c"), "token").limit(FREQUENT_MOST).select("token"))
     frequent = np.sort(np.array([r[0] for r in often], np.int32).view(np.uint32))
     own = sets.select("fp", "n", "part")
     parts = own.filter(F.col("n") <= boundary).mapInArrow(_subsets(percent, boundary), "part long, check long, fp long, side int")
@@ -402,6 +415,7 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     if space.first(short := lists.filter("token is null")) is not None:
         more = space.write("lists", whole(short).mapInArrow(_long_prefixes(percent, frequent), kind))
         lists = lists.filter("token is not null").unionByName(more)
+    space.drop("sets", "asked")
     width = max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
     slots = space.write("slots", _slots(lists, frequent, width).repartition(width, "slot"), bucket_by="slot", buckets=width)
     space.drop("lists")
@@ -413,11 +427,11 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
         meeting = dealt.join(members, "fp").select("place", "role", "fp", "tokens", "n").repartition(width, "place").sortWithinPartitions("place")
         return meeting.mapInArrow(_compare(percent, part), "a long, b long")
 
-    # a region of each set first: only sets that stay possible there are compared as a whole, each with its component
+    # the sketch of each set first: only sets that stay possible there are compared as a whole, each with its component
     asked = space.write("asked", dealt.select("fp").distinct().join(classes, "fp"))
-    regions = join_measured(sets, asked, ["key", "fp", "n"], row_bytes=24).select("fp", "n", F.col("region").alias("tokens"))
-    possible = space.write("possible", compared(dealt, regions, True).distinct())
-    space.drop("sets", "asked", "dealt")
+    sketches = join_measured(rows, asked, ["key", "fp", "n"], row_bytes=24).select("fp", "n", F.col("sketch").alias("tokens"))
+    possible = space.write("possible", compared(dealt, sketches, True).distinct())
+    space.drop("asked", "dealt")
     near = components(space, possible).select(F.col("root").alias("pivot"), F.col("node").alias("fp"))
     dealt = space.write("dealt", _dealt(space, near.join(classes.select("fp", "n"), "fp"), percent))
     space.drop("possible", "edges", "groups", "sized")
@@ -430,7 +444,7 @@ def join_components(docs: DataFrame, key: str = "doc_id", text: str = "text", sh
     least = rooted.groupBy("root").agg(F.min("key").alias("least"))
     named = space.write("named", rooted.join(least, "root").select("fp", "n", "least"))
     space.drop("classes", "edges")
-    return rows.join(named, ["fp", "n"], "left").select(
+    return rows.select("key", "n", "fp").join(named, ["fp", "n"], "left").select(
         F.when(F.col("key") == -(2**63), None).otherwise(F.col("key")).alias("doc_id"), F.col("n").alias("n_shingles"), F.coalesce("least", "key").alias("component_id")
     )
 

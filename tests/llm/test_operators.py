@@ -81,6 +81,21 @@ def test_jaccard(docs, empty):
     assert jaccard_join.join_components(empty).count() == 0
 
 
+def test_jaccard_sketches_lose_no_link_and_drop_most_other_pairs():
+    draw = np.random.default_rng(7).integers(0, 2**64, 4000, np.uint64)
+    for n, gone in ((40, 3), (400, 32), (400, 120), (1000, 79), (1023, 85)):  # the last pair has sketches of two lengths
+        a, b = np.sort(draw[:n]), np.sort(draw[gone : n + gone])
+        longer = np.sort(draw[: n + gone])
+        for other in (b, longer):
+            sets, size = [a, other], np.array([len(a), len(other)])
+            linked = list(jaccard_join._linked(sets, None, size, 85, False))
+            possible = list(jaccard_join._linked([jaccard_join._sketch(s) for s in sets], None, size, 85, True))
+            assert not linked or possible
+            assert not possible or gone < 120
+    # sets that share 70 % of their shingles stayed possible in a fifth of the shingle space
+    assert len(jaccard_join._sketch(draw[:400]).tobytes()) * 2 <= 400 * 0.4
+
+
 def test_jaccard_of_long_texts_that_share_most_shingles(spark):
     """The kept part of these sets holds too few rare shingles, so their lists come from the whole text."""
     r = random.Random(5)
