@@ -52,6 +52,8 @@ FREQUENT_MOST = 1 << 18
 TILE, TILE_SHINGLES = 1024, 1 << 19
 #: Shingles (or 64 bits of sketches) of each side that are compared at a time.
 COMPARED = 1 << 16
+#: Bytes of text whose sets are built at a time.
+BUILT_BYTES = 1 << 19
 
 
 def need(n: int, m: int, percent: int = PERCENT) -> int:
@@ -107,7 +109,7 @@ def _rows(k: int):
 
     def run(batches):
         for b in batches:
-            for first, last, data, offsets in pieces(*buffers(b.column("text"))):
+            for first, last, data, offsets in pieces(*buffers(b.column("text")), BUILT_BYTES):
                 n, fp, part, sketch = [], [], [], []
                 for s in _sets(data, offsets, k):
                     n.append(len(s))
@@ -222,7 +224,7 @@ def _members(k: int):
     def run(batches):
         for b in batches:
             want, size = b.column("fp").to_pylist(), b.column("n").to_pylist()
-            for first, _, data, offsets in pieces(*buffers(b.column("text"))):
+            for first, _, data, offsets in pieces(*buffers(b.column("text")), BUILT_BYTES):
                 rows = []
                 for i, s in enumerate(_sets(data, offsets, k), first):
                     if _identity(s) == want[i]:  # another text under the same id is not this set

@@ -7,6 +7,7 @@ import time
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -96,6 +97,15 @@ def test_jaccard_sketches_lose_no_link_and_drop_most_other_pairs():
     assert len(jaccard_join._sketch(draw[:400]).tobytes()) * 2 <= 400 * 0.4
 
 
+def test_jaccard_sets_leave_a_worker_piece_by_piece():
+    texts = [" ".join(f"w{i}x{j}" for j in range(12_000)) for i in range(20)] + [None, ""]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(22), pa.int64()), pa.array(texts, pa.string())], ["key", "text"])
+    made = list(jaccard_join._rows(4)([batch]))
+    assert len(made) > 2 and max(b.num_rows for b in made) <= 8
+    assert [k for b in made for k in b.column("key").to_pylist()] == list(range(22))
+    assert [n for b in made for n in b.column("n").to_pylist()] == [11_997] * 20 + [0, 0]
+
+
 def test_jaccard_of_long_texts_that_share_most_shingles(spark):
     """The kept part of these sets holds too few rare shingles, so their lists come from the whole text."""
     r = random.Random(5)
