@@ -44,7 +44,7 @@ SHINGLE, PERCENT = 4, 85
 REGION = 0.2
 #: Share of the shingle space that is kept of each set; sets of at most WHOLE shingles are kept whole.
 KEPT, WHOLE = 0.3, 256
-#: A shingle in more classes than this is frequent, whatever their number: with a share of them, lists would grow with the input.
+#: A shingle in more documents than this (copies counted) is frequent, whatever their number: with a share of them, lists would grow with the input.
 FREQUENT = 8
 #: Most frequent shingles that are listed; the order of the rest does not use their frequency.
 FREQUENT_MOST = 1 << 18
