@@ -16,6 +16,11 @@ totals back. So a hot word or passage costs one entry a chunk, contexts stay dis
 and a bucket holds about `bucket_tokens` positions' entries at most. Symbols and contexts go
 by 64-bit hashes. Chunk tables are bucketed by chunk, so they are joined where they lie.
 
+Once a quarter of the tokens or less is live, levels go `reach` at a time: a chunk sends each
+distinct (retained context, the words before it, symbol) once to the bucket of the context,
+which holds the whole subtree below it and grows it; probabilities go back. What is retained
+at the last of these levels goes on in another round, so the depth stays without a bound.
+
 Defined results: null text is empty and consists of its end; null ids hash as the text
 'null'; repeated rows are trained on and scored each; an empty training part gives N = 0
 and the uniform root; extra columns are not returned; an empty table gives no rows.
@@ -46,6 +51,7 @@ class TreeParameters:
     least_gain: float = 3.0
     chunk_bytes: int = 4 << 20
     bucket_tokens: int = 1 << 19
+    reach: int = 16
 
 
 def held_out(key: str) -> Column:
@@ -285,9 +291,16 @@ def _send(level: int, buckets: int, turn: int, passes: int):
 _SENT = "bucket long, chunk long, contexts binary, width binary, low binary, high binary, counts binary, p binary"
 
 
+def _retained(parameters: TreeParameters, c: np.ndarray, p: np.ndarray, owner: np.ndarray, contexts: int) -> tuple[np.ndarray, np.ndarray]:
+    """Totals of the contexts and which are retained, by the count and suffix's probability of each (context, symbol)."""
+    m, seen = parameters.prior, c > 0
+    total = np.bincount(owner, c, contexts).astype(np.int64)
+    gain = np.bincount(owner[seen], c[seen] * np.log((c[seen] - 1 + m * p[seen]) / p[seen]), contexts) - total * np.log(np.maximum(total - 1 + m, 1e-300))
+    return total, (total >= parameters.least_count) & (gain >= parameters.least_gain)
+
+
 def _judge(parameters: TreeParameters):
     """Which contexts a bucket retains, for every chunk that asked; totals and counts of those only."""
-    m = parameters.prior
 
     def flush(bucket, rows):
         column = lambda name, kind: np.concatenate([np.frombuffer(r[name], kind) for r in rows])
@@ -298,11 +311,7 @@ def _judge(parameters: TreeParameters):
         of = np.repeat(context, width)
         _, some, entry = _distinct(mix(contexts[of] * ODD + symbols))
         c = np.bincount(entry, np.concatenate([_small(r["counts"], len(r["p"]) // 4) for r in rows])).astype(np.int64)
-        p, owner = column("p", np.float32)[some].astype(np.float64), of[some]
-        total = np.bincount(owner, c, len(contexts)).astype(np.int64)
-        seen = c > 0
-        gain = np.bincount(owner[seen], c[seen] * np.log((c[seen] - 1 + m * p[seen]) / p[seen]), len(contexts)) - total * np.log(np.maximum(total - 1 + m, 1e-300))
-        kept = (total >= parameters.least_count) & (gain >= parameters.least_gain)
+        total, kept = _retained(parameters, c, column("p", np.float32)[some].astype(np.float64), of[some], len(contexts))
         edge = np.append(0, np.cumsum(size))
         inner = np.append(0, np.cumsum(width))[edge]
         held, inside = kept[context], kept[of]
@@ -357,6 +366,115 @@ def _advance(level: int, prior: float, least: int, buckets: int):
     return run
 
 
+class _Paths:
+    """The distinct (retained context, `reach` words before it, symbol) of a chunk's live positions, in order of context; `some` is a position of each."""
+
+    def __init__(self, chunk: _Chunk, at: np.ndarray, level: int, reach: int):
+        self.at, self.place, self.level = at, chunk.place(at), level
+        base = chunk.contexts(at, level - 1)
+        found = base
+        for r in range(reach):
+            back = level + r
+            there = self.place >= back
+            found = np.where(there, mix(found * ODD + chunk.known[chunk.number[np.where(there, at - back, 0)]] + np.uint64(back)), found)
+        _, some, of = _distinct(mix(found * ODD + chunk.known[chunk.number[at]]))
+        order = np.argsort(base[some], kind="stable")
+        rank = np.empty(len(some), np.int64)
+        rank[order] = np.arange(len(some))
+        self.some, self.of = some[order], rank[of]
+        self.base = base[self.some]
+
+    def words(self, chunk: _Chunk, names: np.ndarray, r: int) -> np.ndarray:
+        """The names of the words r before the contexts, from 1; 0 where the document starts."""
+        back = self.level + r
+        return np.where(self.place[self.some] >= back, names[chunk.number[np.maximum(self.at[self.some] - back, 0)]] + 1, 0)
+
+
+def _send_paths(level: int, reach: int, buckets: int):
+    """A row for each bucket that a chunk has paths for."""
+
+    def run(batches):
+        for b in batches:
+            for row in _rows(b):
+                chunk = _Chunk(row)
+                at, p = _live(row, chunk, level)
+                if not len(at):
+                    continue
+                e, names = _Paths(chunk, at, level, reach), np.frombuffer(row["names"], np.int64)
+                kind = np.uint32 if names.max() < (1 << 32) - 1 else np.uint64
+                path = np.stack([e.words(chunk, names, r).astype(kind) for r in range(reach)])
+                counts = np.bincount(e.of[chunk.train(at)], minlength=len(e.some))
+                some, head = np.unique(_bucket(e.base, buckets), return_index=True)
+                edge = np.append(head, len(e.base))
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(e.base, edge), pa.array([path[:, a:z].tobytes() for a, z in zip(edge, edge[1:])], pa.binary()),
+                        _cut_small(names[chunk.number[at[e.some]]], edge), _cut_small(counts, edge), _cut(p[e.some], edge),
+                    ],
+                    ["bucket", "chunk", "base", "path", "symbols", "counts", "p"],
+                )
+
+    return run
+
+
+_PATHS = "bucket long, chunk long, base binary, path binary, symbols binary, counts binary, p binary"
+
+
+def _grow(parameters: TreeParameters, level: int, reach: int):
+    """The subtrees of a bucket: for every chunk that asked, each path's probability and whether its longest context was retained."""
+
+    def flush(bucket, rows):
+        column = lambda name, kind: np.concatenate([np.frombuffer(r[name], kind) for r in rows])
+        size = [len(r["p"]) // 4 for r in rows]
+        path = np.concatenate([np.frombuffer(r["path"], np.uint32 if len(r["path"]) == 4 * reach * n else np.uint64).reshape(reach, n) for r, n in zip(rows, size)], axis=1)
+        known, symbol = np.unique(np.concatenate([_small(r["symbols"], n).astype(np.uint64) for r, n in zip(rows, size)]), return_inverse=True)
+        counts = np.concatenate([_small(r["counts"], n).astype(np.int64) for r, n in zip(rows, size)])
+        p, context = column("p", np.float32).copy(), column("base", np.uint64)
+        at = np.arange(len(p))
+        for r in range(reach):
+            on = path[r, at] > 0
+            at, context = at[on], context[on]
+            contexts, of = np.unique(mix(context * ODD + path[r, at].astype(np.uint64)), return_inverse=True)
+            _, some, entry = _distinct(of * len(known) + symbol[at])
+            c = np.bincount(entry, counts[at]).astype(np.int64)
+            total, kept = _retained(parameters, c, p[at[some]].astype(np.float64), of[some], len(contexts))
+            held = np.flatnonzero(kept[of])
+            at, of, entry = at[held], of[held], entry[held]
+            p[at] = (c[entry] + parameters.prior * p[at].astype(np.float64)) / (total[of] + parameters.prior)
+            context = contexts[of]
+        alive = np.zeros(len(p), bool)
+        alive[at] = True
+        edge = np.append(0, np.cumsum(size))
+        return pa.RecordBatch.from_arrays([pa.array([r["chunk"] for r in rows], pa.int64()), pa.array(np.full(len(rows), bucket, np.int64)), _cut(p, edge), _flags(alive, edge)], ["chunk", "bucket", "p", "alive"])
+
+    return _by_bucket(flush)
+
+
+_GROWN = "chunk long, bucket long, p binary, alive binary"
+
+
+def _leap(level: int, reach: int, buckets: int):
+    """Probabilities after these levels; what they add to each document; who may go on."""
+
+    def run(batches):
+        for b in batches:
+            for row in _rows(b):
+                chunk = _Chunk(row)
+                at, before = _live(row, chunk, level)
+                got = sorted(row["got"] or (), key=lambda x: x["bucket"])
+                delta = np.frombuffer(row["delta"], np.float64)
+                on, p = np.zeros(0, np.int64), before
+                if len(at):
+                    e = _Paths(chunk, at, level, reach)
+                    p = np.concatenate([np.frombuffer(x["p"], np.float32) for x in got])[e.of]
+                    alive = np.concatenate([np.unpackbits(np.frombuffer(x["alive"], np.uint8), count=len(x["p"]) // 4) for x in got])[e.of]
+                    delta = delta + chunk.of_documents(at, np.log10(p.astype(np.float64)) - np.log10(before.astype(np.float64)))
+                    on = np.flatnonzero((alive > 0) & (e.place >= level + reach))
+                yield _row(chunk=row["chunk"], alive=_packed(at[on], len(chunk.number)), p=p[on], delta=delta, live=len(on))
+
+    return run
+
+
 def _results(total: int):
     def run(batches):
         for b in batches:
@@ -392,23 +510,37 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
     rooted = plain.join(got.select("chunk", "got").hint("merge"), "chunk").mapInArrow(_root(total, kinds, parameters.least_count), _ROOT + _STATE.removeprefix("chunk long"))
     root = space.write("root", rooted, **by_chunk)
     space.drop("got")
-    state, level, passes = root.select("chunk", "alive", "p", "delta", "live"), 0, 2
-    buckets = max(1, -(-total // parameters.bucket_tokens))
+    state, level, buckets = root.select("chunk", "alive", "p", "delta", "live"), 0, max(1, -(-total // parameters.bucket_tokens))
+
+    def live_chunks(*columns: str) -> DataFrame:
+        return plain.join(state.hint("merge"), "chunk").join(root.select("chunk", "names", *columns).hint("merge"), "chunk")
+
+    def moved(back: DataFrame, step) -> DataFrame:
+        """The next state, from what the buckets sent back."""
+        got = back.groupBy("chunk").agg(F.collect_list(F.struct(*[c for c in back.columns if c not in ("chunk", "kept")])).alias("got"))
+        return live.drop("names", "live").join(got.hint("merge"), "chunk", "left").mapInArrow(step, _STATE)
+
     while parameters.depth is None or level < parameters.depth:
-        level += 1
-        live = plain.join(state.hint("merge"), "chunk").join(root.select("chunk", "names", *(["root"] if level == 1 else [])).hint("merge"), "chunk")
-        if passes > 1:  # what a level sends goes out in passes of half of all tokens at most, by the contexts' hashes
-            passes = max(1, -(-2 * (space.first(state.agg(F.sum("live")))[0] or 0) // max(total, 1)))
-        turns = range(min(passes, buckets))
-        back = [space.write("back", to_buckets(live.mapInArrow(_send(level, buckets, i, len(turns)), _SENT)).mapInArrow(_judge(parameters), _BACK)) for i in turns]
-        back = reduce(DataFrame.unionByName, back)
-        if not space.first(back.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
-            space.drop("back")
+        count, earlier = space.first(state.agg(F.coalesce(F.sum("live"), F.lit(0))))[0], f"state_{level}"
+        if not count:
             break
-        got = back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "flags", "totals", "counts")).alias("got"))
-        moved = live.drop("names", "live").join(got.hint("merge"), "chunk", "left")
-        state = space.write(f"state_{level}", moved.mapInArrow(_advance(level, parameters.prior, parameters.least_count, buckets), _STATE), **by_chunk)
-        space.drop("back", f"state_{level - 1}")
+        level += 1
+        live = live_chunks(*(["root"] if level == 1 else []))
+        if level > 1 and 4 * count <= total:
+            reach = parameters.reach if parameters.depth is None else min(parameters.reach, parameters.depth - level + 1)
+            few = max(1, -(-count // parameters.bucket_tokens))
+            back = to_buckets(live.mapInArrow(_send_paths(level, reach, few), _PATHS)).mapInArrow(_grow(parameters, level, reach), _GROWN)
+            step, level = _leap(level, reach, few), level + reach - 1
+        else:  # what a level sends goes out in passes of two thirds of all tokens at most, by the contexts' hashes
+            turns = range(min(max(1, -(-3 * count // max(2 * total, 1))), buckets))
+            back = [space.write("back", to_buckets(live.mapInArrow(_send(level, buckets, i, len(turns)), _SENT)).mapInArrow(_judge(parameters), _BACK)) for i in turns]
+            back = reduce(DataFrame.unionByName, back)
+            if not space.first(back.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
+                space.drop("back")
+                break
+            step = _advance(level, parameters.prior, parameters.least_count, buckets)
+        state = space.write(f"state_{level}", moved(back, step), **by_chunk)
+        space.drop("back", earlier)
     found = root.select("chunk", "n_known", "base").join(state.select("chunk", "delta").hint("merge"), "chunk")
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     return chunks.select("chunk", "keys", "held", "length").join(found.hint("merge"), "chunk").mapInArrow(_results(total), schema)

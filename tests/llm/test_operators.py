@@ -300,6 +300,27 @@ def test_suffix_tree_against_a_plain_tree(spark):
     assert sum(x["score"] for x in suffix_tree_lm.score(docs, parameters=shallow).collect()) < sum(x["score"] for x in got.values())
 
 
+def test_deep_contexts_of_a_suffix_tree_take_few_exchanges(spark, monkeypatch):
+    """Levels with few live positions go several at a time, in one round or in many, with the scores of the plain tree."""
+    r = random.Random(9)
+    passage = [f"p{i}" for i in range(14)]
+    texts = [" ".join(r.choice("abcdefghijklmnopqrst") for _ in range(1000)) for _ in range(30)]
+    texts += [" ".join([r.choice("abc"), *passage, r.choice("abc")]) for _ in range(60)] + [" ".join(passage[:9]), None]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    states, write = [], suffix_tree_lm.Workspace.write
+    monkeypatch.setattr(suffix_tree_lm.Workspace, "write", lambda self, name, *a, **b: (states.append(name), write(self, name, *a, **b))[1])
+    got = {x["doc_id"]: x for x in suffix_tree_lm.score(docs, parameters=suffix_tree_lm.TreeParameters(chunk_bytes=20_000, bucket_tokens=5_000)).collect()}
+    said = {i: [*(t or "").split(), None] for i, t in enumerate(texts)}
+    want, kept = plain_tree(said, {i: got[i]["held_out"] for i in said})
+    assert longest(kept) > 7
+    assert sum(x.startswith("state_") for x in states) < longest(kept) - 2
+    rounds = suffix_tree_lm.TreeParameters(chunk_bytes=20_000, bucket_tokens=5_000, reach=3)
+    again = {x["doc_id"]: x["score"] for x in suffix_tree_lm.score(docs, parameters=rounds).collect()}
+    for i in said:
+        assert got[i]["score"] == pytest.approx(want[i], rel=1e-7)
+        assert again[i] == pytest.approx(want[i], rel=1e-7)
+
+
 def test_equal_and_null_ids_are_separate_documents(spark):
     x, unique = " ".join(f"c{i}" for i in range(60)), " ".join(f"u{i}" for i in range(70))
     rows = [(5, x + " tail one", 1), (5, unique, 2), (6, x, 3), (None, x, 4), (None, "zz", 5), (6, x, 6)]
