@@ -20,6 +20,8 @@ Once a quarter of the tokens or less is live, levels go `reach` at a time: a chu
 distinct (retained context, the words before it, symbol) once to the bucket of the context,
 which holds the whole subtree below it and grows it; probabilities go back. What is retained
 at the last of these levels goes on in another round, so the depth stays without a bound.
+Below a wide context (seen more than `bucket_tokens` times) levels go one at a time until
+what is retained is seldom enough, so a subtree fits its bucket.
 
 Defined results: null text is empty and consists of its end; null ids hash as the text
 'null'; repeated rows are trained on and scored each; an empty training part gives N = 0
@@ -240,7 +242,7 @@ def _root(total: int, kinds: int, least: int):
                 on = np.append(False, (count >= least)[chunk.number[:-1]])
                 on[chunk.first] = False
                 whole = [np.add.reduceat(x[chunk.number], chunk.first) for x in (np.log10(p), (count > 0).astype(np.float64))]
-                yield _row(chunk=row["chunk"], names=names, root=p.astype(np.float32), n_known=whole[1], base=whole[0], alive=np.packbits(on), p=np.zeros(0, np.float32), delta=np.zeros(len(chunk.length)), live=int(on.sum()))
+                yield _row(chunk=row["chunk"], names=names, root=p.astype(np.float32), n_known=whole[1], base=whole[0], alive=np.packbits(on), p=np.zeros(0, np.float32), delta=np.zeros(len(chunk.length)), live=int(on.sum()), wide=np.packbits(np.zeros(int(on.sum()), bool)), n_wide=0)
 
     return run
 
@@ -257,6 +259,11 @@ def _live(row: dict, chunk: _Chunk, level: int) -> tuple[np.ndarray, np.ndarray]
     return at, p if level > 1 else np.frombuffer(row["root"], np.float32)[chunk.number[at]]
 
 
+def _wide(row: dict, n: int) -> np.ndarray:
+    """Whether the context retained last is wide, of each live position."""
+    return np.unpackbits(np.frombuffer(row["wide"], np.uint8), count=n).astype(bool)
+
+
 def _send(level: int, buckets: int, turn: int, passes: int):
     """A row for each bucket of this pass that a chunk has entries for."""
 
@@ -329,12 +336,13 @@ def _judge(parameters: TreeParameters):
 
 
 _BACK = "chunk long, bucket long, flags binary, totals binary, counts binary, kept long"
-_STATE = "chunk long, alive binary, p binary, delta binary, live long"
+_STATE = "chunk long, alive binary, p binary, delta binary, live long, wide binary, n_wide long"
 _ROOT = "chunk long, names binary, root binary, n_known binary, base binary"
 
 
-def _advance(level: int, prior: float, least: int, buckets: int):
+def _advance(level: int, parameters: TreeParameters, buckets: int):
     """Probabilities at this level where its context was retained; what they add to each document; who may go on."""
+    prior, least = parameters.prior, parameters.least_count
 
     def run(batches):
         for b in batches:
@@ -361,13 +369,14 @@ def _advance(level: int, prior: float, least: int, buckets: int):
                 earlier = np.minimum(np.searchsorted(at, at - 1), max(len(at) - 1, 0))
                 rare = (at[earlier] == at - 1) & (count[earlier] < least)
                 on = (chunk.place(at) > level) & ~rare
-                yield _row(chunk=row["chunk"], alive=_packed(at[on], len(chunk.number)), p=p[on], delta=delta, live=int(on.sum()))
+                wide = total[on] > parameters.bucket_tokens
+                yield _row(chunk=row["chunk"], alive=_packed(at[on], len(chunk.number)), p=p[on], delta=delta, live=int(on.sum()), wide=np.packbits(wide), n_wide=int(wide.sum()))
 
     return run
 
 
 class _Paths:
-    """The distinct (retained context, `reach` words before it, symbol) of a chunk's live positions, in order of context; `some` is a position of each."""
+    """The distinct (retained context, `reach` words before it, symbol) of positions of a chunk, in order of context; `some` is a position of each."""
 
     def __init__(self, chunk: _Chunk, at: np.ndarray, level: int, reach: int):
         self.at, self.place, self.level = at, chunk.place(at), level
@@ -398,6 +407,8 @@ def _send_paths(level: int, reach: int, buckets: int):
             for row in _rows(b):
                 chunk = _Chunk(row)
                 at, p = _live(row, chunk, level)
+                narrow = ~_wide(row, len(at))
+                at, p = at[narrow], p[narrow]
                 if not len(at):
                     continue
                 e, names = _Paths(chunk, at, level, reach), np.frombuffer(row["names"], np.int64)
@@ -420,7 +431,7 @@ def _send_paths(level: int, reach: int, buckets: int):
 _PATHS = "bucket long, chunk long, base binary, path binary, symbols binary, counts binary, p binary"
 
 
-def _grow(parameters: TreeParameters, level: int, reach: int):
+def _grow(parameters: TreeParameters, reach: int):
     """The subtrees of a bucket: for every chunk that asked, each path's probability and whether its longest context was retained."""
 
     def flush(bucket, rows):
@@ -453,24 +464,28 @@ def _grow(parameters: TreeParameters, level: int, reach: int):
 _GROWN = "chunk long, bucket long, p binary, alive binary"
 
 
-def _leap(level: int, reach: int, buckets: int):
-    """Probabilities after these levels; what they add to each document; who may go on."""
+def _leap(level: int, reach: int, buckets: int, ends: bool):
+    """Probabilities after these levels; what they add to each document; who may go on, unless the tree ends there. Positions in wide contexts wait."""
 
     def run(batches):
         for b in batches:
             for row in _rows(b):
                 chunk = _Chunk(row)
-                at, before = _live(row, chunk, level)
+                live, before = _live(row, chunk, level)
+                wide = _wide(row, len(live))
+                at, was, waits, p_waits = live[~wide], before[~wide], live[wide], before[wide]
                 got = sorted(row["got"] or (), key=lambda x: x["bucket"])
                 delta = np.frombuffer(row["delta"], np.float64)
-                on, p = np.zeros(0, np.int64), before
+                on, p = np.zeros(0, np.int64), was
                 if len(at):
                     e = _Paths(chunk, at, level, reach)
                     p = np.concatenate([np.frombuffer(x["p"], np.float32) for x in got])[e.of]
                     alive = np.concatenate([np.unpackbits(np.frombuffer(x["alive"], np.uint8), count=len(x["p"]) // 4) for x in got])[e.of]
-                    delta = delta + chunk.of_documents(at, np.log10(p.astype(np.float64)) - np.log10(before.astype(np.float64)))
-                    on = np.flatnonzero((alive > 0) & (e.place >= level + reach))
-                yield _row(chunk=row["chunk"], alive=_packed(at[on], len(chunk.number)), p=p[on], delta=delta, live=len(on))
+                    delta = delta + chunk.of_documents(at, np.log10(p.astype(np.float64)) - np.log10(was.astype(np.float64)))
+                    on = np.flatnonzero((alive > 0) & (e.place >= level + reach) & (not ends))
+                after = np.concatenate([at[on], waits])
+                order = np.argsort(after)
+                yield _row(chunk=row["chunk"], alive=_packed(after, len(chunk.number)), p=np.concatenate([p[on], p_waits])[order], delta=delta, live=len(after), wide=np.packbits(order >= len(on)), n_wide=len(waits))
 
     return run
 
@@ -510,37 +525,48 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
     rooted = plain.join(got.select("chunk", "got").hint("merge"), "chunk").mapInArrow(_root(total, kinds, parameters.least_count), _ROOT + _STATE.removeprefix("chunk long"))
     root = space.write("root", rooted, **by_chunk)
     space.drop("got")
-    state, level, buckets = root.select("chunk", "alive", "p", "delta", "live"), 0, max(1, -(-total // parameters.bucket_tokens))
+    state, states, level, buckets = root.select("chunk", "alive", "p", "delta", "live", "wide", "n_wide"), 0, 0, max(1, -(-total // parameters.bucket_tokens))
 
     def live_chunks(*columns: str) -> DataFrame:
         return plain.join(state.hint("merge"), "chunk").join(root.select("chunk", "names", *columns).hint("merge"), "chunk")
 
-    def moved(back: DataFrame, step) -> DataFrame:
+    def moved(live: DataFrame, back: DataFrame, step) -> DataFrame:
         """The next state, from what the buckets sent back."""
+        nonlocal states
         got = back.groupBy("chunk").agg(F.collect_list(F.struct(*[c for c in back.columns if c not in ("chunk", "kept")])).alias("got"))
-        return live.drop("names", "live").join(got.hint("merge"), "chunk", "left").mapInArrow(step, _STATE)
+        joined = live.drop("names", "live", "n_wide").join(got.hint("merge"), "chunk", "left")
+        states += 1
+        after = space.write(f"state_{states}", joined.mapInArrow(step, _STATE), **by_chunk)
+        space.drop("back", f"state_{states - 1}")
+        return after
+
+    def live_counts() -> tuple[int, int]:
+        """How many positions are live, and how many of them in wide contexts."""
+        return tuple(space.first(state.agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("live", "n_wide")])))
 
     while parameters.depth is None or level < parameters.depth:
-        count, earlier = space.first(state.agg(F.coalesce(F.sum("live"), F.lit(0))))[0], f"state_{level}"
+        count, wide = live_counts()
+        if level and 4 * count <= total:
+            deep = level
+            while count > wide:
+                reach = parameters.reach if parameters.depth is None else min(parameters.reach, parameters.depth - deep)
+                few, live = max(1, -(-(count - wide) // parameters.bucket_tokens)), live_chunks()
+                back = to_buckets(live.mapInArrow(_send_paths(deep + 1, reach, few), _PATHS)).mapInArrow(_grow(parameters, reach), _GROWN)
+                state = moved(live, back, _leap(deep + 1, reach, few, deep + reach == parameters.depth))
+                deep += reach
+                count, wide = live_counts()
         if not count:
             break
         level += 1
         live = live_chunks(*(["root"] if level == 1 else []))
-        if level > 1 and 4 * count <= total:
-            reach = parameters.reach if parameters.depth is None else min(parameters.reach, parameters.depth - level + 1)
-            few = max(1, -(-count // parameters.bucket_tokens))
-            back = to_buckets(live.mapInArrow(_send_paths(level, reach, few), _PATHS)).mapInArrow(_grow(parameters, level, reach), _GROWN)
-            step, level = _leap(level, reach, few), level + reach - 1
-        else:  # what a level sends goes out in passes of two thirds of all tokens at most, by the contexts' hashes
-            turns = range(min(max(1, -(-3 * count // max(2 * total, 1))), buckets))
-            back = [space.write("back", to_buckets(live.mapInArrow(_send(level, buckets, i, len(turns)), _SENT)).mapInArrow(_judge(parameters), _BACK)) for i in turns]
-            back = reduce(DataFrame.unionByName, back)
-            if not space.first(back.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
-                space.drop("back")
-                break
-            step = _advance(level, parameters.prior, parameters.least_count, buckets)
-        state = space.write(f"state_{level}", moved(back, step), **by_chunk)
-        space.drop("back", earlier)
+        # what a level sends goes out in passes of two thirds of all tokens at most, by the contexts' hashes
+        turns = range(min(max(1, -(-3 * count // max(2 * total, 1))), buckets))
+        back = [space.write("back", to_buckets(live.mapInArrow(_send(level, buckets, i, len(turns)), _SENT)).mapInArrow(_judge(parameters), _BACK)) for i in turns]
+        back = reduce(DataFrame.unionByName, back)
+        if not space.first(back.agg(F.coalesce(F.sum("kept"), F.lit(0))))[0]:
+            space.drop("back")
+            break
+        state = moved(live, back, _advance(level, parameters, buckets))
     found = root.select("chunk", "n_known", "base").join(state.select("chunk", "delta").hint("merge"), "chunk")
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     return chunks.select("chunk", "keys", "held", "length").join(found.hint("merge"), "chunk").mapInArrow(_results(total), schema)

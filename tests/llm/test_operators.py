@@ -306,6 +306,7 @@ def test_deep_contexts_of_a_suffix_tree_take_few_exchanges(spark, monkeypatch):
     passage = [f"p{i}" for i in range(14)]
     texts = [" ".join(r.choice("abcdefghijklmnopqrst") for _ in range(1000)) for _ in range(30)]
     texts += [" ".join([r.choice("abc"), *passage, r.choice("abc")]) for _ in range(60)] + [" ".join(passage[:9]), None]
+    texts += [" ".join([r.choice("abc"), *(f"q{i}" for i in range(8)), r.choice("abc")]) for _ in range(12)]
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
     states, write = [], suffix_tree_lm.Workspace.write
     monkeypatch.setattr(suffix_tree_lm.Workspace, "write", lambda self, name, *a, **b: (states.append(name), write(self, name, *a, **b))[1])
@@ -316,9 +317,13 @@ def test_deep_contexts_of_a_suffix_tree_take_few_exchanges(spark, monkeypatch):
     assert sum(x.startswith("state_") for x in states) < longest(kept) - 2
     rounds = suffix_tree_lm.TreeParameters(chunk_bytes=20_000, bucket_tokens=5_000, reach=3)
     again = {x["doc_id"]: x["score"] for x in suffix_tree_lm.score(docs, parameters=rounds).collect()}
+    # contexts seen more than 20 times go one level at a time, beside those seen seldom
+    wide = suffix_tree_lm.TreeParameters(chunk_bytes=20_000, bucket_tokens=20, reach=3)
+    split = {x["doc_id"]: x["score"] for x in suffix_tree_lm.score(docs, parameters=wide).collect()}
     for i in said:
         assert got[i]["score"] == pytest.approx(want[i], rel=1e-7)
         assert again[i] == pytest.approx(want[i], rel=1e-7)
+        assert split[i] == pytest.approx(want[i], rel=1e-7)
 
 
 def test_equal_and_null_ids_are_separate_documents(spark):
