@@ -56,19 +56,24 @@ def pieces(data: np.ndarray, offsets: np.ndarray, limit: int = PIECE_BYTES):
         row = end
 
 
-def words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Start, end and text number of each word; words never cross texts."""
+def word_spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Start and end of each word; words never cross texts."""
     n = len(data)
     if not n:
         z = np.zeros(0, np.int64)
-        return z, z, z
+        return z, z
     inside = IS_WORD[data]
     border = np.zeros(n + 1, bool)
     border[offsets] = True
     before, after = np.zeros(n, bool), np.zeros(n, bool)
     before[1:], after[:-1] = inside[:-1], inside[1:]
     start = np.flatnonzero(inside & (~before | border[:n]))
-    end = np.flatnonzero(inside & (~after | border[1:])) + 1
+    return start, np.flatnonzero(inside & (~after | border[1:])) + 1
+
+
+def words(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Start, end and text number of each word; words never cross texts."""
+    start, end = word_spans(data, offsets)
     return start, end, np.searchsorted(offsets, start, "right") - 1
 
 
@@ -90,6 +95,20 @@ def word_hashes(data: np.ndarray, start: np.ndarray, end: np.ndarray, second: bo
     return mix(np.add.reduceat(taken, first) + length.astype(np.uint64))
 
 
+def word_codes(data: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.ndarray:
+    """64-bit hash of each word, other than word_hashes': words of up to 32 bytes go eight bytes at a time."""
+    length = end - start
+    block = np.ndarray(len(data) + 1, "<u8", np.append(data, np.zeros(8, np.uint8)), strides=(1,))  # the eight bytes from each place on
+    mask = np.array([(1 << 8 * i) - 1 for i in range(9)], np.uint64)
+    found = mix((block[start] & mask[np.minimum(length, 8)]) * ODD + length.astype(np.uint64))
+    for skip in (8, 16, 24):
+        more = np.flatnonzero(length > skip)
+        found[more] = mix(found[more] * ODD_2 + (block[start[more] + skip] & mask[np.minimum(length[more] - skip, 8)]))
+    long = np.flatnonzero(length > 32)
+    found[long] = word_hashes(data, start[long], end[long])
+    return found
+
+
 def rolling(values: np.ndarray, width: int, base: np.uint64 = ODD) -> np.ndarray:
     """Polynomial hash of each run of `width` values, by doubling; len - width + 1 results."""
     n = len(values) - width + 1

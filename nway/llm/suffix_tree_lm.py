@@ -31,7 +31,7 @@ and the uniform root; extra columns are not returned; an empty table gives no ro
 from __future__ import annotations
 
 from dataclasses import dataclass
-from functools import reduce
+from functools import cached_property, reduce
 
 import numpy as np
 import pyarrow as pa
@@ -39,7 +39,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from nway.llm.arrowtext import LOWER, ODD, as_signed, buffers, mix, pieces, word_hashes, words
+from nway.llm.arrowtext import LOWER, ODD, buffers, mix, pieces, word_codes, word_spans
 from nway.llm.shared import Workspace, documents
 
 END = np.uint64(0x5EEDED0FD0C5)
@@ -76,14 +76,14 @@ def _chunks(chunk_bytes: int):
             data, offsets = buffers(b.column("text"))
             for row, last, part, bounds in pieces(data, offsets, chunk_bytes):
                 low = LOWER[part]
-                start, end, text = words(low, bounds)
-                length = np.bincount(text, minlength=last - row) + 1
+                start, end = word_spans(low, bounds)
+                length = np.diff(np.searchsorted(start, bounds)) + 1
                 stop = np.cumsum(length)
                 symbols = np.full(int(stop[-1]), END, np.uint64)
                 inside = np.ones(len(symbols), bool)
                 inside[stop - 1] = False
-                symbols[inside] = word_hashes(low, start, end)
-                known, number = np.unique(symbols, return_inverse=True)
+                symbols[inside] = word_codes(low, start, end)
+                known, _, number = _distinct(symbols)
                 made += 1
                 yield pa.RecordBatch.from_arrays(
                     [
@@ -101,32 +101,45 @@ _CHUNK_SCHEMA = "chunk long, keys array<long>, held binary, length binary, numbe
 
 
 class _Chunk:
-    """The symbols of a chunk's documents, end to end."""
+    """The symbols of a chunk's documents, end to end. `numbers` are those the symbols have in all chunks, once known."""
 
     def __init__(self, row: dict):
         self.length = np.frombuffer(row["length"], np.int32)
         self.number = np.frombuffer(row["number"], np.int32)
-        self.known = np.frombuffer(row["known"], np.uint64)
         self.first = np.cumsum(self.length) - self.length
         self.held = np.frombuffer(row["held"], np.int8)
+        if "names" in row:
+            self.names = np.frombuffer(row["names"], np.uint64 if row["large"] else np.uint32)
+            self.codes = mix(self.names.astype(np.uint64) * ODD)
+
+    @cached_property
+    def document(self) -> np.ndarray:
+        return np.repeat(np.arange(len(self.length), dtype=np.int32), self.length)
 
     def place(self, at: np.ndarray) -> np.ndarray:
         """How many words stand before the positions in their documents."""
-        return at - self.first[np.searchsorted(self.first, at, "right") - 1]
+        return at - self.first[self.document[at]]
 
     def train(self, at: np.ndarray) -> np.ndarray:
-        return self.held[np.searchsorted(self.first, at, "right") - 1] == 0
+        return np.repeat(self.held == 0, self.length)[at]
 
     def contexts(self, at: np.ndarray, level: int) -> np.ndarray:
         """Identifiers of the contexts of that length before the positions."""
         found = np.zeros(len(at), np.uint64)
         for back in range(1, level + 1):
-            found = mix(found * ODD + self.known[self.number[at - back]] + np.uint64(back))
+            found = mix(found * ODD + self.codes[self.number[at - back]] + np.uint64(back))
         return found
 
+    def words_before(self, at: np.ndarray, end: int, n: np.ndarray) -> np.ndarray:
+        """Identifiers of the n words that end `end` words before the positions, from sums over the chunk that every run is a difference of."""
+        power = np.multiply.accumulate(np.full(len(self.number), ODD, np.uint64))
+        summed = np.append(np.uint64(0), np.cumsum(self.codes[self.number] * power))
+        stop = at - end + 1
+        return mix((summed[stop] - summed[stop - n]) * power[len(power) - stop] + n.astype(np.uint64))
+
     def of_documents(self, at: np.ndarray, values: np.ndarray) -> np.ndarray:
         """Sums over the positions of each document."""
-        return np.bincount(np.searchsorted(self.first, at, "right") - 1, values, len(self.length))
+        return np.bincount(self.document[at], values, len(self.length))
 
 
 def _rows(b: pa.RecordBatch):
@@ -135,24 +148,67 @@ def _rows(b: pa.RecordBatch):
         yield b.slice(i, 1).to_pylist()[0]
 
 
-def _distinct(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct values, an index of each and the number of every value's; the sort need not be stable."""
-    known, of = np.unique(values, return_inverse=True)
-    some = np.empty(len(known), np.int64)
-    some[of] = np.arange(len(values))
-    return known, some, of
-
+def _ordered(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Stable order of values from 0, and the values in it. Places are packed below the values, as a sort of plain
+    numbers is far faster than one of indices; large values keep their upper bits only, if these order them all.
+    """
+    values = values.astype(np.uint64, copy=False)
+    low = max(len(values) - 1, 1).bit_length()
+    cut = max(0, int(values.max(initial=0)).bit_length() + low - 64)
+    packed = (values >> np.uint64(cut)) << np.uint64(low) | np.arange(len(values), dtype=np.uint64)
+    packed.sort()
+    order = (packed & np.uint64((1 << low) - 1)).view(np.int64)
+    if not cut:
+        return order, packed >> np.uint64(low)
+    ordered = values[order]
+    if (ordered[1:] < ordered[:-1]).any():
+        order = np.argsort(values, kind="stable")
+        ordered = values[order]
+    return order, ordered
 
-class _Entries:
-    """The distinct (context, symbol) of a chunk's live positions, in order of context, then symbol; `some` is a position of each."""
 
-    def __init__(self, chunk: _Chunk, at: np.ndarray, contexts: np.ndarray):
-        self.contexts, context = np.unique(contexts, return_inverse=True)
-        code, self.some, self.of = _distinct(context * len(chunk.known) + chunk.number[at])
-        self.context = code // max(len(chunk.known), 1)
-        self.symbols = code % max(len(chunk.known), 1)
-        self.counts = np.bincount(self.of[chunk.train(at)], minlength=len(code))
-        self.width = np.bincount(self.context, minlength=len(self.contexts))
+def _distinct(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct values, the first index of each and the number of every value's."""
+    order, ordered = _ordered(values)
+    new = np.ones(len(values), bool)
+    new[1:] = ordered[1:] != ordered[:-1]
+    of = np.empty(len(values), np.int64)
+    of[order] = np.cumsum(new) - 1
+    return ordered[new], order[new], of
+
+
+def _pairs(major: np.ndarray, minor: np.ndarray, kinds: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct pairs of numbers, the second below `kinds`, in order: both numbers, the first index of each and the number of every pair's."""
+    bits = np.uint64(max(kinds - 1, 0).bit_length())
+    code, some, of = _distinct(major.astype(np.uint64) << bits | minor.astype(np.uint64))
+    return (code >> bits).view(np.int64), (code & ((np.uint64(1) << bits) - np.uint64(1))).view(np.int64), some, of
+
+
+class _Contexts:
+    """The distinct contexts before a chunk's live positions, in order, and the number of every position's.
+
+    Only those that `chosen` tells by their identifiers, if given: `at` are their positions, `inside` which of the given ones these are.
+    """
+
+    def __init__(self, chunk: _Chunk, at: np.ndarray, level: int, chosen=None):
+        if level == 1:  # one sort of the distinct words instead of one of the positions
+            word, seen = chunk.number[at - 1], np.zeros(len(chunk.names), bool)
+            seen[word] = True
+            kinds, rank = np.flatnonzero(seen), np.full(len(chunk.names), -1)
+            found = mix(chunk.codes[kinds] + np.uint64(1))
+            if chosen:
+                picked = chosen(found)
+                kinds, found = kinds[picked], found[picked]
+            order, self.known = _ordered(found)
+            rank[kinds[order]] = np.arange(len(kinds))
+            of = rank[word]
+            self.inside = of >= 0 if chosen else slice(None)
+            self.at, self.of = at[self.inside], of[self.inside]
+        else:
+            found = chunk.contexts(at, level)
+            self.inside = chosen(found) if chosen else slice(None)
+            self.at = at[self.inside]
+            self.known, _, self.of = _distinct(found[self.inside])
 
 
 def _bucket(contexts: np.ndarray, buckets: int) -> np.ndarray:
@@ -160,6 +216,12 @@ def _bucket(contexts: np.ndarray, buckets: int) -> np.ndarray:
     return ((contexts >> np.uint64(32)) * np.uint64(buckets) >> np.uint64(32)).astype(np.int64)
 
 
+def _slices(bucket: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct ones of rising buckets and the borders of their slices."""
+    head = np.flatnonzero(np.diff(bucket, prepend=-1))
+    return bucket[head], np.append(head, len(bucket))
+
+
 def _cut(values: np.ndarray, edge: np.ndarray) -> pa.Array:
     return pa.array([values[a:z].tobytes() for a, z in zip(edge, edge[1:])], pa.binary())
 
@@ -186,11 +248,10 @@ def _send_symbols(buckets: int):
     def run(batches):
         for b in batches:
             for row in _rows(b):
-                chunk = _Chunk(row)
-                some, head = np.unique(_bucket(chunk.known, buckets), return_index=True)
-                edge = np.append(head, len(chunk.known))
-                counts = np.bincount(chunk.number[np.repeat(chunk.held == 0, chunk.length)], minlength=len(chunk.known)).astype(np.int32)
-                yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(chunk.known, edge), _cut(counts, edge)], ["bucket", "chunk", "symbols", "counts"])
+                chunk, known = _Chunk(row), np.frombuffer(row["known"], np.uint64)
+                some, edge = _slices(_bucket(known, buckets))
+                counts = np.bincount(chunk.number[np.repeat(chunk.held == 0, chunk.length)], minlength=len(known)).astype(np.int32)
+                yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(known, edge), _cut(counts, edge)], ["bucket", "chunk", "symbols", "counts"])
 
     return run
 
@@ -220,7 +281,7 @@ def _add(buckets: int):
 
 def _added(buckets: int, bucket: int, rows: list[dict]) -> pa.RecordBatch:
     column = lambda name, kind: np.concatenate([np.frombuffer(r[name], kind) for r in rows])
-    symbols, of = np.unique(column("symbols", np.uint64), return_inverse=True)
+    symbols, _, of = _distinct(column("symbols", np.uint64))
     total = np.bincount(of, column("counts", np.int32), len(symbols)).astype(np.int64)
     edge = np.append(0, np.cumsum([len(r["symbols"]) // 8 for r in rows]))
     once = lambda value: pa.array([int(value), *[0] * (len(rows) - 1)], pa.int64())
@@ -242,7 +303,8 @@ def _root(total: int, kinds: int, least: int):
                 on = np.append(False, (count >= least)[chunk.number[:-1]])
                 on[chunk.first] = False
                 whole = [np.add.reduceat(x[chunk.number], chunk.first) for x in (np.log10(p), (count > 0).astype(np.float64))]
-                yield _row(chunk=row["chunk"], names=names, root=p.astype(np.float32), n_known=whole[1], base=whole[0], alive=np.packbits(on), p=np.zeros(0, np.float32), delta=np.zeros(len(chunk.length)), live=int(on.sum()), wide=np.packbits(np.zeros(int(on.sum()), bool)), n_wide=0)
+                large = bool(names.max(initial=0) >= (1 << 32) - 1)
+                yield _row(chunk=row["chunk"], names=names.astype(np.uint64 if large else np.uint32), large=large, root=p.astype(np.float32), n_known=whole[1], base=whole[0], alive=np.packbits(on), p=np.zeros(0, np.float32), delta=np.zeros(len(chunk.length)), live=int(on.sum()), wide=np.packbits(np.zeros(int(on.sum()), bool)), n_wide=0)
 
     return run
 
@@ -272,30 +334,25 @@ def _send(level: int, buckets: int, turn: int, passes: int):
             for row in _rows(b):
                 chunk = _Chunk(row)
                 at, p = _live(row, chunk, level)
-                found = chunk.contexts(at, level)
-                if passes > 1:
-                    now = _bucket(found, buckets) * passes // buckets == turn
-                    at, p, found = at[now], p[now], found[now]
-                if not len(at):
+                c = _Contexts(chunk, at, level, (lambda found: _bucket(found, buckets) * passes // buckets == turn) if passes > 1 else None)
+                if not len(c.at):
                     continue
-                e = _Entries(chunk, at, found)
-                bucket = _bucket(e.contexts, buckets)
-                some, head = np.unique(bucket, return_index=True)
-                border = np.append(head, len(bucket))
-                inner = np.append(0, np.cumsum(e.width))[border]
-                names = np.frombuffer(row["names"], np.int64)[e.symbols]
+                context, symbols, one, of = _pairs(c.of, chunk.number[c.at], len(chunk.names))
+                counts, width = np.bincount(of[chunk.train(c.at)], minlength=len(one)), np.bincount(context, minlength=len(c.known))
+                some, border = _slices(_bucket(c.known, buckets))
+                inner = np.append(0, np.cumsum(width))[border]
                 yield pa.RecordBatch.from_arrays(
                     [
-                        pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(e.contexts, border), _cut_small(e.width, border),
-                        _cut((names & 0xFFFFFFFF).astype(np.uint32), inner), _cut((names >> 32).astype(np.uint32), inner), _cut_small(e.counts, inner), _cut(p[e.some], inner),
+                        pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(c.known, border), _cut_small(width, border),
+                        _cut_small(chunk.names[symbols], inner), _cut_small(counts, inner), _cut(p[c.inside][one], inner),
                     ],
-                    ["bucket", "chunk", "contexts", "width", "low", "high", "counts", "p"],
+                    ["bucket", "chunk", "contexts", "width", "symbols", "counts", "p"],
                 )
 
     return run
 
 
-_SENT = "bucket long, chunk long, contexts binary, width binary, low binary, high binary, counts binary, p binary"
+_SENT = "bucket long, chunk long, contexts binary, width binary, symbols binary, counts binary, p binary"
 
 
 def _retained(parameters: TreeParameters, c: np.ndarray, p: np.ndarray, owner: np.ndarray, contexts: int) -> tuple[np.ndarray, np.ndarray]:
@@ -313,11 +370,12 @@ def _judge(parameters: TreeParameters):
         column = lambda name, kind: np.concatenate([np.frombuffer(r[name], kind) for r in rows])
         size = [len(r["contexts"]) // 8 for r in rows]
         width = np.concatenate([_small(r["width"], n) for r, n in zip(rows, size, strict=True)]).astype(np.int64)
-        symbols = column("low", np.uint32).astype(np.uint64) | column("high", np.uint32).astype(np.uint64) << np.uint64(32)
-        contexts, context = np.unique(column("contexts", np.uint64), return_inverse=True)
+        entries = [len(r["p"]) // 4 for r in rows]
+        symbols = np.concatenate([_small(r["symbols"], n).astype(np.uint64) for r, n in zip(rows, entries)])
+        contexts, _, context = _distinct(column("contexts", np.uint64))
         of = np.repeat(context, width)
         _, some, entry = _distinct(mix(contexts[of] * ODD + symbols))
-        c = np.bincount(entry, np.concatenate([_small(r["counts"], len(r["p"]) // 4) for r in rows])).astype(np.int64)
+        c = np.bincount(entry, np.concatenate([_small(r["counts"], n) for r, n in zip(rows, entries)])).astype(np.int64)
         total, kept = _retained(parameters, c, column("p", np.float32)[some].astype(np.float64), of[some], len(contexts))
         edge = np.append(0, np.cumsum(size))
         inner = np.append(0, np.cumsum(width))[edge]
@@ -337,7 +395,7 @@ def _judge(parameters: TreeParameters):
 
 _BACK = "chunk long, bucket long, flags binary, totals binary, counts binary, kept long"
 _STATE = "chunk long, alive binary, p binary, delta binary, live long, wide binary, n_wide long"
-_ROOT = "chunk long, names binary, root binary, n_known binary, base binary"
+_ROOT = "chunk long, names binary, large boolean, root binary, n_known binary, base binary"
 
 
 def _advance(level: int, parameters: TreeParameters, buckets: int):
@@ -350,24 +408,21 @@ def _advance(level: int, parameters: TreeParameters, buckets: int):
                 chunk = _Chunk(row)
                 at, before = _live(row, chunk, level)
                 got = sorted(row["got"] or (), key=lambda x: x["bucket"])
-                e = _Entries(chunk, at, chunk.contexts(at, level))
-                total, count = np.zeros(len(e.contexts), np.int64), np.zeros(len(e.context), np.int64)
-                some, head = np.unique(_bucket(e.contexts, buckets), return_index=True)
-                border = np.append(head, len(e.contexts))
-                inner = np.append(0, np.cumsum(e.width))[border]
-                for x, a, z, c, d in zip(got, border[:-1], border[1:], inner[:-1], inner[1:], strict=True):
-                    kept = a + np.flatnonzero(np.unpackbits(np.frombuffer(x["flags"], np.uint8), count=z - a))
-                    total[kept] = _small(x["totals"], len(kept))
-                    mine = c + np.flatnonzero(total[e.context[c:d]])
-                    count[mine] = _small(x["counts"], len(mine))
-                total, count = total[e.context][e.of], count[e.of]
-                held = np.flatnonzero(total)
-                at, before, total, count = at[held], before[held], total[held], count[held]
+                c = _Contexts(chunk, at, level)
+                _, border = _slices(_bucket(c.known, buckets))
+                flags = [np.unpackbits(np.frombuffer(x["flags"], np.uint8), count=n).astype(bool) for x, n in zip(got, np.diff(border), strict=True)]
+                edge = np.append(0, np.cumsum([f.sum() for f in flags]))
+                retained = np.concatenate([*flags, np.zeros(0, bool)])
+                held = np.flatnonzero(retained[c.of])
+                at, before, context = at[held], before[held], (np.cumsum(retained) - 1)[c.of[held]]
+                entry, _, _, of = _pairs(context, chunk.number[at], len(chunk.names))
+                total = np.concatenate([np.zeros(0, np.int64), *(_small(x["totals"], n) for x, n in zip(got, np.diff(edge)))]).astype(np.int64)[context]
+                count = np.concatenate([np.zeros(0, np.int64), *(_small(x["counts"], n) for x, n in zip(got, np.diff(np.searchsorted(entry, edge))))]).astype(np.int64)[of]
                 p = ((count + prior * before.astype(np.float64)) / (total + prior)).astype(np.float32)
-                delta = np.frombuffer(row["delta"], np.float64) + chunk.of_documents(at, np.log10(p.astype(np.float64)) - np.log10(before.astype(np.float64)))
+                delta = np.frombuffer(row["delta"], np.float64) + chunk.of_documents(at, np.log10(p / before.astype(np.float64)))
                 # the next context is this one's word before it and itself: as often as that word came after its own context
-                earlier = np.minimum(np.searchsorted(at, at - 1), max(len(at) - 1, 0))
-                rare = (at[earlier] == at - 1) & (count[earlier] < least)
+                rare = np.zeros(len(at), bool)
+                rare[1:] = (at[1:] == at[:-1] + 1) & (count[:-1] < least)
                 on = (chunk.place(at) > level) & ~rare
                 wide = total[on] > parameters.bucket_tokens
                 yield _row(chunk=row["chunk"], alive=_packed(at[on], len(chunk.number)), p=p[on], delta=delta, live=int(on.sum()), wide=np.packbits(wide), n_wide=int(wide.sum()))
@@ -381,22 +436,21 @@ class _Paths:
     def __init__(self, chunk: _Chunk, at: np.ndarray, level: int, reach: int):
         self.at, self.place, self.level = at, chunk.place(at), level
         base = chunk.contexts(at, level - 1)
-        found = base
-        for r in range(reach):
-            back = level + r
-            there = self.place >= back
-            found = np.where(there, mix(found * ODD + chunk.known[chunk.number[np.where(there, at - back, 0)]] + np.uint64(back)), found)
-        _, some, of = _distinct(mix(found * ODD + chunk.known[chunk.number[at]]))
-        order = np.argsort(base[some], kind="stable")
+        found = mix(base * ODD + chunk.words_before(at, level, np.clip(self.place - level + 1, 0, reach)))
+        _, some, of = _distinct(mix(found * ODD + chunk.codes[chunk.number[at]]))
+        order, self.base = _ordered(base[some])
         rank = np.empty(len(some), np.int64)
         rank[order] = np.arange(len(some))
         self.some, self.of = some[order], rank[of]
-        self.base = base[self.some]
 
-    def words(self, chunk: _Chunk, names: np.ndarray, r: int) -> np.ndarray:
-        """The names of the words r before the contexts, from 1; 0 where the document starts."""
-        back = self.level + r
-        return np.where(self.place[self.some] >= back, names[chunk.number[np.maximum(self.at[self.some] - back, 0)]] + 1, 0)
+    def words(self, chunk: _Chunk, reach: int) -> np.ndarray:
+        """The numbers of the words before the contexts, from 1; 0 where the document starts."""
+        named, at, place = (chunk.names + chunk.names.dtype.type(1))[chunk.number], self.at[self.some], self.place[self.some]
+        path = np.zeros((reach, len(at)), named.dtype)
+        for r in range(reach):
+            there = place >= self.level + r
+            path[r, there] = named[at[there] - (self.level + r)]
+        return path
 
 
 def _send_paths(level: int, reach: int, buckets: int):
@@ -411,16 +465,14 @@ def _send_paths(level: int, reach: int, buckets: int):
                 at, p = at[narrow], p[narrow]
                 if not len(at):
                     continue
-                e, names = _Paths(chunk, at, level, reach), np.frombuffer(row["names"], np.int64)
-                kind = np.uint32 if names.max() < (1 << 32) - 1 else np.uint64
-                path = np.stack([e.words(chunk, names, r).astype(kind) for r in range(reach)])
+                e = _Paths(chunk, at, level, reach)
+                path = e.words(chunk, reach)
                 counts = np.bincount(e.of[chunk.train(at)], minlength=len(e.some))
-                some, head = np.unique(_bucket(e.base, buckets), return_index=True)
-                edge = np.append(head, len(e.base))
+                some, edge = _slices(_bucket(e.base, buckets))
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array(some), pa.array(np.full(len(some), row["chunk"], np.int64)), _cut(e.base, edge), pa.array([path[:, a:z].tobytes() for a, z in zip(edge, edge[1:])], pa.binary()),
-                        _cut_small(names[chunk.number[at[e.some]]], edge), _cut_small(counts, edge), _cut(p[e.some], edge),
+                        _cut_small(chunk.names[chunk.number[at[e.some]]], edge), _cut_small(counts, edge), _cut(p[e.some], edge),
                     ],
                     ["bucket", "chunk", "base", "path", "symbols", "counts", "p"],
                 )
@@ -438,15 +490,15 @@ def _grow(parameters: TreeParameters, reach: int):
         column = lambda name, kind: np.concatenate([np.frombuffer(r[name], kind) for r in rows])
         size = [len(r["p"]) // 4 for r in rows]
         path = np.concatenate([np.frombuffer(r["path"], np.uint32 if len(r["path"]) == 4 * reach * n else np.uint64).reshape(reach, n) for r, n in zip(rows, size)], axis=1)
-        known, symbol = np.unique(np.concatenate([_small(r["symbols"], n).astype(np.uint64) for r, n in zip(rows, size)]), return_inverse=True)
+        known, _, symbol = _distinct(np.concatenate([_small(r["symbols"], n).astype(np.uint64) for r, n in zip(rows, size)]))
         counts = np.concatenate([_small(r["counts"], n).astype(np.int64) for r, n in zip(rows, size)])
         p, context = column("p", np.float32).copy(), column("base", np.uint64)
         at = np.arange(len(p))
         for r in range(reach):
             on = path[r, at] > 0
             at, context = at[on], context[on]
-            contexts, of = np.unique(mix(context * ODD + path[r, at].astype(np.uint64)), return_inverse=True)
-            _, some, entry = _distinct(of * len(known) + symbol[at])
+            contexts, _, of = _distinct(mix(context * ODD + path[r, at].astype(np.uint64)))
+            _, _, some, entry = _pairs(of, symbol[at], len(known))
             c = np.bincount(entry, counts[at]).astype(np.int64)
             total, kept = _retained(parameters, c, p[at[some]].astype(np.float64), of[some], len(contexts))
             held = np.flatnonzero(kept[of])
@@ -481,7 +533,7 @@ def _leap(level: int, reach: int, buckets: int, ends: bool):
                     e = _Paths(chunk, at, level, reach)
                     p = np.concatenate([np.frombuffer(x["p"], np.float32) for x in got])[e.of]
                     alive = np.concatenate([np.unpackbits(np.frombuffer(x["alive"], np.uint8), count=len(x["p"]) // 4) for x in got])[e.of]
-                    delta = delta + chunk.of_documents(at, np.log10(p.astype(np.float64)) - np.log10(was.astype(np.float64)))
+                    delta = delta + chunk.of_documents(at, np.log10(p / was.astype(np.float64)))
                     on = np.flatnonzero((alive > 0) & (e.place >= level + reach) & (not ends))
                 after = np.concatenate([at[on], waits])
                 order = np.argsort(after)
@@ -522,19 +574,19 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
     back = sent.mapInArrow(_by_bucket(_add(width)), "chunk long, bucket long, totals binary, names binary, tokens long, kinds long")
     got = space.write("got", back.groupBy("chunk").agg(F.collect_list(F.struct("bucket", "totals", "names")).alias("got"), F.sum("tokens").alias("tokens"), F.sum("kinds").alias("kinds")), **by_chunk)
     total, kinds = space.first(got.agg(F.coalesce(F.sum("tokens"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))))
-    rooted = plain.join(got.select("chunk", "got").hint("merge"), "chunk").mapInArrow(_root(total, kinds, parameters.least_count), _ROOT + _STATE.removeprefix("chunk long"))
+    rooted = plain.join(got.select("chunk", "got").hint("shuffle_hash"), "chunk").mapInArrow(_root(total, kinds, parameters.least_count), _ROOT + _STATE.removeprefix("chunk long"))
     root = space.write("root", rooted, **by_chunk)
     space.drop("got")
     state, states, level, buckets = root.select("chunk", "alive", "p", "delta", "live", "wide", "n_wide"), 0, 0, max(1, -(-total // parameters.bucket_tokens))
 
     def live_chunks(*columns: str) -> DataFrame:
-        return plain.join(state.hint("merge"), "chunk").join(root.select("chunk", "names", *columns).hint("merge"), "chunk")
+        return plain.drop("known").join(state.hint("shuffle_hash"), "chunk").join(root.select("chunk", "names", "large", *columns).hint("shuffle_hash"), "chunk")
 
     def moved(live: DataFrame, back: DataFrame, step) -> DataFrame:
         """The next state, from what the buckets sent back."""
         nonlocal states
         got = back.groupBy("chunk").agg(F.collect_list(F.struct(*[c for c in back.columns if c not in ("chunk", "kept")])).alias("got"))
-        joined = live.drop("names", "live", "n_wide").join(got.hint("merge"), "chunk", "left")
+        joined = live.drop("live", "n_wide").join(got.hint("shuffle_hash"), "chunk", "left")
         states += 1
         after = space.write(f"state_{states}", joined.mapInArrow(step, _STATE), **by_chunk)
         space.drop("back", f"state_{states - 1}")
@@ -567,9 +619,9 @@ def score(docs: DataFrame, key: str = "doc_id", text: str = "text", parameters:
             space.drop("back")
             break
         state = moved(live, back, _advance(level, parameters, buckets))
-    found = root.select("chunk", "n_known", "base").join(state.select("chunk", "delta").hint("merge"), "chunk")
+    found = root.select("chunk", "n_known", "base").join(state.select("chunk", "delta").hint("shuffle_hash"), "chunk")
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-    return chunks.select("chunk", "keys", "held", "length").join(found.hint("merge"), "chunk").mapInArrow(_results(total), schema)
+    return chunks.select("chunk", "keys", "held", "length").join(found.hint("shuffle_hash"), "chunk").mapInArrow(_results(total), schema)
 
 
 def op10_suffix_tree_scores(spark, sf_dir: str) -> DataFrame:

@@ -5,13 +5,14 @@ import random
 import re
 import time
 from collections import Counter
+from types import SimpleNamespace
 
 import numpy as np
 import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from nway.llm import decontaminate, fingerprint_log, html_template, jaccard_join, mixing, quality_rules, secret_scan, suffix_buckets, suffix_tree_lm, token_counts
+from nway.llm import arrowtext, decontaminate, fingerprint_log, html_template, jaccard_join, mixing, quality_rules, secret_scan, suffix_buckets, suffix_tree_lm, token_counts
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -326,6 +327,49 @@ def test_deep_contexts_of_a_suffix_tree_take_few_exchanges(spark, monkeypatch):
         assert split[i] == pytest.approx(want[i], rel=1e-7)
 
 
+def test_suffix_tree_sorts_no_positions_indirectly(spark, monkeypatch):
+    """A level of a chunk: no index sort of all positions, no empty halves of symbol numbers."""
+    r, asked = random.Random(10), []
+    said = [" ".join(r.choice("abcdefghij") + r.choice("klmnopqrst") for _ in range(400)) for _ in range(50)]
+    monkeypatch.setattr(suffix_tree_lm, "TaskContext", SimpleNamespace(get=lambda: SimpleNamespace(partitionId=lambda: 0)))
+    docs = pa.RecordBatch.from_arrays([pa.array(range(50)), pa.array([False] * 50), pa.array(said)], ["key", "held", "text"])
+    joined = lambda *rows: pa.RecordBatch.from_pylist([{k: v for x in rows for k, v in x.items()}])
+    (chunk,) = [x for b in suffix_tree_lm._chunks(1 << 20)(iter([docs])) for x in b.to_pylist()]
+    symbols = [b for b in suffix_tree_lm._send_symbols(1)(iter([joined(chunk)]))]
+    got = suffix_tree_lm._added(1, 0, symbols[0].to_pylist()).to_pylist()
+    (root,) = [x for b in suffix_tree_lm._root(got[0]["tokens"], got[0]["kinds"], 2)(iter([joined(chunk, {"got": got})])) for x in b.to_pylist()]
+    for name in ("unique", "argsort"):
+        plain = getattr(np, name)
+        monkeypatch.setattr(np, name, lambda x, *a, plain=plain, **b: (asked.append(len(x)), plain(x, *a, **b))[1])
+    (sent,) = suffix_tree_lm._send(1, 1, 0, 1)(iter([joined(chunk, root)]))
+    back = suffix_tree_lm._judge(suffix_tree_lm.TreeParameters())(iter([sent]))
+    row = joined({k: v for k, v in (chunk | root).items() if k not in ("live", "n_wide")}, {"got": next(back).to_pylist()})
+    (after,) = suffix_tree_lm._advance(1, suffix_tree_lm.TreeParameters(), 1)(iter([row]))
+    assert root["live"] > 19_000 and max(asked, default=0) < 1_000
+    (entry,) = sent.to_pylist()
+    assert sum(len(x) for x in entry.values() if isinstance(x, bytes)) <= 13 * len(entry["p"]) // 4 + 9 * len(entry["contexts"]) // 8
+
+
+def test_packed_order_is_that_of_an_indirect_sort():
+    """Also of values that differ in their lowest bits only, which give way to the places."""
+    r = np.random.default_rng(11)
+    near = np.uint64(1 << 63) + r.integers(0, 40, 5000, dtype=np.uint64)
+    for values in (near, r.integers(0, 1 << 64, 5000, dtype=np.uint64), r.integers(0, 9, 5000), np.zeros(0, np.int64), np.array([7]), np.full(3, 2**64 - 1, np.uint64)):
+        known, some, of = suffix_tree_lm._distinct(values)
+        want, first, number = np.unique(values, return_index=True, return_inverse=True)
+        assert (known == want).all() and (some == first).all() and (of == number).all()
+
+
+def test_word_codes_tell_words_apart():
+    """Words of all lengths, also with a common start or end and at the end of the text, hash by their bytes alone."""
+    known = sorted({"ab" * (n // 2) + x + "c" * (n % 7) for n in range(60) for x in ("", "x", "y", "\0", "\0\0")} - {""})
+    data = np.frombuffer(" ".join([*known, *known[::-1]]).encode(), np.uint8)
+    start, end = arrowtext.word_spans(data, np.array([0, len(data)]))
+    codes = arrowtext.word_codes(data, start, end)
+    assert len(set(codes.tolist())) == len(known) and (codes[: len(known)] == codes[len(known) :][::-1]).all()
+    assert arrowtext.word_codes(data[:0], start[:0], end[:0]).tolist() == []
+
+
 def test_equal_and_null_ids_are_separate_documents(spark):
     x, unique = " ".join(f"c{i}" for i in range(60)), " ".join(f"u{i}" for i in range(70))
     rows = [(5, x + " tail one", 1), (5, unique, 2), (6, x, 3), (None, x, 4), (None, "zz", 5), (6, x, 6)]
