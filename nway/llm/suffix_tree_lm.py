@@ -4,7 +4,8 @@ Symbols are the lower-cased (A-Z) words of a text and one end. The tree grows le
 level: a run of words is looked at as a context if the run without its first word (its
 suffix) was retained; it is retained if it was seen `least_count` times or more in the
 training part and its next-symbol counts diverge from its suffix's distribution: the sum of
-log ratios, each count scored without itself, must reach `least_gain`. Levels end when
+log ratios, each count scored without itself, must reach `least_gain`. What was seen too
+seldom for any longer context to reach it (`_leaves`) is looked at no further. Levels end when
 nothing more is retained (or at `depth`, if one is set). Distributions are smoothed towards
 the suffix's (prior mass `prior`), down to the add-one root, and kept in single precision.
 A text is scored with the longest retained suffix at every position.
@@ -363,6 +364,22 @@ def _retained(parameters: TreeParameters, c: np.ndarray, p: np.ndarray, owner: n
     return total, (total >= parameters.least_count) & (gain >= parameters.least_gain)
 
 
+def _leaves(parameters: TreeParameters) -> np.ndarray:
+    """How often a context must have been seen at least for one that adds a word before it to be retained, by how often that one was seen at most; 0 from the last on.
+
+    A symbol seen c times after the longer context, which was seen n times, has a probability of c / (total + prior) or more after the
+    shorter one. So the gain is at most n log(((n - 1) / n (total + prior) + prior) / (n - 1 + prior)).
+    """
+    m, gain, n = parameters.prior, parameters.least_gain, max(parameters.least_count, 1)
+    least = [np.inf] * n
+    while True:
+        bound = ((n - 1 + m) * np.exp(min(gain / n, 500.0)) - m) * n / (n - 1) - m if n > 1 else np.inf if gain > 0 else 0
+        least.append(min(least[-1], bound * (1 - 1e-5)))
+        if least[-1] <= n:
+            return np.array([*least[:-1], 0.0])
+        n += 1
+
+
 def _judge(parameters: TreeParameters):
     """Which contexts a bucket retains, for every chunk that asked; totals and counts of those only."""
 
@@ -400,7 +417,7 @@ _ROOT = "chunk long, names binary, large boolean, root binary, n_known binary, b
 
 def _advance(level: int, parameters: TreeParameters, buckets: int):
     """Probabilities at this level where its context was retained; what they add to each document; who may go on."""
-    prior, least = parameters.prior, parameters.least_count
+    prior, leaves = parameters.prior, _leaves(parameters)
 
     def run(batches):
         for b in batches:
@@ -421,9 +438,9 @@ def _advance(level: int, parameters: TreeParameters, buckets: int):
                 p = ((count + prior * before.astype(np.float64)) / (total + prior)).astype(np.float32)
                 delta = np.frombuffer(row["delta"], np.float64) + chunk.of_documents(at, np.log10(p / before.astype(np.float64)))
                 # the next context is this one's word before it and itself: as often as that word came after its own context
-                rare = np.zeros(len(at), bool)
-                rare[1:] = (at[1:] == at[:-1] + 1) & (count[:-1] < least)
-                on = (chunk.place(at) > level) & ~rare
+                most = total.copy()
+                most[1:] = np.where(at[1:] == at[:-1] + 1, np.minimum(count[:-1], total[1:]), total[1:])
+                on = (chunk.place(at) > level) & (total >= leaves[np.minimum(most, len(leaves) - 1)])
                 wide = total[on] > parameters.bucket_tokens
                 yield _row(chunk=row["chunk"], alive=_packed(at[on], len(chunk.number)), p=p[on], delta=delta, live=int(on.sum()), wide=np.packbits(wide), n_wide=int(wide.sum()))
 

@@ -327,16 +327,15 @@ def test_deep_contexts_of_a_suffix_tree_take_few_exchanges(spark, monkeypatch):
         assert split[i] == pytest.approx(want[i], rel=1e-7)
 
 
-def test_suffix_tree_sorts_no_positions_indirectly(spark, monkeypatch):
-    """A level of a chunk: no index sort of all positions, no empty halves of symbol numbers."""
-    r, asked = random.Random(10), []
-    said = [" ".join(r.choice("abcdefghij") + r.choice("klmnopqrst") for _ in range(400)) for _ in range(50)]
+def first_level(monkeypatch, said):
+    """The root's row, what the first level sends and the state after it, of texts in one chunk; and the lengths that were sorted by index."""
+    asked = []
     monkeypatch.setattr(suffix_tree_lm, "TaskContext", SimpleNamespace(get=lambda: SimpleNamespace(partitionId=lambda: 0)))
-    docs = pa.RecordBatch.from_arrays([pa.array(range(50)), pa.array([False] * 50), pa.array(said)], ["key", "held", "text"])
+    docs = pa.RecordBatch.from_arrays([pa.array(range(len(said))), pa.array([False] * len(said)), pa.array(said)], ["key", "held", "text"])
     joined = lambda *rows: pa.RecordBatch.from_pylist([{k: v for x in rows for k, v in x.items()}])
     (chunk,) = [x for b in suffix_tree_lm._chunks(1 << 20)(iter([docs])) for x in b.to_pylist()]
-    symbols = [b for b in suffix_tree_lm._send_symbols(1)(iter([joined(chunk)]))]
-    got = suffix_tree_lm._added(1, 0, symbols[0].to_pylist()).to_pylist()
+    (symbols,) = suffix_tree_lm._send_symbols(1)(iter([joined(chunk)]))
+    got = suffix_tree_lm._added(1, 0, symbols.to_pylist()).to_pylist()
     (root,) = [x for b in suffix_tree_lm._root(got[0]["tokens"], got[0]["kinds"], 2)(iter([joined(chunk, {"got": got})])) for x in b.to_pylist()]
     for name in ("unique", "argsort"):
         plain = getattr(np, name)
@@ -345,9 +344,33 @@ def test_suffix_tree_sorts_no_positions_indirectly(spark, monkeypatch):
     back = suffix_tree_lm._judge(suffix_tree_lm.TreeParameters())(iter([sent]))
     row = joined({k: v for k, v in (chunk | root).items() if k not in ("live", "n_wide")}, {"got": next(back).to_pylist()})
     (after,) = suffix_tree_lm._advance(1, suffix_tree_lm.TreeParameters(), 1)(iter([row]))
+    return root, sent.to_pylist()[0], after.to_pylist()[0], asked
+
+
+def test_suffix_tree_sorts_no_positions_indirectly(monkeypatch):
+    """A level of a chunk: no index sort of all positions, no empty halves of symbol numbers."""
+    r = random.Random(10)
+    root, sent, _, asked = first_level(monkeypatch, [" ".join(r.choice("abcdefghij") + r.choice("klmnopqrst") for _ in range(400)) for _ in range(50)])
     assert root["live"] > 19_000 and max(asked, default=0) < 1_000
-    (entry,) = sent.to_pylist()
-    assert sum(len(x) for x in entry.values() if isinstance(x, bytes)) <= 13 * len(entry["p"]) // 4 + 9 * len(entry["contexts"]) // 8
+    assert sum(len(x) for x in sent.values() if isinstance(x, bytes)) <= 13 * len(sent["p"]) // 4 + 9 * len(sent["contexts"]) // 8
+
+
+def test_contexts_seen_seldom_are_leaves_of_the_suffix_tree(monkeypatch):
+    """Nothing below a context seen five times gains enough, so its positions rest; below one seen six times something may."""
+    few, more = [f"f{i}" for i in range(2000)], [f"m{i}" for i in range(2000)]
+    _, _, after, _ = first_level(monkeypatch, [" ".join(few)] * 5)
+    assert after["live"] == 0
+    _, _, after, _ = first_level(monkeypatch, [" ".join(more)] * 6)
+    assert after["live"] == 6 * 1999
+    for parameters in (suffix_tree_lm.TreeParameters(), suffix_tree_lm.TreeParameters(prior=3.0, least_gain=1.0), suffix_tree_lm.TreeParameters(prior=40.0, least_gain=0.5, least_count=1)):
+        leaves, r = suffix_tree_lm._leaves(parameters), random.Random(12)
+        for _ in range(3000):
+            longer = [r.randrange(1, 8) for _ in range(r.randrange(1, 4))]  # counts of symbols after the longer context
+            shorter = [c + r.choice([0, 0, r.randrange(3000)]) for c in longer]
+            total = sum(shorter) + r.choice([0, 0, 5])
+            p = np.array([(c + parameters.prior * r.choice([1e-9, 1e-4])) / (total + parameters.prior) for c in shorter])
+            _, kept = suffix_tree_lm._retained(parameters, np.array(longer), p, np.zeros(len(longer), np.int64), 1)
+            assert not kept[0] or total >= leaves[min(sum(longer), len(leaves) - 1)]
 
 
 def test_packed_order_is_that_of_an_indirect_sort():
